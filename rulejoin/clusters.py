@@ -1,0 +1,35 @@
+"""Entity clusters: connected components of matched pairs, and a record for each."""
+
+from __future__ import annotations
+
+from pyspark.sql import Column, DataFrame
+from pyspark.sql import functions as F
+
+from .storage import settle
+
+
+def clusters(pairs: DataFrame, left: str = "id_l", right: str = "id_r", rounds: int = 60) -> DataFrame:
+    """(id, cluster): the least id of each connected component of the pairs, for every id in
+    a pair. Each round takes the least label among neighbours and then the label of that
+    label, so long chains shorten by at least half; every round is written out, which keeps
+    the lineage short. Pairs with a null side are dropped; a self-pair makes a lone cluster."""
+    own = pairs.select(F.col(left).alias("a"), F.col(right).alias("b")).where("a is not null and b is not null")
+    edges = settle(own.union(own.select("b", "a")).distinct(), "edges")
+    labels = settle(edges.groupBy(F.col("a").alias("id")).agg(F.least(F.col("id"), F.min("b")).alias("cluster")), "labels")
+    for _ in range(rounds):
+        near = edges.join(labels.select(F.col("id").alias("b"), "cluster"), "b").groupBy(F.col("a").alias("id")).agg(F.min("cluster").alias("near"))
+        best = labels.join(near, "id").select("id", F.col("cluster").alias("was"), F.least("cluster", "near").alias("step"))
+        jump = labels.select(F.col("id").alias("step"), F.col("cluster").alias("far"))
+        new = settle(best.join(jump, "step").select("id", F.least("step", "far").alias("cluster"), "was"), "labels")
+        labels = new.select("id", "cluster")
+        if not new.where("cluster <> was").limit(1).count():
+            return labels
+    raise RuntimeError(f"components did not settle in {rounds} rounds")
+
+
+def canonical_record(members: DataFrame, df: DataFrame, best: Column, id_col: str = "id") -> DataFrame:
+    """One record for each cluster: of its members the one with the greatest value of best,
+    ties by least id; records in no cluster stand for themselves."""
+    joined = df.join(members.select(F.col("id").alias(id_col), "cluster"), id_col, "left")
+    joined = joined.withColumn("cluster", F.coalesce("cluster", id_col)).withColumn("_rank", F.struct(best.alias("v"), (-F.col(id_col)).alias("i")))
+    return joined.groupBy("cluster").agg(*(F.max_by(c, "_rank").alias(c) for c in df.columns), F.count(F.lit(1)).alias("members"))
