@@ -2,14 +2,14 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
+
+from ..storage import maybe_broadcast, new_path, settle, shared_dir
+
+__all__ = ["CHUNK_BYTES", "WORD", "chunks", "maybe_broadcast", "mix", "new_path", "settle", "shared_dir", "span_hash", "split_words", "utf8"]
 
 #: Bytes of text that the numpy kernels look at together.
 CHUNK_BYTES = 4 << 20
@@ -17,38 +17,6 @@ CHUNK_BYTES = 4 << 20
 WORD = r"[^\x20\x09-\x0D]+"
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder of spark.checkpoint.dir; one of our own only where the session has none."""
-    sc = spark.sparkContext
-    held = sc.getConf().get("spark.checkpoint.dir")
-    if not held:
-        got = sc._jsc.sc().getCheckpointDir()
-        held = got.get() if got.isDefined() else None
-    if not held:
-        held = "file://" + tempfile.mkdtemp(prefix="rulejoin-shared-")
-        sc.setCheckpointDir(held)
-    return held.rstrip("/")
-
-
-def new_path(spark: SparkSession, what: str) -> str:
-    return f"{shared_dir(spark)}/{what}-{uuid.uuid4().hex}"
-
-
-def settle(df: DataFrame, what: str, codec: str = "zstd") -> DataFrame:
-    """Write df as a table in the shared folder and read it back: lineage ends there and
-    a lost executor costs only the tasks it ran."""
-    spark = df.sparkSession
-    path = new_path(spark, what)
-    df.write.option("compression", codec).parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
-def maybe_broadcast(df: DataFrame, most_rows: int) -> DataFrame:
-    """df with a broadcast hint if it has no more than most_rows rows (counted, so pass a
-    settled table); otherwise as it is, for a shuffled join."""
-    return F.broadcast(df) if df.limit(most_rows + 1).count() <= most_rows else df
-
-
 def utf8(array: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """(bytes, offsets) of a string array, nulls as empty; the offsets start at 0."""
     if isinstance(array, pa.ChunkedArray):
