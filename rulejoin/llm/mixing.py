@@ -26,6 +26,8 @@ from .common import WORD, maybe_broadcast, settle
 
 MAX_REPEAT = 3
 BINS = 1024
+#: Documents past the end of a sample that may still fill what is left of its target.
+TAIL = 64
 SHORT_WORDS, SHORT_APPEAL = 50, 0.5
 #: Rows of the table of sources and appeals that may be broadcast.
 BROADCAST_CLASSES = 50_000
@@ -97,34 +99,40 @@ def _ranked(sized: DataFrame, classes: DataFrame) -> DataFrame:
 
 
 def _endings(sized: DataFrame, by_source: DataFrame) -> DataFrame:
-    """by_source with end_bin (all of a source's lower bins are in) and chosen (ids taken from
-    that bin)."""
-    kept = by_source.drop("p").columns
-    at, done = by_source.withColumn("low", F.lit(0).cast("long")).withColumn("have", F.lit(0.0)), None
+    """by_source with end_bin (a source's lower bins are all in), till_bin, and chosen (ids taken
+    from the bins end_bin to till_bin, which hold TAIL documents past the end if there are)."""
+    end = F.lit(BINS * BINS + 1).cast("long")
+    at = by_source.withColumn("low", F.lit(0).cast("long")).withColumn("till", end).withColumn("have", F.lit(0.0))
     for width in (BINS, 1):
-        rows = _ranked(sized, at).where(F.col("q").isNotNull() & (F.col("bin") >= F.col("low")))
-        rows = rows if width == BINS else rows.where(F.col("bin") < F.col("low") + BINS)
-        sums = rows.groupBy("source", F.floor(F.col("bin") / width).alias("b")).agg(F.sum("size").cast("double").alias("s"), F.max("wanted").alias("wanted"), F.max("have").alias("have"))
-        run = F.sum("s").over(Window.partitionBy("source").orderBy("b")) + F.col("have")
-        over = sums.withColumn("upto", run).where("upto > wanted")
-        done = over.groupBy("source").agg(F.min(F.struct("b", (F.col("upto") - F.col("s")).alias("have"))).alias("x")).select("source", (F.col("x.b") * width).alias("low"), F.col("x.have").alias("have"))
-        end = by_source.alias("c").join(done.alias("e"), F.col("c.source").eqNullSafe(F.col("e.source")), "left")
+        rows = _ranked(sized, at).where(F.col("q").isNotNull() & F.col("bin").between(F.col("low"), F.col("till")))
+        sums = rows.groupBy("source", F.floor(F.col("bin") / width).alias("b")).agg(
+            F.sum("size").cast("double").alias("s"), F.count(F.lit(1)).alias("n"), F.max("wanted").alias("wanted"), F.max("have").alias("have")
+        )
+        by, run = Window.partitionBy("source"), Window.partitionBy("source").orderBy("b")
+        sums = sums.withColumn("upto", F.sum("s").over(run) + F.col("have")).withColumn("seen", F.sum("n").over(run))
+        sums = sums.withColumn("x", F.min(F.when(F.col("upto") > F.col("wanted"), F.struct("b", (F.col("upto") - F.col("s")).alias("have"), "seen"))).over(by))
+        enough = F.min(F.when(F.col("seen") - F.col("x.seen") >= TAIL, F.col("b")))
+        done = sums.where("x is not null").groupBy("source").agg(F.max("x.b").alias("b"), F.max("x.have").alias("have"), F.coalesce(enough, F.max("b")).alias("t"))
+        ends = by_source.alias("c").join(done.alias("e"), F.col("c.source").eqNullSafe(F.col("e.source")), "left")
         # a source whose chances all fit is taken to the end
-        at = settle(end.select("c.*", F.coalesce("e.low", F.lit(BINS * BINS + 1)).alias("low"), F.coalesce("e.have", F.lit(0.0)).alias("have")), "ends")
-    last = _ranked(sized, at).where(F.col("bin") == F.col("low")).groupBy("source", "q", "doc_id").agg(F.sum("size").cast("double").alias("s"), F.max(F.col("wanted") - F.col("have")).alias("gap"))
+        at = ends.select("c.*", F.coalesce(F.col("e.b") * width, end).alias("low"), F.coalesce((F.col("e.t") + 1) * width - 1, end).alias("till"), F.coalesce("e.have", F.lit(0.0)).alias("have"))
+        at = settle(at, "ends")
+    last = _ranked(sized, at).where(F.col("bin").between(F.col("low"), F.col("till")))
+    last = last.groupBy("source", "q", "doc_id").agg(F.sum("size").cast("double").alias("s"), F.max(F.col("wanted") - F.col("have")).alias("gap"))
     ordered = last.groupBy("source").agg(F.array_sort(F.collect_list(F.struct("q", "doc_id", "s"))).alias("rows"), F.max("gap").alias("gap"))
     start = F.struct(F.col("gap").alias("gap"), F.array().cast("array<bigint>").alias("ids"))
     step = lambda acc, x: F.when(x["s"] <= acc["gap"], F.struct((acc["gap"] - x["s"]).alias("gap"), F.array_append(acc["ids"], x["doc_id"]).alias("ids"))).otherwise(acc)
     chosen = ordered.select("source", F.aggregate("rows", start, step)["ids"].alias("chosen"))
     out = at.alias("a").join(chosen.alias("c"), F.col("a.source").eqNullSafe(F.col("c.source")), "left")
-    return settle(out.select(*(f"a.{c}" for c in kept), "a.p", F.col("a.low").alias("end_bin"), F.coalesce("c.chosen", F.array().cast("array<bigint>")).alias("chosen")), "endings")
+    names = by_source.columns
+    return settle(out.select(*(f"a.{c}" for c in names), F.col("a.low").alias("end_bin"), F.col("a.till").alias("till_bin"), F.coalesce("c.chosen", F.array().cast("array<bigint>")).alias("chosen")), "endings")
 
 
 def copies(sized: DataFrame, classes: DataFrame) -> DataFrame:
     """sized with source_size, target and copies."""
     rows = _ranked(sized, classes)
     last = F.exists("chosen", lambda x: x.eqNullSafe(F.col("doc_id")))
-    extra = F.when(F.col("q").isNull(), 0).when(F.col("bin") < F.col("end_bin"), 1).when((F.col("bin") == F.col("end_bin")) & last, 1).otherwise(0)
+    extra = F.when(F.col("q").isNull(), 0).when(F.col("bin") < F.col("end_bin"), 1).when((F.col("bin") <= F.col("till_bin")) & last, 1).otherwise(0)
     return rows.withColumn("copies", (F.col("whole") + extra).cast("int"))
 
 
