@@ -7,9 +7,12 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .audio import store_audio, with_features
 from .dartminhash import near_duplicates
+from .language import Model, identify, references
 from .mixing import mix_table
 from .quality import quality
+from .secrets import KINDS, find_secrets, labelled_findings, train
 from .sharding import shard
 
 
@@ -28,6 +31,28 @@ def op3_minimax_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
 
 
+def op5_cross_parsing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text", "lang")
+    return identify(docs, Model(references(docs)))
+
+
+def op6_audio_features(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    out = with_features(store_audio(docs))
+    feature = F.concat_ws(":", "frames", F.size("spans"), F.sha2("tensor", 256))
+    return out.select("doc_id", "n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", feature.alias("feature"))
+
+
+def op7_secret_network(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    out = find_secrets(docs, train(labelled_findings(docs, "text"))).drop("text")
+    of = lambda k: F.filter("spans", lambda s: s["kind"] == k)
+    told = lambda spans: F.array_join(F.transform(spans, lambda s: F.concat_ws(":", s["kind"], s["start"].cast("string"), s["end"].cast("string"))), ",")
+    base = F.filter("spans", lambda s: s["kind"] != KINDS[3])
+    counts = [F.size(of(k)).cast("long").alias(f"n_{k}") for k in KINDS[:3]]
+    return out.select("doc_id", *counts, F.sha2(told(base), 256).alias("base_sha256"), told(F.col("spans")).alias("spans"))
+
+
 def op10_dart_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "documents").select("doc_id", "text"))
 
@@ -40,6 +65,9 @@ def op8_quality_cascade(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_pareto_mix": op1_pareto_mix,
     "op3_minimax_shards": op3_minimax_shards,
+    "op5_cross_parsing": op5_cross_parsing,
+    "op6_audio_features": op6_audio_features,
+    "op7_secret_network": op7_secret_network,
     "op10_dart_minhash": op10_dart_minhash,
     "op8_quality_cascade": op8_quality_cascade,
 }
