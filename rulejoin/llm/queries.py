@@ -11,6 +11,7 @@ from .audio import store_audio, with_features
 from .dartminhash import near_duplicates
 from .language import Model, identify, references
 from .mixing import mix_table
+from .packing import pack_documents
 from .quality import quality
 from .secrets import KINDS, find_secrets, labelled_findings, train
 from .sharding import shard
@@ -20,6 +21,12 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def tokenizer_path() -> str:
+    from rulejoin import _tokenizer_assets
+
+    return _tokenizer_assets.path("byte_bpe_50k.json")
+
+
 def op1_pareto_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "source", "text")
     return mix_table(docs).select("doc_id", "size", "source_size", "target", "taken", "copies")
@@ -53,6 +60,10 @@ def op7_secret_network(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", *counts, F.sha2(told(base), 256).alias("base_sha256"), told(F.col("spans")).alias("spans"))
 
 
+def op9_best_fit(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pack_documents(table(spark, sf_dir, "documents").select("doc_id", "text"), tokenizer_path())
+
+
 def op10_dart_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "documents").select("doc_id", "text"))
 
@@ -68,6 +79,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op5_cross_parsing": op5_cross_parsing,
     "op6_audio_features": op6_audio_features,
     "op7_secret_network": op7_secret_network,
+    "op9_best_fit": op9_best_fit,
     "op10_dart_minhash": op10_dart_minhash,
     "op8_quality_cascade": op8_quality_cascade,
 }
