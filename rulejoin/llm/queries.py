@@ -7,6 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from . import rans, warc
 from .audio import store_audio, with_features
 from .dartminhash import near_duplicates
 from .language import Model, identify, references
@@ -32,12 +33,20 @@ def op1_pareto_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mix_table(docs).select("doc_id", "size", "source_size", "target", "taken", "copies")
 
 
+def op2_warc_segments(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.round_trip(table(spark, sf_dir, "pages").select("page_id", "url", "html"))
+
+
 def op3_minimax_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     out = shard(docs, shards=16)
     return out.select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
 
 
+def op4_rans_tokens(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return rans.round_trip(table(spark, sf_dir, "documents").select("doc_id", "text"), tokenizer_path())
+
+
 def op5_cross_parsing(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text", "lang")
     return identify(docs, Model(references(docs)))
@@ -75,6 +84,8 @@ def op8_quality_cascade(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_pareto_mix": op1_pareto_mix,
+    "op2_warc_segments": op2_warc_segments,
+    "op4_rans_tokens": op4_rans_tokens,
     "op3_minimax_shards": op3_minimax_shards,
     "op5_cross_parsing": op5_cross_parsing,
     "op6_audio_features": op6_audio_features,
