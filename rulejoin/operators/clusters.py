@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .storage import settle
+from ..storage import settle
 
 
 def clusters(pairs: DataFrame, left: str = "id_l", right: str = "id_r", rounds: int = 60) -> DataFrame:
