@@ -7,10 +7,10 @@ shared element (no shuffle), ``'late'`` drops repeats afterwards, as the baselin
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.filters import length_ok, position_ok
+from ..functions.filters import length_ok, min_overlap, position_ok
 from ..functions.measures import holds, set_similarity
 from ..plans.rules import SET_MEASURES, Predicate, Rule
 from .prepare import Prepared, index_rows, l_, prepare, r_, short_rows, sided
@@ -21,7 +21,8 @@ HOT_KEY = 2000
 HOT_KEYS = 100_000
 
 
-def _meets(p: Predicate, dedup: str, filters: frozenset[str]) -> object:
+def meets(p: Predicate, dedup: str, filters: frozenset[str]) -> Column:
+    """The filters on two index rows of one key; canonical: the key is the first shared one."""
     ok = F.lit(True)
     if "length" in filters:
         ok = ok & length_ok(p, l_("n"), r_("n"))
@@ -32,8 +33,6 @@ def _meets(p: Predicate, dedup: str, filters: frozenset[str]) -> object:
             ok = ok & position_ok(p, l_("n"), r_("n"), l_("pos"), r_("pos"))
         else:  # holds at any shared element: up to min(pos) others may stand before it
             most = F.least(l_("n") - l_("pos"), r_("n") - r_("pos")) + F.least(l_("pos"), r_("pos"))
-            from ..functions.filters import min_overlap
-
             ok = ok & (most >= min_overlap(p, l_("n"), r_("n")))
     return ok
 
@@ -66,7 +65,7 @@ def index_join(index_l: DataFrame, index_r: DataFrame, p: Predicate, strategy: s
     for k in keys:
         on = on & (l_(k) == r_(k))
     on = on & (l_("id") < r_("id")) if selfjoin else on
-    return left.join(right, on & _meets(p, dedup, filters)).select(l_("id").alias("id_l"), r_("id").alias("id_r"))
+    return left.join(right, on & meets(p, dedup, filters)).select(l_("id").alias("id_l"), r_("id").alias("id_r"))
 
 
 def short_join(left: DataFrame, right: DataFrame, p: Predicate, selfjoin: bool) -> DataFrame:
