@@ -182,3 +182,15 @@ ORACLES |= {
     "q_join_anti": f"WITH m AS ({_rule('w1_and')}) SELECT doc_id::BIGINT AS id FROM documents WHERE doc_id NOT IN (SELECT id_l FROM m UNION SELECT id_r FROM m)",
     **relational.ORACLES,
 }
+
+_W1 = _rule("w1_and")
+ORACLES |= {
+    "s_tumbling": "SELECT date_trunc('day', ts)::TIMESTAMP AS start, (date_trunc('day', ts) + INTERVAL 1 DAY)::TIMESTAMP AS \"end\", event_type, count(*)::BIGINT AS n, round(sum(value), 4) AS total FROM events GROUP BY 1, 2, 3",
+    "s_sliding": "SELECT d::TIMESTAMP AS start, (d + INTERVAL 2 DAY)::TIMESTAMP AS \"end\", event_type, count(*)::BIGINT AS n, round(sum(value), 4) AS total FROM (SELECT event_type, value, unnest([date_trunc('day', ts), date_trunc('day', ts) - INTERVAL 1 DAY]) AS d FROM events) GROUP BY 1, 2, 3",
+    "s_session": "SELECT min(ts)::TIMESTAMP AS start, (max(ts) + INTERVAL 30 MINUTE)::TIMESTAMP AS \"end\", event_type, count(*)::BIGINT AS n, round(sum(value), 4) AS total FROM (SELECT event_type, ts, value, sum(fresh) OVER (PARTITION BY event_type ORDER BY ts ROWS UNBOUNDED PRECEDING) AS g FROM (SELECT event_type, ts, value, CASE WHEN ts >= lag(ts) OVER (PARTITION BY event_type ORDER BY ts) + INTERVAL 30 MINUTE THEN 1 ELSE 0 END AS fresh FROM events)) GROUP BY event_type, g",
+    "s_dedup": "SELECT DISTINCT user_id, event_type FROM events",
+    "s_state": "SELECT user_id, count(*)::BIGINT AS n, round(sum(value), 4) AS total FROM events GROUP BY 1",
+    "s_interval_join": "SELECT v.event_id AS view_id, b.event_id AS purchase_id FROM events v JOIN events b ON v.event_type = 'view' AND b.event_type = 'purchase' AND v.user_id = b.user_id AND b.ts BETWEEN v.ts AND v.ts + INTERVAL 1 HOUR",
+    "s_stream_match": f"SELECT CASE WHEN id_l % 2 = 0 THEN id_l ELSE id_r END AS id_l, CASE WHEN id_l % 2 = 0 THEN id_r ELSE id_l END AS id_r FROM ({_W1}) WHERE (id_l + id_r) % 2 = 1",
+    "s_incremental_match": _W1,
+}
