@@ -35,7 +35,7 @@ def edit_grams(c: Column, q: int) -> Column:
 
 def items(c: Column, sep: str) -> Column:
     parts = F.split(c, F.lit(r"\Q" + sep + r"\E"))
-    return F.array_distinct(F.filter(F.transform(parts, F.trim), lambda x: x != ""))
+    return F.array_distinct(F.filter(F.transform(parts, lambda x: F.trim(x)), lambda x: x != ""))
 
 
 def as_is(c: Column) -> Column:

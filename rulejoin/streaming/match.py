@@ -7,6 +7,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..functions.ordering import HEAVY
 from ..operators.fused import fused_rule_join
@@ -33,7 +34,8 @@ class GrowingIndex:
         """Records of the batches before a number."""
         if self.schema is None:
             return None
-        return self.spark.read.schema(self.schema.add("batch", "int") if "batch" not in self.schema.names else self.schema).parquet(self.path).where(F.col("batch") < before).drop("batch")
+        schema = T.StructType([*self.schema.fields, T.StructField("batch", T.IntegerType())])
+        return self.spark.read.schema(schema).parquet(self.path).where(F.col("batch") < before).drop("batch")
 
     def match(self, batch: DataFrame, batch_id: int, strategy: str = "shuffle") -> DataFrame:
         """Pairs of the batch's records with earlier ones and with each other, least id first."""
