@@ -9,10 +9,11 @@ similarity. A text of n elements needs about (k ln k + 4k) / n ranks, so long te
 one cell of each element only and drop late darts; coordinates left empty are thrown again
 over more ranks.
 
-Equal texts share one signature. Bands of coordinates propose candidates: in a bucket each text
-is compared with the bucket's least one (a star, so a group of n near copies costs n pairs),
-and then with whatever members are not yet in the same class. Every accepted pair passed the
-exact weighted Jaccard test on its shingles.
+Equal texts share one signature. Bands of coordinates propose candidates. In a bucket each text
+is first compared with the member that meets most texts in all its buckets (a star, so a group
+of n near copies costs n pairs). Texts of buckets that still hold several classes then meet in
+an exact prefix join across classes, which finds every pair left without comparing all members.
+Every accepted pair passed the exact weighted Jaccard test on its shingles.
 
 Defined cases: equal texts (empty ones too) share a class; each null text is a class of its
 own; a text of one to four words is one element; repeated rows are repeated in the result;
@@ -29,7 +30,10 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..clusters import clusters
+from ..operators.attribute_join import ALL_FILTERS, meets, salted
+from ..operators.clusters import clusters
+from ..operators.prepare import sided
+from ..plans.rules import Predicate
 from .common import chunks, maybe_broadcast, mix, settle, span_hash, split_words, utf8
 
 WORDS, LEAST, BANDS, ROWS = 5, 0.8, 24, 5
@@ -173,15 +177,49 @@ def verified(pairs: DataFrame, els: DataFrame, least: float) -> DataFrame:
 
 def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", least: float = LEAST) -> DataFrame:
     """(doc_id, class_id): the least doc_id of each document's class."""
+    members, labels = _classes(docs, doc_id, text, least)
+    ids = settle(members.where("tid is not null").groupBy("tid").agg(F.min("doc_id").alias("first"), F.count(F.lit(1)).alias("n")), "ids")
+    lone = ids.join(labels, F.col("tid") == F.col("id"), "left").select("tid", "first", "n", F.coalesce("cluster", "tid").alias("cluster"))
+    least_id = lone.groupBy("cluster").agg(F.min("first").alias("class_id"), F.sum("n").alias("n"))
+    classes = settle(lone.select("tid", "cluster").join(least_id.where("n > 1"), "cluster").select("tid", "class_id"), "classes")
+    return members.join(maybe_broadcast(classes, BROADCAST_IDS), "tid", "left").select("doc_id", F.coalesce("class_id", "doc_id").alias("class_id"))
+
+
+def deduplicate(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", least: float = LEAST) -> DataFrame:
+    """docs with one document of each class: the one with the least doc_id (nulls last). Rows
+    with null text stay. The rows to drop, not the texts, are moved."""
+    members, labels = _classes(docs, doc_id, text, least)
+    own = members.where("tid is not null").groupBy("doc_id", "tid").agg(F.count(F.lit(1)).alias("n"))
+    own = own.join(maybe_broadcast(labels, BROADCAST_IDS), F.col("tid") == F.col("id"), "left").select("doc_id", "tid", "n", F.coalesce("cluster", "tid").alias("cluster"))
+    own = settle(own.withColumn("place", F.struct(F.col("doc_id").isNull().alias("no"), "doc_id", "tid")), "members")
+    groups = settle(own.groupBy("cluster").agg(F.min("place").alias("best"), F.sum("n").alias("size")).where("size > 1"), "groups")
+    found = own.join(maybe_broadcast(groups, BROADCAST_IDS), "cluster").withColumn("keep", F.col("place") == F.col("best"))
+    found = settle(found.where(~F.col("keep") | (F.col("n") > 1)).select(F.col("doc_id").alias("_d"), F.col("tid").alias("_t"), "keep"), "found")
+    marked = docs.withColumn("_tid", F.when(F.col(text).isNotNull(), F.xxhash64(text)))
+    on = F.col(doc_id).eqNullSafe(F.col("_d")) & (F.col("_tid") == F.col("_t"))
+    once = marked.join(maybe_broadcast(found, BROADCAST_IDS), on, "left_anti").select(*docs.columns)
+    again = found.where("keep")
+    if not again.limit(1).count():
+        return once
+    # repeated rows of a kept document: one of them stays
+    extra = marked.join(maybe_broadcast(again, BROADCAST_IDS), on, "left_semi").dropDuplicates([doc_id, "_tid"])
+    return once.unionByName(extra.select(*docs.columns))
+
+
+def _classes(docs: DataFrame, doc_id: str, text: str, least: float) -> tuple[DataFrame, DataFrame]:
+    """(doc_id, tid) of every row, and (id, cluster) of the texts that have a link."""
     rows = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text"), F.xxhash64(text).alias("tid"))
     texts = rows.where("text is not null").select("tid", "text")
     bands = settle(sketch_table(texts), "bands").select("tid", F.explode("bands").alias("key"))
-    shared = bands.groupBy("key").agg(F.min("tid").alias("rep"), F.max("tid").alias("last")).where("rep < last")
-    shared = settle(shared.select("key", "rep"), "buckets")
-    in_buckets = settle(bands.join(maybe_broadcast(shared, BROADCAST_IDS), "key").distinct(), "members")
+    shared = bands.groupBy("key").agg(F.min("tid").alias("lo"), F.max("tid").alias("hi"), F.count(F.lit(1)).alias("n")).where("lo < hi")
+    shared = settle(shared.select("key", "n"), "buckets")
+    members = settle(bands.join(maybe_broadcast(shared, BROADCAST_IDS), "key").distinct(), "members")
+    central = settle(members.groupBy("tid").agg(F.sum("n").alias("met")), "central")
+    ranked = members.join(maybe_broadcast(central, BROADCAST_IDS), "tid")
+    reps = settle(ranked.groupBy("key").agg(F.max_by("tid", F.struct("met", "tid")).alias("rep")), "reps")
+    in_buckets = settle(members.select("key", "tid").join(maybe_broadcast(reps, BROADCAST_IDS), "key"), "stars")
     star = settle(in_buckets.where("tid <> rep").groupBy(F.col("tid").alias("a"), F.col("rep").alias("b")).agg(F.count(F.lit(1)).alias("n")), "stars")
-    involved = settle(star.select(F.explode(F.array("a", "b")).alias("tid")).distinct(), "involved")
-    els = element_table(texts.join(maybe_broadcast(involved, BROADCAST_IDS), "tid", "left_semi"))
+    els = element_table(texts.join(maybe_broadcast(central.select("tid"), BROADCAST_IDS), "tid", "left_semi"))
     els = settle(els.dropDuplicates(["tid"]), "elements")
 
     # the likeliest partner first; then whatever that has not joined yet
@@ -193,24 +231,51 @@ def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     apart = named(named(rest, "a", "ca"), "b", "cb").where("ca <> cb").select("a", "b")
     links = settle(links.unionByName(verified(apart, els, least)), "links")
     labels = clusters(links, "a", "b")
-    links = settle(links.unionByName(verified(_across(in_buckets, star, labels), els, least)), "links")
+    links = settle(links.unionByName(verified(_across(in_buckets, labels, els, least), els, least)), "links")
     labels = clusters(links, "a", "b")
 
-    members = rows.select("doc_id", F.when(F.col("text").isNotNull(), F.col("tid")).alias("tid"))
-    ids = settle(members.where("tid is not null").groupBy("tid").agg(F.min("doc_id").alias("first"), F.count(F.lit(1)).alias("n")), "ids")
-    lone = ids.join(labels, F.col("tid") == F.col("id"), "left").select("tid", "first", "n", F.coalesce("cluster", "tid").alias("cluster"))
-    least_id = lone.where("cluster is not null").groupBy("cluster").agg(F.min("first").alias("class_id"), F.sum("n").alias("n"))
-    classes = settle(lone.select("tid", "cluster").join(least_id.where("n > 1"), "cluster").select("tid", "class_id"), "classes")
-    return members.join(maybe_broadcast(classes, BROADCAST_IDS), "tid", "left").select("doc_id", F.coalesce("class_id", "doc_id").alias("class_id"))
+    every = rows.select("doc_id", F.when(F.col("text").isNotNull(), F.col("tid")).alias("tid"))
+    return every, labels
+
+
+def _flat(els: DataFrame) -> DataFrame:
+    """(tid, el): one row for each element."""
+
+    def run(batches):
+        for batch in batches:
+            for tid, blob in zip(batch.column(0), batch.column(1), strict=True):
+                own = np.frombuffer(blob.as_buffer(), "<i8")
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(own), tid.as_py())), pa.array(own)], names=["tid", "el"])
+
+    return els.select("tid", "els").mapInArrow(run, "tid long, el long")
 
 
-def _across(in_buckets: DataFrame, star: DataFrame, labels: DataFrame) -> DataFrame:
-    """Pairs of texts that share a bucket, are of different classes so far, and were not
-    compared: buckets whose members all fell into one class give none."""
-    own = in_buckets.join(labels.withColumnRenamed("id", "tid"), "tid", "left").withColumn("cluster", F.coalesce("cluster", "tid"))
+def _across(in_buckets: DataFrame, labels: DataFrame, els: DataFrame, least: float) -> DataFrame:
+    """Pairs that may be similar enough among texts whose buckets hold several classes, the two
+    of different classes. An exact prefix join: elements in rarest-first order, each text under
+    the few first ones, a pair met at the first element both share there, and kept if enough
+    elements can follow it. Copies that differ by elements of their own have those in front."""
+    own = in_buckets.join(maybe_broadcast(labels.withColumnRenamed("id", "tid"), BROADCAST_IDS), "tid", "left").withColumn("cluster", F.coalesce("cluster", "tid"))
     mixed = own.groupBy("key").agg(F.min("cluster").alias("lo"), F.max("cluster").alias("hi")).where("lo < hi").select("key")
-    own = settle(own.join(mixed, "key", "left_semi").where("tid <> rep").select("key", "tid", "cluster"), "mixed")
-    other = own.select("key", F.col("tid").alias("b"), F.col("cluster").alias("cb"))
-    pairs = own.select("key", F.col("tid").alias("a"), F.col("cluster").alias("ca")).join(other, "key").where("a < b and ca <> cb").select("a", "b").distinct()
-    seen = star.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
-    return pairs.join(seen, ["a", "b"], "left_anti")
+    texts = settle(own.join(mixed, "key", "left_semi").select("tid", "cluster").distinct(), "mixed")
+    # an element of one text alone cannot be shared: texts with too many of those are out
+    own = els.join(maybe_broadcast(texts, BROADCAST_IDS), "tid", "left_semi")
+    lone = _flat(own).groupBy("el").agg(F.count(F.lit(1)).alias("df"), F.first("tid").alias("tid")).where("df = 1").groupBy("tid").agg(F.count(F.lit(1)).alias("lone"))
+    size = (F.octet_length("els") / 8).cast("long")
+    can = own.select("tid", size.alias("n")).join(lone, "tid", "left").where(F.col("n") - F.coalesce("lone", F.lit(0)) >= F.ceil(F.col("n") * least - 1e-9))
+    texts = settle(texts.join(can.select("tid"), "tid", "left_semi"), "able")
+    flat = settle(_flat(els.join(maybe_broadcast(texts, BROADCAST_IDS), "tid", "left_semi")), "flat")
+    often = flat.groupBy("el").agg(F.count(F.lit(1)).alias("df"))
+    listed = flat.join(often, "el").groupBy("tid").agg(F.array_sort(F.collect_list(F.struct("df", "el"))).alias("x"))
+    n = F.size("x")
+    first = F.slice("x", 1, (n - F.ceil(n * least - 1e-9) + 1).cast("int"))
+    rows = listed.select("tid", n.cast("long").alias("n"), F.transform(first, lambda s: s["el"]).alias("prefix"), F.posexplode(first).alias("pos", "e"))
+    rows = rows.where("e.df > 1").withColumn("prefix", F.slice("prefix", 1, F.col("pos") + 1)).join(maybe_broadcast(texts, BROADCAST_IDS), "tid")
+    index = settle(rows.select(F.col("e.el").alias("key"), F.col("tid").alias("id"), "cluster", "n", "pos", "prefix"), "prefixes")
+    p = Predicate("text", "jaccard", least)
+    left, right = (sided(t, side) for t, side in zip(salted(index, index), "lr", strict=True))
+    on = F.lit(True)
+    for k in ("key", "cell_l", "cell_r"):
+        on = on & (F.col(f"l_{k}") == F.col(f"r_{k}"))
+    near = (F.col("l_id") < F.col("r_id")) & (F.col("l_cluster") != F.col("r_cluster")) & meets(p, "canonical", ALL_FILTERS)
+    return left.join(right, on & near).select(F.col("l_id").alias("a"), F.col("r_id").alias("b"))
