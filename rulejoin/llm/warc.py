@@ -35,6 +35,8 @@ from .common import chunks, maybe_broadcast, new_path, settle
 LEAST_REVISIT = 1000
 #: Bytes of a record's block, of a chunk in the transfer framing, and records of a file.
 SEGMENT, CHUNK, FILE_RECORDS = 16_384, 4096, 4096
+#: Bytes that the gzip reader takes at a time.
+STEP = 8192
 #: Digests with several pages that may be broadcast.
 BROADCAST_DIGESTS = 200_000
 DATE = "2020-01-01T00:00:00Z"
@@ -111,15 +113,18 @@ def page_records(page_id: int | None, url: str | None, payload: bytes, refers_to
 
 
 def members(data: bytes) -> Iterator[bytes]:
-    """The contents of the gzip members of a file, one after another."""
-    at = 0
-    while at < len(data):
-        d = zlib.decompressobj(31)
-        out = d.decompress(data[at:])
-        if not d.eof:
-            raise Damaged("gzip member cut short")
-        at = len(data) - len(d.unused_data)
-        yield out
+    """The contents of the gzip members of a file, one after another, fed in small steps: what
+    a member leaves over is copied, so it must not be the rest of the file."""
+    view, at = memoryview(data), 0
+    while at < len(view):
+        d, out = zlib.decompressobj(31), []
+        while not d.eof:
+            piece = view[at : at + STEP]
+            if not len(piece):
+                raise Damaged("gzip member cut short")
+            out.append(d.decompress(piece))
+            at += len(piece) - len(d.unused_data)
+        yield b"".join(out)
 
 
 def records(data: bytes) -> Iterator[tuple[dict[str, str], bytes]]:
