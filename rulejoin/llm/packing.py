@@ -32,8 +32,9 @@ from .common import chunks, settle
 from .tokens import coder
 
 CAPACITY, END_ID = 2048, 0
-#: Rows of one length that one run of the numbering orders in one task, about.
-RUN_ROWS = 500
+#: Rows of one length that one run of the numbering orders in one task, about, and the runs
+#: beyond which they grow with the input instead of becoming more.
+RUN_ROWS, RUNS = 500, 200_000
 
 
 def piece_table(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, end_id: int = END_ID, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
@@ -106,13 +107,13 @@ def best_fit_plan(counts: dict[int, int], capacity: int = CAPACITY) -> tuple[lis
 def pack(pieces: DataFrame, capacity: int = CAPACITY) -> DataFrame:
     """pieces (a settled table with doc_id, piece and length) with sequence_id and offset."""
     spark = pieces.sparkSession
-    total = pieces.count()
-    spread = max(1, -(-total // (RUN_ROWS * 64)))
+    counts = {r["length"]: r["n"] for r in pieces.groupBy("length").agg(F.count(F.lit(1)).alias("n")).collect()}
     # a length's rows fall into runs by a hash; a run's rank starts where the runs before end
-    own = pieces.withColumn("run", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(spread)))
+    rows = max(RUN_ROWS, sum(counts.values()) // RUNS)
+    spread = F.array(*(F.lit(max(1, -(-counts.get(k, 0) // rows))) for k in range(1, capacity + 1)))
+    own = pieces.withColumn("run", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.element_at(spread, F.col("length").cast("int"))))
     sizes = own.groupBy("length", "run").agg(F.count(F.lit(1)).alias("n"))
     sizes = settle(sizes.withColumn("base", F.sum("n").over(Window.partitionBy("length").orderBy("run")) - F.col("n")), "lengths")
-    counts = {r["length"]: r["n"] for r in sizes.groupBy("length").agg(F.sum("n").alias("n")).collect()}
     plan, _ = best_fit_plan(counts, capacity)
     key = np.array([p[0] << 44 | p[1] for p in plan], np.int64)
     order = np.argsort(key)

@@ -77,6 +77,8 @@ class Block:
 
     def n_dup_lines(self) -> np.ndarray:
         """Lines with a word that repeat an earlier line of their text."""
+        if not len(self.raw):
+            return np.zeros(self.n, np.int64)
         breaks = np.flatnonzero(self.raw == 10)
         begin = np.unique(np.concatenate([self.offs[:-1], breaks + 1]))
         begin = begin[begin < len(self.raw)]

@@ -23,8 +23,9 @@ from pyspark.sql import functions as F
 from .common import settle
 
 BITS, STEP = 60, 10
-#: Rows that one run of the slot numbering orders in one task, about.
-SLOT_ROWS = 500
+#: Rows that one run of the slot numbering orders in one task, about, and the runs beyond which
+#: they grow with the input instead of becoming more.
+SLOT_ROWS, RUNS = 500, 200_000
 
 
 @dataclass
@@ -143,7 +144,8 @@ def shard(docs: DataFrame, shards: int = 16, doc_id: str = "doc_id", text: str =
     number = F.lit(0)
     for c in cuts:
         number = number + F.when(F.col("key") >= c, 1).otherwise(0)
-    runs = max(1, -(-rows.count() // (shards * SLOT_ROWS)))
+    total = rows.count()
+    runs = max(1, -(-total // (shards * max(SLOT_ROWS, total // RUNS))))
     placed = rows.withColumn("shard", number.cast("int")).withColumn("run", F.pmod(F.xxhash64("doc_id", "key"), F.lit(runs)))
     counts = placed.groupBy("shard", "run").agg(F.count(F.lit(1)).alias("n"))
     before = counts.withColumn("base", F.sum("n").over(Window.partitionBy("shard").orderBy("run")) - F.col("n")).drop("n")
