@@ -287,3 +287,23 @@ def redact(text: str, spans: list[tuple[int, int]], mark: str = "[SECRET]") -> s
             out += [text[at:a], mark]
         at = max(at, b)
     return "".join([*out, text[at:]])
+
+
+def scrub(docs: DataFrame, net: Network, text: str = "text") -> DataFrame:
+    """docs with every found span replaced by a mark; other texts, and null ones, as they are."""
+    found = find_secrets(docs, net, text)
+    k, columns = found.columns.index(text), docs.columns
+
+    def run(batches):
+        for batch in batches:
+            spans = batch.column(batch.num_columns - 1)
+            hit = np.flatnonzero(pc.list_value_length(spans).to_numpy(zero_copy_only=False) > 0)
+            cols = [c for c, n in zip(batch.columns, batch.schema.names, strict=True) if n != "spans"]
+            if len(hit):
+                values = cols[k].to_pylist()
+                for i in hit:
+                    values[i] = redact(values[i], [(s["start"], s["end"]) for s in spans[int(i)].as_py()])
+                cols[k] = pa.array(values, pa.string())
+            yield pa.RecordBatch.from_arrays(cols, names=columns)
+
+    return found.mapInArrow(run, docs.drop("spans").schema)
