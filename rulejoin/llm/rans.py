@@ -125,7 +125,7 @@ def token_counts(docs: DataFrame, tokenizer: str, end_id: int = END_ID, text: st
         total = np.zeros(n, np.int64)
         for batch in batches:
             for part in chunks(batch, text, 1 << 20):
-                total += np.bincount(code.encode(part.column(0))[0], minlength=n)
+                total += code.count(part.column(0), n)
                 total[end_id] += part.num_rows
         yield pa.RecordBatch.from_arrays([pa.array(np.arange(n)), pa.array(total)], names=["id", "n"])
 

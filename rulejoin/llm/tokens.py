@@ -63,7 +63,7 @@ class Coder:
         self.special = [t.content for t in self.tok.get_added_tokens_decoder().values()]
         n = self.tok.get_vocab_size()
         self.spaced = np.array([(self.tok.id_to_token(i) or "").startswith("Ġ") for i in range(n)])
-        self.keys, self.at, self.size = np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64)
+        self.tables = [(np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64))] * 2
         self.ids = np.zeros(0, np.uint16 if n < 65536 else np.uint32)
 
     def _encode_all(self, texts: list[str]) -> list[np.ndarray]:
@@ -91,18 +91,38 @@ class Coder:
             got[i] = ids
         return np.concatenate([*got, self.ids[:0]]), np.array([len(x) for x in got], np.int64)
 
-    def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-        """(ids of all texts one after another, where each text's ids begin and the last end)."""
+    def _find(self, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(known, begin, size) of pieces by hash. What is remembered is two sorted tables, the
+        second small, so that remembering more does not sort all of it again."""
+        known = np.zeros(len(keys), bool)
+        begin, size = np.zeros(len(keys), np.int64), np.zeros(len(keys), np.int64)
+        for have, at, many in self.tables:
+            if len(have):
+                rest = np.flatnonzero(~known)
+                place = np.minimum(np.searchsorted(have, keys[rest]), len(have) - 1)
+                hit = have[place] == keys[rest]
+                known[rest[hit]] = True
+                begin[rest[hit]], size[rest[hit]] = at[place[hit]], many[place[hit]]
+        return known, begin, size
+
+    def _remember(self, keys: np.ndarray, begin: np.ndarray, size: np.ndarray) -> None:
+        joined = [np.concatenate(x) for x in zip(self.tables[1], (keys, begin, size), strict=True)]
+        order = np.argsort(joined[0])
+        self.tables[1] = tuple(x[order] for x in joined)
+        if len(self.tables[1][0]) * 4 > len(self.tables[0][0]):
+            joined = [np.concatenate(x) for x in zip(*self.tables, strict=True)]
+            order = np.argsort(joined[0], kind="stable")
+            self.tables = [tuple(x[order] for x in joined), tuple(x[:0] for x in joined)]
+
+    def _pieces(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """(pool of ids, distinct pieces' begin and size in it, the distinct piece of each piece,
+        pieces before each text)."""
         raw, offs = utf8(texts)
         start = _cuts(raw, offs, self.special)
         end = np.append(start[1:], len(raw)) if len(start) else start
         which, keys = pd.factorize(span_hash(raw, start, end))
-        if not len(keys):
-            return self.ids[:0], np.zeros(len(offs), np.int64)
-        place = np.minimum(np.searchsorted(self.keys, keys), max(len(self.keys) - 1, 0))
-        known = self.keys[place] == keys if len(self.keys) else np.zeros(len(keys), bool)
-        begin, size, pool = np.zeros(len(keys), np.int64), np.zeros(len(keys), np.int64), self.ids
-        begin[known], size[known] = self.at[place[known]], self.size[place[known]]
+        known, begin, size = self._find(keys)
+        pool = self.ids
         if not known.all():
             new = np.flatnonzero(~known)
             first = np.full(len(keys), -1)
@@ -111,15 +131,25 @@ class Coder:
             ids, counts = self._encode_pieces([blob[start[i] : end[i]] for i in first[new]])
             begin[new], size[new] = len(pool) + np.cumsum(counts) - counts, counts
             pool = np.concatenate([pool, ids])
-            if len(self.keys) + len(new) <= REMEMBER:
-                order = np.argsort(all_keys := np.concatenate([self.keys, keys[new]]))
-                self.keys = all_keys[order]
-                self.at, self.size = np.concatenate([self.at, begin[new]])[order], np.concatenate([self.size, size[new]])[order]
+            if sum(len(t[0]) for t in self.tables) + len(new) <= REMEMBER:
+                self._remember(keys[new], begin[new], size[new])
                 self.ids = pool
+        return pool, begin, size, which, np.searchsorted(start, offs)
+
+    def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """(ids of all texts one after another, where each text's ids begin and the last end)."""
+        pool, begin, size, which, before = self._pieces(texts)
         per = size[which]
-        before = np.concatenate([[0], np.cumsum(per)])
-        ids = pool[np.repeat(begin[which] - before[:-1], per) + np.arange(before[-1])]
-        return ids, before[np.searchsorted(start, offs)]
+        at = np.concatenate([[0], np.cumsum(per)])
+        return pool[np.repeat(begin[which] - at[:-1], per) + np.arange(at[-1])], at[before]
+
+    def count(self, texts: pa.Array, n: int) -> np.ndarray:
+        """How often each of n ids occurs in the texts, without laying them out."""
+        pool, begin, size, which, _ = self._pieces(texts)
+        times = np.bincount(which, minlength=len(size))
+        at = np.concatenate([[0], np.cumsum(size)])
+        ids = pool[np.repeat(begin - at[:-1], size) + np.arange(at[-1])]
+        return np.bincount(ids, np.repeat(times, size), minlength=n).astype(np.int64)
 
 
 def _cuts(raw: np.ndarray, offs: np.ndarray, special: list[str]) -> np.ndarray:
