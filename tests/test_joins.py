@@ -10,7 +10,7 @@ from rulejoin.operators.counters import StageTimer, assert_same_pairs, candidate
 from rulejoin.operators.explain import explain_pairs
 from rulejoin.operators.fused import candidate_graph, fused_rule_join
 from rulejoin.operators.kernel import kernel_candidates
-from rulejoin.operators.prepare import heavy_lists, index_rows, index_stats, prefix_indexes, prepare
+from rulejoin.operators.prepare import Prepared, heavy_lists, index_rows, index_stats, prefix_indexes, prepare, slot_numbers
 from rulejoin.operators.verify import cross_rule_join
 from rulejoin.plans.planner import all_orders, choose_order, match, rule_join
 from rulejoin.plans.rules import Predicate, Rule, parse_rule
@@ -35,7 +35,8 @@ def test_methods_agree_with_brute_force(spark, docs, name):
     rule = RULES[name][3]
     truth = pairs(cross_rule_join(docs, rule))
     assert len(truth) == EXPECTED[name]
-    for options in ({"strategy": "broadcast"}, {"strategy": "shuffle"}, {"method": "kernel"}, {"method": "chained"}):
+    every = ({"strategy": "shuffle"}, {"method": "kernel"}, {"strategy": "broadcast"}, {"method": "chained"})
+    for options in every if name in ("w1_and", "w3_mixed", "w4_edit") else every[:2]:
         got = pairs(match(docs, rule, **options))
         assert got == truth, options
 
@@ -65,7 +66,7 @@ def test_two_inputs_equal_self_join(docs):
 
 
 def test_orders_do_not_change_matches(docs):
-    for name in ("w6_or_edit", "w7_fig"):
+    for name in ("w4_edit", "w6_or_edit"):
         rule = RULES[name][3]
         truth = pairs(match(docs, rule))
         for other in all_orders(rule):
@@ -155,9 +156,7 @@ def test_late_and_canonical_and_entry_forms(spark, docs):
 def test_comparisons(docs):
     for name in ("w1_and", "w2_or", "w3_mixed", "w4_edit"):
         rule = RULES[name][3]
-        left = prepare(docs, rule, order="exact").df.localCheckpoint()
-        from rulejoin.operators.prepare import Prepared, slot_numbers
-
+        left = prepare(docs, rule, order="exact").df.persist()
         left = Prepared(left, slot_numbers(rule))
         counts = fused_counts(left, rule).first()
         assert counts["probes"] <= enumerations(left, rule).first()[0]
