@@ -60,9 +60,10 @@ def elements(raw: np.ndarray, offs: np.ndarray, words: int = WORDS) -> tuple[np.
     real = (left >= words) | ((np.repeat(n, n) < words) & (left == np.repeat(n, n)))
     shingle, owner = shingle[real], owner[real]
     key = shingle ^ mix(owner.astype(np.uint64) + np.uint64(1))
-    again = np.flatnonzero(pd.Series(key).duplicated(keep=False).to_numpy())
+    again = np.flatnonzero(pd.Series(key).duplicated().to_numpy())  # a first occurrence keeps the shingle's own hash
     if len(again):
-        shingle[again] = mix(shingle[again] + pd.Series(key[again]).groupby(key[again]).cumcount().to_numpy().astype(np.uint64) * _ODD)
+        number = pd.Series(key[again]).groupby(key[again]).cumcount().to_numpy().astype(np.uint64) + np.uint64(1)
+        shingle[again] = mix(shingle[again] + number * _ODD)
     return shingle, owner
 
 

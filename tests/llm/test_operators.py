@@ -537,6 +537,18 @@ def test_signatures_estimate_similarity():
     assert abs(np.mean(errors)) < 0.02 and np.abs(errors).max() < 0.2
 
 
+def test_repeated_passage_keeps_first_occurrences(spark):
+    words = [f"w{i}" for i in range(104)]
+    once, more = " ".join(words), " ".join(words + words[80:])  # 24 words again: 20 of its shingles twice
+    raw, offs = utf8(pa.array([once, more, once + " " + once, once + " " + once + " " + once]))
+    el, owner = elements(raw, offs)
+    own = [np.sort(el[owner == i]).tobytes() for i in range(4)]
+    assert weighted_jaccard(own[0], own[1]) == pytest.approx(100 / 124)
+    assert weighted_jaccard(own[2], own[3]) == pytest.approx(204 / 308)
+    out = near_duplicates(spark.createDataFrame([(1, once), (2, more)], "doc_id long, text string"))
+    assert {r["class_id"] for r in out.collect()} == {1}
+
+
 def test_words_split_as_the_pattern():
     texts = ["", " a", "a ", "\ta\x0bb\x1cc", "é  ü", "a\nb", None, "x"]
     raw, offs = utf8(pa.array(texts, pa.string()))
