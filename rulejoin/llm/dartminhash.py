@@ -7,7 +7,7 @@ into it; each dart has a rank, and a coordinate of the signature. The earliest d
 coordinate is kept: two texts agree there with the probability of their weighted Jaccard
 similarity. A text of n elements needs about (k ln k + 4k) / n ranks, so long texts look at
 one cell of each element only and drop late darts; coordinates left empty are thrown again
-over more ranks.
+over more ranks, up to MOST_RANKS; one that is empty even then takes the next one's dart.
 
 Equal texts share one signature. Bands of coordinates propose candidates. In a bucket each text
 is first compared with the member that meets most texts in all its buckets (a star, so a group
@@ -40,6 +40,8 @@ WORDS, LEAST, BANDS, ROWS = 5, 0.8, 24, 5
 K = BANDS * ROWS
 #: Ids of texts that may be broadcast to pick candidates' texts out of the scan (16 MB).
 BROADCAST_IDS = 1_000_000
+#: Whole cells that 12 bits of a rank can number, and cells into which darts are thrown at a time.
+MOST_RANKS, CELLS = 4095, 1 << 20
 _EMPTY = np.uint64(0xFFFFFFFFFFFFFFFF)
 #: Cumulative Poisson(1) probabilities on 32 bits.
 _POISSON = np.array([int(math.exp(-1) * sum(1 / math.factorial(i) for i in range(n + 1)) * 2**32) for n in range(12)], np.uint64)
@@ -72,21 +74,34 @@ def signatures(el: np.ndarray, owner: np.ndarray, n_texts: int, k: int = K) -> n
     out = np.full(n_texts * k, _EMPTY)
     n = np.bincount(owner, minlength=n_texts)
     need = k * math.log(k) + 4 * k
-    ranks = np.maximum(1, np.ceil(need / np.maximum(n, 1))).astype(np.int64)
+    ranks = np.clip(np.ceil(need / np.maximum(n, 1)), 1, MOST_RANKS).astype(np.int64)
     limit = np.minimum(need / np.maximum(n, 1), ranks)
     todo = n > 0
     while todo.any():
         own = np.flatnonzero(todo[owner])
-        _throw(el[own], owner[own], ranks, limit, k, out)
+        part = (np.cumsum(ranks[owner[own]]) - 1) // CELLS
+        for some in np.split(own, np.flatnonzero(np.diff(part)) + 1):
+            _throw(el[some], owner[some], ranks, limit, k, out)
         empty = (out.reshape(n_texts, k) == _EMPTY).any(1) & todo
-        ranks = np.where(empty & (limit >= ranks), ranks * 2, ranks)
-        limit = np.where(empty, ranks.astype(float), limit)
-        if (ranks[empty] > 4095).any():
-            raise OverflowError("ranks beyond the 12 bits kept for whole cells")
-        todo = empty
+        stuck = empty & (limit >= MOST_RANKS)
+        _lend(out.reshape(n_texts, k), np.flatnonzero(stuck))
+        todo = empty & ~stuck
+        ranks = np.where(todo & (limit >= ranks), np.minimum(ranks * 2, MOST_RANKS), ranks)
+        limit = np.where(todo, ranks.astype(float), limit)
     return out.reshape(n_texts, k)
 
 
+def _lend(sig: np.ndarray, rows: np.ndarray) -> None:
+    """Each empty coordinate takes the next filled one's dart, in a circle, hashed with the
+    distance; it depends on the text's own darts alone, so equal multisets stay equal."""
+    k = sig.shape[1]
+    for i in rows:
+        full, bare = np.flatnonzero(sig[i] != _EMPTY), np.flatnonzero(sig[i] == _EMPTY)
+        if len(full):
+            lender = full[np.searchsorted(full, bare) % len(full)]
+            sig[i, bare] = mix(sig[i, lender] + ((lender - bare) % k).astype(np.uint64) * _ODD)
+
+
 def _throw(el: np.ndarray, owner: np.ndarray, ranks: np.ndarray, limit: np.ndarray, k: int, out: np.ndarray) -> None:
     reps = ranks[owner]
     at = np.repeat(np.arange(len(el)), reps)

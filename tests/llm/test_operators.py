@@ -549,6 +549,21 @@ def test_repeated_passage_keeps_first_occurrences(spark):
     assert {r["class_id"] for r in out.collect()} == {1}
 
 
+def test_short_texts_never_run_out_of_ranks():
+    # each of the first four leaves a coordinate empty over 2110 ranks
+    texts = ["w122791", "w340169", "w422412", "w740468", *(f"w{i}" for i in range(20_000))]
+    el, owner = elements(*utf8(pa.array(texts)))
+    sig = signatures(el, owner, len(texts))
+    bare = np.uint64(0xFFFFFFFFFFFFFFFF)
+    assert (sig != bare).all()
+    alone = elements(*utf8(pa.array(texts[:1])))
+    assert (signatures(*alone, 1)[0] == sig[0]).all() and (sig[0] == sig[1]).mean() < 0.1
+    # 2000 coordinates need more ranks than there are: the rest is lent, equally for equal texts
+    el, owner = elements(*utf8(pa.array(["a b c", "a b c", "d e"])))
+    wide = signatures(el, owner, 3, 2000)
+    assert (wide != bare).all() and (wide[0] == wide[1]).all() and (wide[0] == wide[2]).mean() < 0.1
+
+
 def test_words_split_as_the_pattern():
     texts = ["", " a", "a ", "\ta\x0bb\x1cc", "é  ü", "a\nb", None, "x"]
     raw, offs = utf8(pa.array(texts, pa.string()))
