@@ -13,8 +13,10 @@ of an output column gives way to it.
 from __future__ import annotations
 
 import time
+import unicodedata
 from collections.abc import Callable
 from dataclasses import dataclass, field
+from functools import cache
 
 import numpy as np
 import pandas as pd
@@ -31,12 +33,21 @@ MOST_REPEATED = 0.5
 
 _SYMBOL = np.zeros(256, bool)
 _SYMBOL[[ord(c) for c in SYMBOLS]] = True
-_UPPER = np.zeros(256, bool)
-_UPPER[65:91] = True
-_ALPHA = np.zeros(256, bool)
-_ALPHA[[*range(65, 91), *range(97, 123), *range(0xC3, 0xF5)]] = True  # lead bytes stand for letters beyond ASCII
 _MARK = np.zeros(256, bool)
 _MARK[[*range(33, 48), *range(58, 65), *range(91, 97), *range(123, 127)]] = True
+#: Code points of scripts that put no blanks between words: Thai to Tibetan, Burmese, Khmer, kana, ideographs.
+_UNSPACED = [(0x0E00, 0x1000), (0x1000, 0x10A0), (0x1780, 0x1800), (0x3040, 0x3100), (0x3400, 0x4DC0), (0x4E00, 0xA000), (0xF900, 0xFB00), (0x20000, 0x323B0)]
+_LETTER, _CAPITAL, _RUN_ON = 1, 2, 4
+
+
+@cache
+def _kinds() -> np.ndarray:
+    """Flags of each code point by its Unicode class; vowel signs and accents count as letters."""
+    found = [unicodedata.category(chr(i)) for i in range(0x110000)]
+    out = np.array([(_LETTER if c[0] in "LM" else 0) | (_CAPITAL if c == "Lu" else 0) for c in found], np.uint8)
+    for a, b in _UNSPACED:
+        out[a:b] |= _RUN_ON
+    return out
 
 
 class Block:
@@ -47,6 +58,7 @@ class Block:
         self.raw, self.offs = utf8(texts)
         self.n = len(self.offs) - 1
         self._words = None
+        self._points = None
 
     @property
     def words(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -62,6 +74,30 @@ class Block:
         run = np.concatenate([[0], np.cumsum(flag, dtype=np.int64)])
         return run[self.offs[1:]] - run[self.offs[:-1]]
 
+    @property
+    def points(self) -> tuple[np.ndarray, np.ndarray]:
+        """(flags of each code point, code points before each text)."""
+        if self._points is None:
+            lead = np.flatnonzero((self.raw & 0xC0) != 0x80)
+            code = self.raw[lead].astype(np.int32)
+            far = np.flatnonzero(code >= 0xC0)
+            near = np.concatenate([self.raw, np.zeros(3, np.uint8)])
+            b0, (b1, b2, b3) = code[far], (near[lead[far] + k].astype(np.int32) & 0x3F for k in (1, 2, 3))
+            two, three = (b0 & 0x1F) << 6 | b1, (b0 & 0x0F) << 12 | b1 << 6 | b2
+            four = (b0 & 0x07) << 18 | b1 << 12 | b2 << 6 | b3
+            code[far] = np.minimum(np.where(b0 < 0xE0, two, np.where(b0 < 0xF0, three, four)), 0x10FFFF)
+            self._points = _kinds()[code], np.searchsorted(lead, self.offs)
+        return self._points
+
+    @property
+    def n_points(self) -> np.ndarray:
+        return np.diff(self.points[1])
+
+    def n_of(self, kind: int) -> np.ndarray:
+        """Code points of a kind, by text."""
+        kinds, before = self.points
+        return np.diff(np.concatenate([[0], np.cumsum((kinds & kind) > 0, dtype=np.int64)])[before])
+
     @property
     def n_words(self) -> np.ndarray:
         return np.diff(self.words[2])
@@ -144,10 +180,10 @@ def default_rules() -> list[Rule]:
     """The method's own rules: marks of listings, symbol noise and shouting, not of prose."""
     return [
         Rule("symbols", lambda b: _share(b.n_symbols(), b.n_words) > 0.1),
-        Rule("shouting", lambda b: _share(b.total(_UPPER[b.raw]), b.total(_ALPHA[b.raw])) > 0.6),
-        Rule("marks", lambda b: _share(b.total(_MARK[b.raw]), np.diff(b.offs)) > 0.25),
-        Rule("few letters", lambda b: _share(b.total(_ALPHA[b.raw]), np.diff(b.offs)) < 0.5),
-        Rule("word length", lambda b: ~((_share(b.word_chars(), b.n_words) >= 2) & (_share(b.word_chars(), b.n_words) <= 20))),
+        Rule("shouting", lambda b: _share(b.n_of(_CAPITAL), b.n_of(_LETTER)) > 0.6),
+        Rule("marks", lambda b: _share(b.total(_MARK[b.raw]), b.n_points) > 0.25),
+        Rule("few letters", lambda b: _share(b.n_of(_LETTER), b.n_points) < 0.5),
+        Rule("word length", lambda b: (_share(b.word_chars(), b.n_words) < 2) | (_share(b.word_chars() - b.n_of(_RUN_ON), b.n_words) > 20)),
         Rule("repeated lines", lambda b: b.n_dup_lines() * 20 > np.maximum(b.total(b.raw == 10) + 1, 20) * 6),
     ]
 

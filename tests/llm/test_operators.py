@@ -445,6 +445,19 @@ def test_quality_measures(docs, odd, empty):
     assert quality.quality(empty).count() == 0
 
 
+def test_clean_texts_of_other_scripts_are_kept():
+    letters = {"ru": "абвгдежзиклмн", "el": "αβγδεζηθικλμ", "ar": "ابتثجحخدذرز", "he": "אבגדהוזחטיכל", "hi": "किगीचुजोटतनपमर", "ko": "가나다라마바사아", "zh": "天地玄黃宇宙洪荒日月", "ja": "あいうえおかきくけこ日本", "fr": "abcdéèàçoù"}
+    rng = random.Random(4)
+    texts = [" ".join("".join(rng.choice(own) for _ in range(rng.randint(30, 50) if k in ("zh", "ja") else rng.randint(3, 9))) for _ in range(80)) for k, own in letters.items()]
+    noise = [" ".join("2034 12 5 9871".split() * 20), texts[0].upper(), "ÄÖÜ " * 60]
+    block = quality.Block(pa.array([*texts, *noise, "", None], pa.string()))
+    kept, by = quality.cascade(block, quality.default_rules())
+    names = [quality.default_rules()[k].name if k >= 0 else None for k in by]
+    assert names[:9] == [None] * 9 and kept[:9].all()
+    assert names[9:12] == ["few letters", "shouting", "shouting"]
+    assert block.n_points.tolist() == [len(t or "") for t in block.texts.to_pylist()]
+
+
 def test_cascade_order_is_only_work(docs):
     texts = [r["text"] for r in docs.select("text").collect()]
     rules = quality.default_rules()
