@@ -1,8 +1,8 @@
 """Secret scans: pattern rules, and a character convolutional network over wider candidates.
 
 The rules find assignments, access keys and long hex strings. The network looks at every
-candidate token (a long run of key characters with a digit) with the text around it and adds
-those it takes for secrets. It is trained here, in numpy, on labelled findings: a candidate
+candidate token (a run of 20 key characters or more with a digit) with the text around it, a
+long one in overlapping windows, and adds those it takes for secrets. It is trained here, in numpy, on labelled findings: a candidate
 that a rule found is a positive, one that no rule found a negative, and made-up findings of
 common shapes (keyed and bare, plain words and numbers) stand by so that both labels always
 exist. Scores are calibrated by Platt's method on held-out findings, and the threshold is the
@@ -34,7 +34,8 @@ KINDS = ("assign", "access", "hex", "network")
 ASSIGN_LEAST = 8
 
 CANDIDATE = re.compile(r"(?<![A-Za-z0-9+/_=-])(?=[A-Za-z+/_=-]*[0-9])[A-Za-z0-9+/_=-]{20,}")
-#: Bounds: findings drawn for training from the corpus, and characters of one of them.
+PART = re.compile(r"(?=[A-Za-z+_-]*[0-9])[A-Za-z0-9+_-]{20,}")
+#: Bounds: findings drawn for training from the corpus, and characters of one view.
 TRAIN_ROWS, KEPT_CHARS, AROUND = 1500, 64, 32
 RECALL, LEAST_SCORE = 0.95, 0.9
 _HINT = "(?i)passw|secret|token|api_?key"
@@ -52,8 +53,31 @@ def candidates(text: str) -> list[tuple[int, int]]:
     return [m.span() for m in CANDIDATE.finditer(text)]
 
 
+def views(start: int, end: int, text: str) -> list[tuple[int, int]]:
+    """What the network is shown of a candidate: all of it, or if it is long, overlapping windows
+    over all of it and its parts between / and = that are candidates themselves."""
+    if end - start <= KEPT_CHARS:
+        return [(start, end)]
+    out = {(a, a + KEPT_CHARS) for a in [*range(start, end - KEPT_CHARS, KEPT_CHARS // 2), end - KEPT_CHARS]}
+    for m in PART.finditer(text, start, end):
+        if m.end() - m.start() <= KEPT_CHARS:
+            out.add(m.span())
+    return sorted(out)
+
+
+def joined(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
+    """Spans with overlapping ones made one."""
+    out: list[tuple[int, int]] = []
+    for a, b in sorted(spans):
+        if out and a < out[-1][1]:
+            out[-1] = (out[-1][0], max(b, out[-1][1]))
+        else:
+            out.append((a, b))
+    return out
+
+
 def window(text: str, start: int, end: int) -> str:
-    """The candidate's first characters with what stands before and behind it, at fixed places."""
+    """The candidate's characters (KEPT_CHARS at most, see views) with what stands before and behind it, at fixed places."""
     before = text[max(0, start - AROUND) : start].rjust(AROUND, "\0")
     body = text[start : min(end, start + KEPT_CHARS)].ljust(KEPT_CHARS, "\0")
     return before + body + text[end : end + AROUND].ljust(AROUND, "\0")
@@ -195,6 +219,7 @@ def made_up(rows: int, seed: int = 5) -> list[tuple[str, int]]:
         lambda: "-" * rng.randint(8, 20) + str(rng.randint(1, 2030)) + "=" * rng.randint(8, 20),
         lambda: f"{rng.randint(1990, 2030)}-{rng.randint(1, 12):02d}-{rng.randint(1, 28):02d}T{rng.randint(0, 23):02d}-{rng.randint(0, 59):02d}-00Z",
     ]
+    path = lambda: "/" + "/".join(rng.choice(words) for _ in range(rng.randint(10, 30))) + f"/{rng.randint(1, 9999)}/"
     out = []
     for _ in range(rows // 2):
         for label, makers in ((1, secret), (0, plain)):
@@ -202,7 +227,15 @@ def made_up(rows: int, seed: int = 5) -> list[tuple[str, int]]:
             head = f"{text(6)}{rng.choice([' ', ' key = ', ': ', ' (', ' \"', '='] if label else [' ', ' see ', ' (', ': ', ' /'])}"
             whole = f"{head}{body}{rng.choice(['', '.', ' ', '\"', ')'])} {text(5)}"
             body_at = len(head)
-            out.append((window(whole, body_at, body_at + len(body)), label))
+            if rng.random() < 0.2:  # inside a long run: a window that holds most of the body, or one of a harmless run
+                lead = path()
+                whole = head + lead + (body if label else path()) + whole[body_at + len(body) :]
+                a, end = body_at + len(lead), body_at + len(lead) + len(body)
+                seen = [v for c in candidates(whole) for v in views(*c, whole)] or [(a, end)]
+                best = max(seen, key=lambda v: min(v[1], end) - max(v[0], a)) if label else rng.choice(seen)
+                out.append((window(whole, *best), label))
+                continue
+            out.append((window(whole, body_at, body_at + min(len(body), KEPT_CHARS)), label))
     return out
 
 
@@ -238,7 +271,7 @@ def labelled_findings(docs: DataFrame, text: str, rows: int = TRAIN_ROWS) -> lis
                 for i in np.flatnonzero(wide):
                     t = texts[i].as_py()
                     found = base_spans(t)
-                    for a, b in candidates(t):
+                    for a, b in (v for c in candidates(t) for v in views(*c, t)):
                         got[window(t, a, b)] = int(any(s < b and a < e for s, _, e in found))
                 yield pa.RecordBatch.from_arrays([pa.array(list(got), pa.string()), pa.array(list(got.values()), pa.int32())], names=["w", "y"])
 
@@ -267,12 +300,15 @@ def find_secrets(docs: DataFrame, net: Network, text: str = "text") -> DataFrame
                     if rule[i]:
                         spans[i] = base_spans(t)
                     if wide[i]:
-                        ask += [(int(i), a, b, window(t, a, b)) for a, b in candidates(t)]
+                        ask += [(int(i), a, b, window(t, a, b)) for c in candidates(t) for a, b in views(*c, t)]
+                told: dict[int, list[tuple[int, int]]] = {}
                 for at in range(0, len(ask), 1024):
                     few = ask[at : at + 1024]
                     for (i, a, b, _), s in zip(few, model.score(encode([w for *_, w in few])), strict=True):
                         if s >= model.threshold:
-                            spans[i].append((a, 3, b))
+                            told.setdefault(i, []).append((a, b))
+                for i, own in told.items():
+                    spans[i] += [(a, 3, b) for a, b in joined(own)]
                 value = [[{"start": a, "kind": KINDS[c], "end": b} for a, c, b in sorted(s)] for s in spans]
                 yield pa.RecordBatch.from_arrays([*part.columns, pa.array(value, pa.list_(pa.struct([("start", pa.int64()), ("kind", pa.string()), ("end", pa.int64())])))], names=[*part.schema.names, "spans"])
 

@@ -406,6 +406,22 @@ def test_secret_network_generalises():
         assert abs((up - down) / 2e-2 - grads[name][at]) < 0.1 * abs(grads[name][at]) + 1e-3
 
 
+def test_keys_deep_in_long_runs_are_found(spark):
+    net = secrets.train([])
+    rng = random.Random(6)
+    word = lambda: "".join(rng.choice("etaoinshrdlu") for _ in range(6))
+    key = "ghp_" + "".join(rng.choice("abcdefghijkmnpqrstuvwxyzABCDEFGHJKLMNPQRSTUVWXYZ23456789") for _ in range(36))
+    lead = "/" + "/".join(word() for _ in range(30)) + "/7/"
+    texts = [f"see {lead}{key} now", f"see {lead}{'/'.join(word() for _ in range(30))} now"]
+    rows = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    clean = {r["doc_id"]: r["text"] for r in secrets.scrub(rows, net).collect()}
+    assert key not in clean[0] and key[-20:] not in clean[0] and clean[0].startswith("see " + lead[:100])
+    assert clean[1] == texts[1]
+    a, b = secrets.candidates(texts[0])[0]
+    covered = {i for v in secrets.views(a, b, texts[0]) for i in range(*v)}
+    assert covered == set(range(a, b))
+
+
 def test_secrets_over_tables(spark, odd, empty):
     net = secrets.train(secrets.labelled_findings(odd, "text"))
     planted = spark.createDataFrame([(1, "the key ghp_" + "a1B2c3D4e5F6g7H8i9J0k1L2m3N4 goes here", "s"), (2, "plain words only", "s"), (3, None, "s")], "doc_id long, text string, spans string")
