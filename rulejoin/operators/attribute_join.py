@@ -145,10 +145,14 @@ def fetch(pairs: DataFrame, left: Prepared, right: Prepared | None, predicates:
 
 
 def entry_join(prepared: Prepared, p: Predicate, largest: int = 5000) -> DataFrame:
-    """The index-entry form: each entry's members are gathered and its pairs flat-mapped. Only for
-    indexes whose entries are known to be small; a larger entry raises an error."""
-    rows = index_rows(prepared, p).groupBy("key").agg(F.array_sort(F.collect_list(F.struct("id", "n", "pos"))).alias("m"))
-    rows = rows.withColumn("m", F.when(F.size("m") <= largest, F.col("m")).otherwise(F.raise_error(F.lit("an index entry is too large for entry_join"))))
+    """The index-entry form: each entry's members are gathered and its pairs flat-mapped. Entries
+    of more rows than largest go through the salted index join; the results are united."""
+    index = index_rows(prepared, p)
+    big = index.groupBy("key").agg(F.count(F.lit(1)).alias("b")).where(F.col("b") > largest).select("key")
+    large = index.join(F.broadcast(big), "key", "left_semi")
+    split = index_join(large, large, p, "shuffle", "none", True, frozenset({"length"}))
+    rows = index.join(F.broadcast(big), "key", "left_anti").groupBy("key").agg(F.array_sort(F.collect_list(F.struct("id", "n", "pos"))).alias("m"))
     rows = rows.select(F.posexplode("m").alias("i", "a"), "m").select("a", F.explode(F.slice("m", F.col("i") + 2, F.size("m"))).alias("b"))
     ok = length_ok(p, F.col("a.n"), F.col("b.n"))
-    return rows.where(F.col("a.id") < F.col("b.id")).where(ok).select(F.col("a.id").alias("id_l"), F.col("b.id").alias("id_r")).distinct()
+    rows = rows.where(F.col("a.id") < F.col("b.id")).where(ok).select(F.col("a.id").alias("id_l"), F.col("b.id").alias("id_r"))
+    return rows.unionByName(split).distinct()

@@ -240,3 +240,10 @@ def test_rule_catalogue(spark, tmp_path):
     S.save_rules(spark, rules, str(tmp_path / "rules"))
     assert S.load_rules(spark, str(tmp_path / "rules")) == rules
     assert set(ATTRS) >= {"documents", "pages"}
+
+
+def test_entry_form_takes_large_entries(docs):
+    p = Predicate("headline", "jaccard", 0.8)
+    left = prepare(docs, Rule.single(p), order="exact")
+    want = pairs(candidate_pairs(left, None, p, dedup="late", filters=frozenset({"length"})))
+    assert pairs(entry_join(left, p, largest=1)) == want == pairs(entry_join(left, p, largest=3))
