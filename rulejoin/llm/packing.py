@@ -1,4 +1,4 @@
-"""Best-fit packing in bulk-synchronous rounds.
+"""Best-fit packing, planned in the driver by sequential rounds over runs of lengths.
 
 Documents are pieces of 1 to ``capacity`` tokens, so the sorted documents are runs of equal
 length and the sorted gaps are runs of sequences with equal room; both lists have at most
