@@ -2,14 +2,15 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import ctypes
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
 
 from ..storage import maybe_broadcast, new_path, settle, shared_dir
 
-__all__ = ["CHUNK_BYTES", "WORD", "chunks", "maybe_broadcast", "mix", "new_path", "settle", "shared_dir", "span_hash", "split_words", "utf8"]
+__all__ = ["CHUNK_BYTES", "WORD", "chunks", "maybe_broadcast", "mix", "new_path", "settle", "shared_dir", "span_hash", "split_words", "tidy", "utf8"]
 
 #: Bytes of text that the numpy kernels look at together.
 CHUNK_BYTES = 4 << 20
@@ -17,6 +18,26 @@ CHUNK_BYTES = 4 << 20
 WORD = r"[^\x20\x09-\x0D]+"
 
 
+def tidy(run: Callable[[Iterator], Iterator], *after: Callable[[], None]) -> Callable[[Iterator], Iterator]:
+    """run for mapInArrow, which at its task's end calls after and gives freed memory back, as
+    Spark keeps Python workers for later tasks."""
+
+    def kept(batches):
+        try:
+            yield from run(batches)
+        finally:
+            for f in after:
+                f()
+            _powers.clear()
+            pa.default_memory_pool().release_unused()
+            try:
+                ctypes.CDLL(None).malloc_trim(0)
+            except (OSError, AttributeError):  # not glibc
+                pass
+
+    return kept
+
+
 def utf8(array: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """(bytes, offsets) of a string array, nulls as empty; the offsets start at 0."""
     if isinstance(array, pa.ChunkedArray):
@@ -74,7 +95,7 @@ _powers: dict[str, np.ndarray] = {}
 def _power(base: int, n: int) -> np.ndarray:
     have = _powers.get(str(base))
     if have is None or len(have) < n:
-        have = np.ones(max(n, CHUNK_BYTES + 1), np.uint64)
+        have = np.ones(max(n, (1 << 20) + 1), np.uint64)
         have[1:] = base
         have = np.multiply.accumulate(have)
         if len(have) <= 2 * CHUNK_BYTES:

@@ -26,8 +26,8 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import chunks, maybe_broadcast, new_path, settle
-from .tokens import coder
+from .common import maybe_broadcast, new_path, settle, tidy
+from .tokens import id_table, id_type
 
 PRECISION, LANES, CHECKPOINT, BLOCK_IDS, END_ID = 20, 1024, 128, 1 << 18, 2
 _LOW = np.uint64(1 << 31)
@@ -116,21 +116,21 @@ def decode_block(block: bytes, table: Table, first: int = 0, last: int | None =
     return out
 
 
-def token_counts(docs: DataFrame, tokenizer: str, end_id: int = END_ID, text: str = "text") -> np.ndarray:
-    """How often each id occurs over all documents, end ids included."""
+def token_counts(ids: DataFrame, kind: str) -> np.ndarray:
+    """How often each id occurs in a table of ``id_table``."""
 
     def run(batches):
-        code = coder(tokenizer)
-        n = max(code.tok.get_vocab_size(), end_id + 1)
-        total = np.zeros(n, np.int64)
+        total = np.zeros(0, np.int64)
         for batch in batches:
-            for part in chunks(batch, text, 1 << 20):
-                total += code.count(part.column(0), n)
-                total[end_id] += part.num_rows
-        yield pa.RecordBatch.from_arrays([pa.array(np.arange(n)), pa.array(total)], names=["id", "n"])
-
-    rows = docs.select(text).mapInArrow(run, "id long, n long").groupBy("id").agg(F.sum("n").alias("n")).where("n > 0").collect()
-    out = np.zeros(max((r["id"] for r in rows), default=end_id) + 1, np.int64)
+            for blob in batch.column(0):
+                own = np.bincount(np.frombuffer(blob.as_buffer(), kind))
+                if len(own) > len(total):
+                    total = np.append(total, np.zeros(len(own) - len(total), np.int64))
+                total[: len(own)] += own
+        yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(total))), pa.array(total)], names=["id", "n"])
+
+    rows = ids.select("ids").mapInArrow(tidy(run), "id long, n long").groupBy("id").agg(F.sum("n").alias("n")).where("n > 0").collect()
+    out = np.zeros(max((r["id"] for r in rows), default=0) + 1, np.int64)
     for r in rows:
         out[r["id"]] = r["n"]
     return out
@@ -140,15 +140,17 @@ BLOCKS = "shard int, block int, doc_ids array<long>, lengths array<long>, n_ids
 
 
 def write_ids(docs: DataFrame, path: str, tokenizer: str, end_id: int = END_ID, doc_id: str = "doc_id", text: str = "text") -> Table:
-    """Write every document's ids and its end id, by ascending document id, under path. Returns
-    the shared frequency table, which is written beside the blocks too."""
+    """Write every document's ids and its end id, by ascending document id, under path. Texts are
+    encoded once; the ids, not the texts, are counted and dealt out by document id. Returns the
+    shared frequency table, which is written beside the blocks too."""
     spark = docs.sparkSession
-    rows = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text"))
-    counts = token_counts(rows, tokenizer, end_id)
+    kind = id_type(tokenizer, end_id)
+    rows = settle(id_table(docs, tokenizer, end_id, doc_id, text), "token-ids")
+    counts = token_counts(rows, kind)
     held = spark.sparkContext.broadcast(Table(counts))
 
     def run(batches):
-        code, table = coder(tokenizer), held.value
+        table = held.value
         shard, block = TaskContext.get().partitionId(), 0
         names: list = []
         parts: list[np.ndarray] = []
@@ -162,20 +164,18 @@ def write_ids(docs: DataFrame, path: str, tokenizer: str, end_id: int = END_ID,
             )
 
         for batch in batches:
-            for part in chunks(batch, "text", 1 << 20):
-                ids, at = code.encode(part.column(1))
-                for i, d in enumerate(part.column(0).to_pylist()):
-                    names.append(d)
-                    parts.append(np.append(ids[at[i] : at[i + 1]], end_id).astype(np.uint32))
-                    size += len(parts[-1])
-                    if size >= BLOCK_IDS:
-                        yield flush()
-                        block, names, parts, size = block + 1, [], [], 0
+            for d, blob in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+                names.append(d)
+                parts.append(np.frombuffer(blob.as_buffer(), kind).astype(np.uint32))
+                size += len(parts[-1])
+                if size >= BLOCK_IDS:
+                    yield flush()
+                    block, names, parts, size = block + 1, [], [], 0
         if parts:
             yield flush()
 
     ordered = rows.repartitionByRange("doc_id").sortWithinPartitions("doc_id")
-    ordered.mapInArrow(run, BLOCKS).write.option("compression", "uncompressed").parquet(f"{path}/blocks")
+    ordered.mapInArrow(tidy(run), BLOCKS).write.option("compression", "uncompressed").parquet(f"{path}/blocks")
     table = [(i, int(n)) for i, n in enumerate(counts) if n]
     spark.createDataFrame(table, "id long, n long").coalesce(1).write.parquet(f"{path}/table")
     return held.value
@@ -213,7 +213,7 @@ def read_ids(spark: SparkSession, path: str) -> DataFrame:
                     names=["shard", "block", "doc_id", "at", "n_tokens", "ids_crc32"],
                 )
 
-    decoded = blocks.select("shard", "block", "doc_ids", "lengths", "coded").mapInArrow(run, "shard int, block int, doc_id long, at long, n_tokens long, ids_crc32 long")
+    decoded = blocks.select("shard", "block", "doc_ids", "lengths", "coded").mapInArrow(tidy(run), "shard int, block int, doc_id long, at long, n_tokens long, ids_crc32 long")
     return decoded.join(maybe_broadcast(starts, 500_000), ["shard", "block"]).select("doc_id", (F.col("base") + F.col("at")).alias("start"), "n_tokens", "ids_crc32")
 
 

@@ -3,18 +3,21 @@
 Documents with equal texts are one atomic group; groups are ordered by a hash of their text.
 The partition into contiguous runs whose largest run is smallest is found by binary search
 over the capacity, checking a capacity greedily. The driver never holds the groups: it holds
-sums over ranges of the hash, coarse where no cut can fall and refined, level by level, where
-one can, until each range that a cut may split is one group.
+sums over ranges of the hash (prefixes of it), coarse where no cut can fall and refined, level
+by level, where one can, until each range that a cut may split is one group. A level opens
+about shards^2 / 2 ranges into 2^STEP each, whatever the number of rows.
 
 Defined cases: a null text counts no bytes and has the group of the empty text; equal rows
-ride together; an empty table gives no row; more shards than groups leaves shards empty.
-Groups whose first 60 bits of MD5 agree are one group.
+ride together; an empty table gives no row; more shards than groups leaves shards empty; a text
+of any length is only hashed and measured; columns other than the id and the text are left
+out. Groups whose first 60 bits of MD5 agree are one group.
 """
 
 from __future__ import annotations
 
 from bisect import bisect_right
 from dataclasses import dataclass
+from functools import reduce
 
 import numpy as np
 from pyspark.sql import DataFrame, Window
@@ -22,7 +25,8 @@ from pyspark.sql import functions as F
 
 from .common import settle
 
-BITS, STEP = 60, 10
+BITS, STEP = 60, 8
+FIELDS = ("first", "last", "size", "bits")
 #: Rows that one run of the slot numbering orders in one task, about, and the runs beyond which
 #: they grow with the input instead of becoming more.
 SLOT_ROWS, RUNS = 500, 200_000
@@ -30,11 +34,13 @@ SLOT_ROWS, RUNS = 500, 200_000
 
 @dataclass
 class Ranges:
-    """Ranges of the hash in order: first and last key seen, and the bytes between."""
+    """Ranges of the hash in order: first and last key seen, the bytes between, and how many
+    leading bits the range's keys share."""
 
     first: np.ndarray
     last: np.ndarray
     size: np.ndarray
+    bits: np.ndarray
 
     @property
     def single(self) -> np.ndarray:
@@ -81,15 +87,19 @@ def even_cuts(run: list[int], shards: int, capacity: int) -> list[int]:
     return ends
 
 
-def _refine(rows: DataFrame, bits: int, zones: list[tuple[int, int]] | None) -> Ranges:
-    """Sums by the first bits of the key, inside the zones (pairs of keys, both included)."""
-    if zones is not None:
-        inside = F.lit(False)
-        for a, b in zones:
-            inside = inside | F.col("key").between(a, b)
-        rows = rows.where(inside)
-    got = rows.groupBy(F.shiftright("key", BITS - bits).alias("p")).agg(F.min("key"), F.max("key"), F.sum("size")).orderBy("p").collect()
-    return Ranges(*(np.array([r[i] for r in got], np.int64) for i in (1, 2, 3)))
+def _refine(rows: DataFrame, bits: int, opened: Ranges | None) -> Ranges:
+    """Sums by the first bits of the key, inside the opened ranges: their prefixes are few (see
+    above) and meet the rows in a broadcast join, those of each length of prefix in one."""
+    part = rows.select("key", "size")
+    if opened is not None:
+        parts = []
+        for level in np.unique(opened.bits).tolist():
+            zones = (opened.first[opened.bits == level] >> (BITS - level)).tolist()
+            zones = rows.sparkSession.createDataFrame([(z,) for z in zones], "zone long")
+            parts.append(part.join(F.broadcast(zones), F.shiftright("key", BITS - level) == F.col("zone"), "left_semi"))
+        part = reduce(DataFrame.unionAll, parts)
+    got = part.groupBy(F.shiftright("key", BITS - bits).alias("p")).agg(F.min("key"), F.max("key"), F.sum("size")).orderBy("p").collect()
+    return Ranges(*(np.array([r[i] for r in got], np.int64) for i in (1, 2, 3)), np.full(len(got), bits))
 
 
 def cut_keys(rows: DataFrame, shards: int) -> tuple[list[int], int]:
@@ -105,36 +115,26 @@ def cut_keys(rows: DataFrame, shards: int) -> tuple[list[int], int]:
         if bits >= BITS or have.single.all():
             break
         low = smallest_capacity(run, shards, biggest_single, spare=1)
-        # a cut of any capacity from low to high falls between these two greedy ends
-        early, late = greedy(run, low, shards), greedy(run, high, shards, 1)
         touch: set[int] = set()
-        for a, b, c in zip(early, late, cuts, strict=True):
-            touch.update(range(max(0, a - 1), min(n, b + 1)))
+        for c in cuts:
             touch.update(range(max(0, c - 1), min(n, c + 1)))
+        if low < high:  # a cut of any capacity between them falls between these two greedy ends
+            for a, b in zip(greedy(run, low, shards), greedy(run, high, shards, 1), strict=True):
+                touch.update(range(max(0, a - 1), min(n, b + 1)))
         open_ = [i for i in sorted(touch) if not have.single[i]]
         if not open_:
             break
         bits = min(BITS, bits + STEP)
-        fine = _refine(rows, bits, _joined([(int(have.first[i]), int(have.last[i])) for i in open_]))
+        fine = _refine(rows, bits, Ranges(*(getattr(have, f)[open_] for f in FIELDS)))
         keep = np.ones(n, bool)
         keep[open_] = False
-        merged = [np.concatenate([getattr(have, f)[keep], getattr(fine, f)]) for f in ("first", "last", "size")]
+        merged = [np.concatenate([getattr(have, f)[keep], getattr(fine, f)]) for f in FIELDS]
         order = np.argsort(merged[0])
         have = Ranges(*(m[order] for m in merged))
     ends = cuts[:-1]
     return [int(have.first[e]) if e < len(have.size) else (1 << BITS) for e in ends], high
 
 
-def _joined(zones: list[tuple[int, int]]) -> list[tuple[int, int]]:
-    out: list[tuple[int, int]] = []
-    for a, b in zones:
-        if out and a <= out[-1][1] + 1:
-            out[-1] = (out[-1][0], b)
-        else:
-            out.append((a, b))
-    return out
-
-
 def shard(docs: DataFrame, shards: int = 16, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """(doc_id, size, text_crc32, shard, slot): slots are gapless from 0 in each shard."""
     bytes_ = F.encode(F.coalesce(F.col(text), F.lit("")), "UTF-8")

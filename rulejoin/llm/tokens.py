@@ -13,12 +13,14 @@ import os
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
-from .common import span_hash, utf8
+from .common import chunks, span_hash, tidy, utf8
 
 _UNSURE, _WS, _SPACE, _LETTER, _PUNCT, _APOSTROPHE = range(6)
-#: Words that a worker remembers; past that, new ones are encoded again in each chunk.
-REMEMBER = 3_000_000
+#: Pieces that a task remembers (about 30 bytes each); past that it starts anew.
+REMEMBER = 300_000
 
 
 def _classes() -> np.ndarray:
@@ -63,8 +65,12 @@ class Coder:
         self.special = [t.content for t in self.tok.get_added_tokens_decoder().values()]
         n = self.tok.get_vocab_size()
         self.spaced = np.array([(self.tok.id_to_token(i) or "").startswith("Ġ") for i in range(n)])
+        self.kind = np.uint16 if n < 65536 else np.uint32
+        self.forget()
+
+    def forget(self) -> None:
         self.tables = [(np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64))] * 2
-        self.ids = np.zeros(0, np.uint16 if n < 65536 else np.uint32)
+        self.ids = np.zeros(0, self.kind)
 
     def _encode_all(self, texts: list[str]) -> list[np.ndarray]:
         out: list[np.ndarray] = []
@@ -131,7 +137,9 @@ class Coder:
             ids, counts = self._encode_pieces([blob[start[i] : end[i]] for i in first[new]])
             begin[new], size[new] = len(pool) + np.cumsum(counts) - counts, counts
             pool = np.concatenate([pool, ids])
-            if sum(len(t[0]) for t in self.tables) + len(new) <= REMEMBER:
+            if sum(len(t[0]) for t in self.tables) + len(new) > REMEMBER:
+                self.forget()
+            else:
                 self._remember(keys[new], begin[new], size[new])
                 self.ids = pool
         return pool, begin, size, which, np.searchsorted(start, offs)
@@ -203,3 +211,32 @@ def coder(path: str) -> Coder:
     if path not in _coders:
         _coders[path] = Coder(path)
     return _coders[path]
+
+
+def forget_pieces() -> None:
+    """For a task's end: the vocabularies stay, what texts left does not."""
+    for c in _coders.values():
+        c.forget()
+
+
+def id_table(docs: DataFrame, tokenizer: str, end_id: int, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+    """(doc_id, ids): every document's ids and end id, as little-endian numbers of ``id_type``."""
+    kind = id_type(tokenizer, end_id)
+
+    def run(batches):
+        code = coder(tokenizer)
+        for batch in batches:
+            for part in chunks(batch, "text", 1 << 20):
+                ids, at = code.encode(part.column(1))
+                flat = np.insert(ids.astype(kind), at[1:], end_id)
+                offs = (at + np.arange(len(at))) * flat.itemsize
+                wide = pa.LargeBinaryArray.from_buffers(pa.large_binary(), part.num_rows, [None, pa.py_buffer(offs.astype(np.int64)), pa.py_buffer(flat)])
+                yield pa.RecordBatch.from_arrays([part.column(0), wide.cast(pa.binary())], names=["doc_id", "ids"])
+
+    rows = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text"))
+    return rows.mapInArrow(tidy(run, forget_pieces), f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, ids binary")
+
+
+def id_type(tokenizer: str, end_id: int) -> str:
+    """The least of two and four bytes that holds every id."""
+    return "<u2" if max(coder(tokenizer).tok.get_vocab_size(), end_id + 1) <= 1 << 16 else "<u4"
