@@ -5,20 +5,26 @@ max_repeat times what it holds; what is over goes to the others by weight (a wat
 Inside a source the documents' expected copies follow their appeal the same way. The whole
 part of the expected copies is certain. The rest is an unequal-probability sample: a document
 with inclusion probability p and a fixed uniform u has the rank (u / (1 - u)) / (p / (1 - p)),
-and documents enter by rank until the words still wanted are there; near the end, documents
-too long for what is left are passed over.
+and documents enter by rank until one would pass the words still wanted. That one is passed over,
+and if that misses the target by more than TOLERANCE, as taking it does, a further round takes the documents behind
+it of less than twice what is missing, again by rank. In the end a source takes that one of
+the documents it passed over, in place of all behind it, which brings it nearest to its
+target, if one does. Every round at least halves what is missing, or ends the source.
 
 No source's documents meet in one task: ranks fall into 2^20 bins, the bins are summed in two
-steps of 1024, and only the bin in which a source's sample ends is ordered row by row.
+steps of 1024, and only the bin in which a round ends is ordered row by row.
 
 Defined cases: a null text has no words and is never short of its (zero) share; a null source
 is a source of its own, last in order; rows with equal id and rank stand or fall together;
-an empty table gives no row; a table without words takes none; columns of the input other
-than id, text and source do not matter.
+an empty table gives no row; a table without words takes none; a text of any length counts
+whole; columns of the input other than id, text and source do not matter, and those that have
+names of our own stay as they are.
 """
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -26,8 +32,8 @@ from .common import WORD, maybe_broadcast, settle
 
 MAX_REPEAT = 3
 BINS = 1024
-#: Documents past the end of a sample that may still fill what is left of its target.
-TAIL = 64
+#: Share of its target that a source may miss before another round, and rounds (each halves it).
+TOLERANCE, ROUNDS = 0.001, 5
 SHORT_WORDS, SHORT_APPEAL = 50, 0.5
 #: Rows of the table of sources and appeals that may be broadcast.
 BROADCAST_CLASSES = 50_000
@@ -98,41 +104,84 @@ def _ranked(sized: DataFrame, classes: DataFrame) -> DataFrame:
     return out.withColumn("bin", F.floor(F.col("q") / (1 + F.col("q")) * (BINS * BINS)).cast("long"))
 
 
+STEP = "array<struct<after:struct<q:double,doc_id:{id}>,at:struct<q:double,doc_id:{id}>,under:double,over:double>>"
+
+
+def _place() -> Column:
+    return F.struct("q", "doc_id")
+
+
 def _endings(sized: DataFrame, by_source: DataFrame) -> DataFrame:
-    """by_source with end_bin (a source's lower bins are all in), till_bin, and chosen (ids taken
-    from the bins end_bin to till_bin, which hold TAIL documents past the end if there are)."""
-    end = F.lit(BINS * BINS + 1).cast("long")
-    at = by_source.withColumn("low", F.lit(0).cast("long")).withColumn("till", end).withColumn("have", F.lit(0.0))
+    """by_source with steps, one for each round of the source's sample: it takes documents whose
+    (rank, id) is beyond ``after`` and below ``at`` and whose size is below ``under``. The last
+    step may take the document at ``at`` too (``over`` is not null then), or have no end."""
+    kind = STEP.format(id=sized.schema["doc_id"].dataType.simpleString())
+    state = by_source.select("source", "target", F.col("wanted").alias("gap"), F.lit(None).cast(kind.split("after:")[1].split(",at:")[0]).alias("after"), F.array().cast(kind).alias("steps"))
+    state = settle(state.dropDuplicates(["source"]), "state")
+    ended = []
+    for k in range(ROUNDS):
+        found = settle(_crossings(sized, by_source, state), "crossings")
+        every = state.alias("s").join(maybe_broadcast(found, BROADCAST_CLASSES).alias("f"), F.col("s.source").eqNullSafe(F.col("f.source")), "left")
+        under = F.lit(float("inf")) if k == 0 else F.col("s.gap") * 2
+        left = F.col("s.gap") - F.coalesce("f.have", F.lit(0.0))
+        step = F.struct(F.col("s.after").alias("after"), F.col("f.at").alias("at"), under.alias("under"), (F.col("f.size") - left).alias("over"))
+        more = F.when(F.col("f.source_found"), F.array_append("s.steps", step)).otherwise(F.col("s.steps"))
+        state = settle(every.select("s.source", "s.target", left.alias("gap"), F.col("f.at").alias("after"), more.cast(kind).alias("steps")), "state")
+        least = F.least("gap", F.array_min(F.transform("steps", lambda x: x["over"])))
+        again = F.col("after").isNotNull() & (least >= 1) & (least > F.col("target") * TOLERANCE)
+        again = again if k + 1 < ROUNDS else F.lit(False)
+        ended.append(state.where(~again))
+        state = state.where(again)
+        if not state.limit(1).count():
+            break
+    # the passed-over document that comes nearer than what the last round reached, if there is one
+    done = reduce(DataFrame.unionByName, ended)
+    best = F.array_min(F.transform(F.filter("steps", lambda x: x["over"].isNotNull()), lambda x, i: F.struct(x["over"].alias("over"), i.alias("i"))))
+    cut = F.transform(F.slice("steps", 1, best["i"] + 1), lambda x, i: x.withField("over", F.when(i == best["i"], x["over"])))
+    bare = F.transform("steps", lambda x: x.withField("over", F.lit(None).cast("double")))
+    done = done.select("source", F.when(best["over"] < F.col("gap"), cut).otherwise(bare).alias("steps"))
+    out = by_source.alias("a").join(done.alias("c"), F.col("a.source").eqNullSafe(F.col("c.source")), "left")
+    return settle(out.select(*(f"a.{c}" for c in by_source.columns), "c.steps"), "endings")
+
+
+def _crossings(sized: DataFrame, by_source: DataFrame, state: DataFrame) -> DataFrame:
+    """For each source of state: whether a document is left to its round, have (words taken in
+    it) and, if one passes what is missing, its place ``at`` and size. have stops before it."""
+    ask = by_source.alias("b").join(state.alias("s"), F.col("b.source").eqNullSafe(F.col("s.source"))).select("b.*", "s.gap", "s.after")
+    rows = _ranked(sized, ask).where(F.col("q").isNotNull()).where(F.col("after").isNull() | ((_place() > F.col("after")) & (F.col("size") < F.col("gap") * 2)))
+    by, run = Window.partitionBy("source"), Window.partitionBy("source").orderBy("b")
+    at = whole = None
     for width in (BINS, 1):
-        rows = _ranked(sized, at).where(F.col("q").isNotNull() & F.col("bin").between(F.col("low"), F.col("till")))
-        sums = rows.groupBy("source", F.floor(F.col("bin") / width).alias("b")).agg(
-            F.sum("size").cast("double").alias("s"), F.count(F.lit(1)).alias("n"), F.max("wanted").alias("wanted"), F.max("have").alias("have")
-        )
-        by, run = Window.partitionBy("source"), Window.partitionBy("source").orderBy("b")
-        sums = sums.withColumn("upto", F.sum("s").over(run) + F.col("have")).withColumn("seen", F.sum("n").over(run))
-        sums = sums.withColumn("x", F.min(F.when(F.col("upto") > F.col("wanted"), F.struct("b", (F.col("upto") - F.col("s")).alias("have"), "seen"))).over(by))
-        enough = F.min(F.when(F.col("seen") - F.col("x.seen") >= TAIL, F.col("b")))
-        done = sums.where("x is not null").groupBy("source").agg(F.max("x.b").alias("b"), F.max("x.have").alias("have"), F.coalesce(enough, F.max("b")).alias("t"))
-        ends = by_source.alias("c").join(done.alias("e"), F.col("c.source").eqNullSafe(F.col("e.source")), "left")
-        # a source whose chances all fit is taken to the end
-        at = ends.select("c.*", F.coalesce(F.col("e.b") * width, end).alias("low"), F.coalesce((F.col("e.t") + 1) * width - 1, end).alias("till"), F.coalesce("e.have", F.lit(0.0)).alias("have"))
-        at = settle(at, "ends")
-    last = _ranked(sized, at).where(F.col("bin").between(F.col("low"), F.col("till")))
-    last = last.groupBy("source", "q", "doc_id").agg(F.sum("size").cast("double").alias("s"), F.max(F.col("wanted") - F.col("have")).alias("gap"))
-    ordered = last.groupBy("source").agg(F.array_sort(F.collect_list(F.struct("q", "doc_id", "s"))).alias("rows"), F.max("gap").alias("gap"))
-    start = F.struct(F.col("gap").alias("gap"), F.array().cast("array<bigint>").alias("ids"))
-    step = lambda acc, x: F.when(x["s"] <= acc["gap"], F.struct((acc["gap"] - x["s"]).alias("gap"), F.array_append(acc["ids"], x["doc_id"]).alias("ids"))).otherwise(acc)
-    chosen = ordered.select("source", F.aggregate("rows", start, step)["ids"].alias("chosen"))
-    out = at.alias("a").join(chosen.alias("c"), F.col("a.source").eqNullSafe(F.col("c.source")), "left")
-    names = by_source.columns
-    return settle(out.select(*(f"a.{c}" for c in names), F.col("a.low").alias("end_bin"), F.col("a.till").alias("till_bin"), F.coalesce("c.chosen", F.array().cast("array<bigint>")).alias("chosen")), "endings")
+        part = rows
+        if at is not None:
+            low = maybe_broadcast(at, BROADCAST_CLASSES).alias("e")
+            part = rows.alias("r").join(low, F.col("r.source").eqNullSafe(F.col("e.source")) & (F.floor(F.col("r.bin") / BINS) == F.col("e.b"))).select("r.*", F.col("e.have"))
+        else:
+            part = part.withColumn("have", F.lit(0.0))
+        sums = part.groupBy("source", F.floor(F.col("bin") / width).alias("b")).agg(F.sum("size").cast("double").alias("s"), F.max("gap").alias("gap"), F.max("have").alias("have"))
+        sums = sums.withColumn("upto", F.sum("s").over(run) + F.col("have"))
+        first = F.min(F.when(F.col("upto") > F.col("gap"), F.struct("b", (F.col("upto") - F.col("s")).alias("have"))))
+        sums = sums.withColumn("x", first.over(by)).groupBy("source").agg(F.max("x").alias("x"), F.max("upto").alias("all"))
+        sums = settle(sums, "bins")
+        whole = sums.where("x is null").select("source", "all") if at is None else whole
+        at = sums.where("x is not null").select("source", "x.b", "x.have")
+    last = rows.alias("r").join(maybe_broadcast(at, BROADCAST_CLASSES).alias("e"), F.col("r.source").eqNullSafe(F.col("e.source")) & (F.col("r.bin") == F.col("e.b")))
+    last = last.select("r.source", "r.q", "r.doc_id", "r.size", "r.gap", "e.have").groupBy("source", "q", "doc_id").agg(F.sum("size").cast("double").alias("size"), F.max("gap").alias("gap"), F.max("have").alias("have"))
+    order = Window.partitionBy("source").orderBy("q", "doc_id")
+    last = last.withColumn("upto", F.col("have") + F.sum("size").over(order)).where(F.col("upto") > F.col("gap"))
+    last = last.groupBy("source").agg(F.min(F.struct("q", "doc_id", "size", (F.col("upto") - F.col("size")).alias("have"))).alias("x"))
+    crossed = last.select("source", F.lit(True).alias("source_found"), F.struct("x.q", "x.doc_id").alias("at"), "x.size", "x.have")
+    rest = whole.select("source", F.lit(True).alias("source_found"), F.lit(None).cast(crossed.schema["at"].dataType).alias("at"), F.lit(None).cast("double").alias("size"), F.col("all").alias("have"))
+    return crossed.unionByName(rest)
 
 
 def copies(sized: DataFrame, classes: DataFrame) -> DataFrame:
     """sized with source_size, target and copies."""
     rows = _ranked(sized, classes)
-    last = F.exists("chosen", lambda x: x.eqNullSafe(F.col("doc_id")))
-    extra = F.when(F.col("q").isNull(), 0).when(F.col("bin") < F.col("end_bin"), 1).when((F.col("bin") <= F.col("till_bin")) & last, 1).otherwise(0)
+    place = _place()
+    inside = lambda x: (x["after"].isNull() | (place > x["after"])) & (x["at"].isNull() | (place < x["at"])) & (F.col("size") < x["under"])
+    sampled = F.exists("steps", lambda x: inside(x) | F.coalesce(x["over"].isNotNull() & (place == x["at"]), F.lit(False)))
+    extra = F.when(F.col("q").isNull(), 0).when(F.coalesce(sampled, F.lit(False)), 1).otherwise(0)
     return rows.withColumn("copies", (F.col("whole") + extra).cast("int"))
 
 
