@@ -13,11 +13,12 @@ from pyspark.sql import functions as F
 from ..functions.filters import length_ok, min_overlap, position_ok
 from ..functions.measures import holds, set_similarity
 from ..plans.rules import SET_MEASURES, Predicate, Rule
+from ..storage import maybe_broadcast, settle
 from .prepare import Prepared, index_rows, l_, prepare, r_, short_rows, sided
 
 #: Rows under one key beyond which the shuffled join splits the key into a grid of chunks.
 HOT_KEY = 2000
-#: Keys that may be hot at a time for the list of them to be broadcast (16 bytes each).
+#: Hot keys up to which their table (16 bytes each) is broadcast; it is joined by shuffle beyond.
 HOT_KEYS = 100_000
 
 
@@ -38,16 +39,19 @@ def meets(p: Predicate, dedup: str, filters: frozenset[str]) -> Column:
 
 
 def salted(index_l: DataFrame, index_r: DataFrame, most: int = HOT_KEY) -> tuple[DataFrame, DataFrame]:
-    """Both sides with columns cell_l, cell_r: a key of many rows becomes a grid in which each
-    pair of chunks meets once, in a task of its own. Other keys have the one cell (0, 0)."""
-    sizes = index_r.groupBy("key").agg(F.count(F.lit(1)).alias("b")).where(F.col("b") > most)
-    sizes = sizes.select("key", F.ceil(F.col("b") / most).cast("int").alias("grid")).limit(HOT_KEYS)
-    hot = F.broadcast(sizes)
+    """Both sides with columns cell_l, cell_r: a key of many rows on either side becomes a grid in
+    which each pair of chunks meets once, in a task of its own. Other keys have the one cell
+    (0, 0). The hot keys are one settled table, so both sides see the same ones."""
+    grid = lambda c: F.greatest(F.ceil(F.col(c) / most), F.lit(1)).cast("int")
+    sizes = index_l.select("key", F.lit(1).alias("a"), F.lit(0).alias("b"))
+    sizes = sizes.unionByName(index_r.select("key", F.lit(0).alias("a"), F.lit(1).alias("b"))).groupBy("key").agg(F.sum("a").alias("a"), F.sum("b").alias("b"))
+    sizes = sizes.where((F.greatest("a", "b") > most) & (F.least("a", "b") > 0)).select("key", grid("a").alias("grid_l"), grid("b").alias("grid_r"))
+    hot = maybe_broadcast(settle(sizes, "hot-keys"), HOT_KEYS)
     out = []
-    for df, own, other in ((index_l, "cell_l", "cell_r"), (index_r, "cell_r", "cell_l")):
-        df = df.join(hot, "key", "left").withColumn("grid", F.coalesce("grid", F.lit(1)))
-        df = df.withColumn(own, F.pmod(F.xxhash64("id", F.lit(own)), F.col("grid")).cast("int"))
-        out.append(df.withColumn(other, F.explode(F.sequence(F.lit(0), F.col("grid") - 1))).drop("grid"))
+    for df, side, other in ((index_l, "l", "r"), (index_r, "r", "l")):
+        df = df.join(hot, "key", "left").withColumns({g: F.coalesce(g, F.lit(1)) for g in ("grid_l", "grid_r")})
+        df = df.withColumn(f"cell_{side}", F.pmod(F.xxhash64("id", F.lit(side)), F.col(f"grid_{side}")).cast("int"))
+        out.append(df.withColumn(f"cell_{other}", F.explode(F.sequence(F.lit(0), F.col(f"grid_{other}") - 1))).drop("grid_l", "grid_r"))
     return out[0], out[1]
 
 
