@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import chunks, settle
+from .common import chunks, settle, tidy
 
 RATE, UP, DOWN = 16_000, 1, 2
 WINDOW, HOP, FFT, MELS, PATCH = 200, 80, 256, 24, 32
@@ -155,7 +155,7 @@ def store_audio(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") ->
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array([len(r) for r in raw], pa.int64()), media], names=["doc_id", "n_bytes", "media"])
 
     rows = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text"))
-    return settle(rows.mapInArrow(run, f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, n_bytes long, media binary"), "media")
+    return settle(rows.mapInArrow(tidy(run), f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, n_bytes long, media binary"), "media")
 
 
 FEATURES = "payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, frames long, spans array<struct<begin_s:double,end_s:double>>, tensor binary"
@@ -193,4 +193,4 @@ def with_features(stored: DataFrame) -> DataFrame:
                 cols = [pa.array([r[c] for r in rows], t) for c, t in zip(rows[0], (pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.int64(), _SPANS, pa.binary()), strict=True)]
                 yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), *cols], names=["doc_id", "n_bytes", *rows[0]])
 
-    return stored.mapInArrow(run, f"doc_id {stored.schema['doc_id'].dataType.simpleString()}, n_bytes long, {FEATURES}")
+    return stored.mapInArrow(tidy(run), f"doc_id {stored.schema['doc_id'].dataType.simpleString()}, n_bytes long, {FEATURES}")

@@ -8,9 +8,9 @@ from collections.abc import Callable, Iterator
 import numpy as np
 import pyarrow as pa
 
-from ..storage import maybe_broadcast, new_path, settle, shared_dir
+from ..storage import discard, discard_all, maybe_broadcast, new_path, settle, shared_dir
 
-__all__ = ["CHUNK_BYTES", "WORD", "chunks", "maybe_broadcast", "mix", "new_path", "settle", "shared_dir", "span_hash", "split_words", "tidy", "utf8"]
+__all__ = ["CHUNK_BYTES", "WORD", "chunks", "discard", "discard_all", "maybe_broadcast", "mix", "new_path", "settle", "shared_dir", "span_hash", "split_words", "tidy", "utf8"]
 
 #: Bytes of text that the numpy kernels look at together.
 CHUNK_BYTES = 4 << 20

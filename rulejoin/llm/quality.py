@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import chunks, split_words, utf8
+from .common import chunks, split_words, tidy, utf8
 
 #: The characters that count as symbols, and the base limits of the contract.
 SYMBOLS = "#*$%&|<>"
@@ -254,4 +254,4 @@ def quality(docs: DataFrame, text: str = "text", rules: list[Rule] | None = None
                     names=[*part.schema.names, *names],
                 )
 
-    return docs.mapInArrow(run, ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema), SCHEMA]))
+    return docs.mapInArrow(tidy(run), ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema), SCHEMA]))

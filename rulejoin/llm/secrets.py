@@ -24,7 +24,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import chunks
+from .common import chunks, tidy
 
 #: The base patterns of the contract, and their least lengths.
 ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.IGNORECASE | re.ASCII)
@@ -275,7 +275,7 @@ def labelled_findings(docs: DataFrame, text: str, rows: int = TRAIN_ROWS) -> lis
                         got[window(t, a, b)] = int(any(s < b and a < e for s, _, e in found))
                 yield pa.RecordBatch.from_arrays([pa.array(list(got), pa.string()), pa.array(list(got.values()), pa.int32())], names=["w", "y"])
 
-    got = docs.select(text).mapInArrow(run, "w string, y int").groupBy("w").agg(F.min("y").alias("y")).withColumn("h", F.xxhash64("w"))
+    got = docs.select(text).mapInArrow(tidy(run), "w string, y int").groupBy("w").agg(F.min("y").alias("y")).withColumn("h", F.xxhash64("w"))
     return [(r["w"], r["y"]) for r in got.orderBy("h", "w").limit(rows).collect()]
 
 
@@ -312,7 +312,7 @@ def find_secrets(docs: DataFrame, net: Network, text: str = "text") -> DataFrame
                 value = [[{"start": a, "kind": KINDS[c], "end": b} for a, c, b in sorted(s)] for s in spans]
                 yield pa.RecordBatch.from_arrays([*part.columns, pa.array(value, pa.list_(pa.struct([("start", pa.int64()), ("kind", pa.string()), ("end", pa.int64())])))], names=[*part.schema.names, "spans"])
 
-    return docs.mapInArrow(run, ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema), SCHEMA]))
+    return docs.mapInArrow(tidy(run), ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema), SCHEMA]))
 
 
 def redact(text: str, spans: list[tuple[int, int]], mark: str = "[SECRET]") -> str:
@@ -342,4 +342,4 @@ def scrub(docs: DataFrame, net: Network, text: str = "text") -> DataFrame:
                 cols[k] = pa.array(values, pa.string())
             yield pa.RecordBatch.from_arrays(cols, names=columns)
 
-    return found.mapInArrow(run, docs.drop("spans").schema)
+    return found.mapInArrow(tidy(run), docs.drop("spans").schema)

@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import chunks, maybe_broadcast, new_path, settle
+from .common import chunks, maybe_broadcast, new_path, settle, tidy
 
 LEAST_REVISIT = 1000
 #: Bytes of a record's block, of a chunk in the transfer framing, and records of a file.
@@ -162,7 +162,7 @@ def write_archive(pages: DataFrame, path: str, page_id: str = "page_id", html: s
                 out = [member(r)[:-1] for row in zip(*(c.to_pylist() for c in part.columns), strict=True) for r in page_records(row[0], row[1], row[2], row[3], row[4])]
                 yield pa.RecordBatch.from_arrays([pa.array(out, pa.binary())], names=["value"])
 
-    lines = joined.mapInArrow(run, "value binary").select(F.col("value").cast("string").alias("value"))
+    lines = joined.mapInArrow(tidy(run), "value binary").select(F.col("value").cast("string").alias("value"))
     lines.write.option("lineSep", "\0").option("maxRecordsPerFile", FILE_RECORDS).text(path)
 
 
@@ -216,7 +216,7 @@ def read_archive(spark: SparkSession, path: str) -> DataFrame:
                         rows, held = [], 0
                 yield _batch(rows)
 
-    found = settle(files.mapInArrow(run, _ROW), "records")
+    found = settle(files.mapInArrow(tidy(run), _ROW), "records")
     whole = found.where("segment is null").select("record_id", "record_type", "payload_bytes", "payload_digest", "refers_to")
     # repeated rows of one page wrote the same segments: each is kept once, with a count
     pieces = found.where("segment is not null").groupBy("record_id", "segment", "total", F.xxhash64("block").alias("h")).agg(
