@@ -101,3 +101,24 @@ def position_ok(p: Predicate, nx, ny, i, j):
 def is_short(p: Predicate, grams):
     """Too few grams for the prefix argument: such texts are found by their length."""
     return grams <= p.q * p.bound
+
+
+#: 64-bit words of a set's parity sketch.
+SKETCH_WORDS = 4
+
+
+def sketch(elements: Column, words: int = SKETCH_WORDS) -> Column:
+    """A set's parity sketch, as an array of 64-bit words: each element flips the one bit that
+    its hash names."""
+    bits = F.transform(elements, lambda x: F.pmod(F.xxhash64(x), F.lit(64 * words)))
+    flip = lambda k: F.aggregate(bits, F.lit(0).cast("long"), lambda acc, b: acc.bitwiseXOR(F.when(F.floor(b / 64) == k, F.call_function("shiftleft", F.lit(1).cast("long"), (b % 64).cast("int"))).otherwise(F.lit(0).cast("long"))))
+    return F.array(*(flip(k) for k in range(words)))
+
+
+def sketch_ok(p: Predicate, nx: Column, ny: Column, x: list[Column], y: list[Column]) -> Column:
+    """Whether two sets' sketches allow the overlap that p needs: an element of one set alone flips
+    one bit, so the sketches differ in no more bits than the sets do in elements."""
+    differ = F.lit(0)
+    for a, b in zip(x, y, strict=True):
+        differ = differ + F.bit_count(a.bitwiseXOR(b))
+    return differ <= nx + ny - 2 * min_overlap(p, nx, ny)
