@@ -35,6 +35,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.filters import sketch_ok
 from ..operators.attribute_join import ALL_FILTERS, meets, salted
 from ..operators.clusters import clusters
 from ..operators.prepare import sided
@@ -47,6 +48,8 @@ K = BANDS * ROWS
 BROADCAST_IDS = 1_000_000
 #: Partners of a text beyond which its pairs are dealt over several tasks.
 HUB = 1000
+#: 64-bit words of a text's parity sketch.
+MARKS = 16
 #: Whole cells that 12 bits of a rank can number, and cells into which darts are thrown at a time.
 MOST_RANKS, CELLS = 4095, 1 << 20
 _EMPTY = np.uint64(0xFFFFFFFFFFFFFFFF)
@@ -329,11 +332,23 @@ def _flat(els: DataFrame) -> DataFrame:
     return els.select("tid", "els").mapInArrow(tidy(run), "tid long, el long")
 
 
+def _marks(els: DataFrame) -> DataFrame:
+    """(id, w0, w1, …): the parity sketch of each text's elements, a bit flipped by each."""
+
+    def run(batches):
+        for batch in batches:
+            rows = [np.packbits(np.bincount((np.frombuffer(b.as_buffer(), "<u8") & np.uint64(64 * MARKS - 1)).astype(np.int64), minlength=64 * MARKS).astype(np.uint8) & 1) for b in batch.column(1)]
+            words = np.array(rows, np.uint8).reshape(-1, 8 * MARKS).view(np.int64)
+            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(np.ascontiguousarray(words[:, k])) for k in range(MARKS))], names=["id", *(f"w{k}" for k in range(MARKS))])
+
+    return els.select("tid", "els").mapInArrow(tidy(run), ", ".join(["id long", *(f"w{k} long" for k in range(MARKS))]))
+
+
 def _across(in_buckets: DataFrame, labels: DataFrame, els: DataFrame, least: float) -> DataFrame:
     """Pairs that may be similar enough among texts whose buckets hold several classes, the two
     of different classes. An exact prefix join: elements in rarest-first order, each text under
-    the few first ones (elements of one text alone stand in front and need no entry), a pair kept
-    if enough elements can follow one that it shares. Under an element its largest class only
+    the few first ones (elements of one text alone stand in front and need no entry), a pair kept if
+    enough elements can follow one that it shares and their sketches allow it. Under an element its largest class only
     meets the others, so a class of very many copies is not paired with itself."""
     own = in_buckets.join(maybe_broadcast(labels.withColumnRenamed("id", "tid"), BROADCAST_IDS), "tid", "left").withColumn("cluster", F.coalesce("cluster", "tid"))
     mixed = own.groupBy("key").agg(F.min("cluster").alias("lo"), F.max("cluster").alias("hi")).where("lo < hi").select("key")
@@ -354,13 +369,16 @@ def _across(in_buckets: DataFrame, labels: DataFrame, els: DataFrame, least: flo
     rows = settle(rows.select(F.col("e.el").alias("key"), F.col("tid").alias("id"), "cluster", "n", (F.col("alone") + F.col("at")).alias("pos")), "prefixes")
     per = rows.groupBy("key", "cluster").agg(F.count(F.lit(1)).alias("rows"))
     keys = per.groupBy("key").agg(F.max_by("cluster", F.struct("rows", "cluster")).alias("major"), F.count(F.lit(1)).alias("several")).where("several > 1")
-    index = settle(rows.join(keys, "key").select("key", "id", "cluster", "n", "pos", (F.col("cluster") != F.col("major")).alias("minor")), "index")
+    marks = settle(_marks(els.join(maybe_broadcast(able, BROADCAST_IDS), "tid", "left_semi")), "marks")
+    index = rows.join(keys, "key").select("key", "id", "cluster", "n", "pos", (F.col("cluster") != F.col("major")).alias("minor"))
+    index = settle(index.join(maybe_broadcast(marks, BROADCAST_IDS // 8), "id"), "index")
     p = Predicate("text", "jaccard", least)
     left, right = (sided(t, side) for t, side in zip(salted(index, index.where("minor")), "lr", strict=True))
     on = F.lit(True)
     for k in ("key", "cell_l", "cell_r"):
         on = on & (F.col(f"l_{k}") == F.col(f"r_{k}"))
-    near = left.join(right, on & (F.col("l_cluster") != F.col("r_cluster")) & meets(p, "late", ALL_FILTERS))
+    close = sketch_ok(p, F.col("l_n"), F.col("r_n"), *([F.col(f"{side}_w{k}") for k in range(MARKS)] for side in "lr"))
+    near = left.join(right, on & (F.col("l_cluster") != F.col("r_cluster")) & meets(p, "late", ALL_FILTERS) & close)
     pairs = settle(near.select(F.least("l_id", "r_id").alias("a"), F.greatest("l_id", "r_id").alias("b")).distinct(), "across")
-    discard(texts, able, flat, rows, index)
+    discard(texts, able, flat, rows, marks, index)
     return pairs
