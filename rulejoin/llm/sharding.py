@@ -81,6 +81,7 @@ def even_cuts(run: list[int], shards: int, capacity: int) -> list[int]:
         j = bisect_right(run, want) - 1
         if j + 1 <= n and run[j + 1] - want < want - run[j]:
             j += 1
+        j = max(j, min(n, at + 1))  # a group beyond any share stands alone, no shard stays empty before it
         most = bisect_right(run, run[at] + capacity) - 1
         at = n if k == 1 else max(at, min(max(j, need[k - 1]), most))
         ends.append(at)
