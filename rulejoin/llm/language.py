@@ -5,20 +5,29 @@ from left to right, each the longest that occurs in the reference; fewer phrases
 closer language. The count is normalised by the text's length and the logarithm of the
 reference's length (bits for a pointer to a phrase), and the least wins.
 
-The automata are completed tables: where a character has no edge, the entry holds the state
-that character leads to from the root, with a flag that counts a phrase. So a parse is one
-table look-up a character, done for thousands of texts and all languages at once. A text is
-parsed in segments of SEGMENT characters, whose phrases add up: whole texts are parsed, and a
-long one costs no more steps than a short one.
-
-Defined cases: a null text or one without a letter is ``und`` with score 0; rows without
-language are never learned from; with no labelled row every text is ``und``; ties go to the
-language first in code-point order; repeated rows get equal values.
+Texts are lower-cased; letters and the marks on them (by Unicode class) stand as their UTF-8
+bytes, all else is a blank. The symbols are the bytes that the references have, so that letters of
+any script are told apart, and one for all other bytes, which no phrase goes over.
+
+The automata are completed tables: where a byte has no edge, the entry holds the state that
+byte leads to from the root, with a flag that counts a phrase. So a parse is one table look-up a
+byte, done for thousands of texts and all languages at once. A text is parsed in segments of
+SEGMENT bytes, whose phrases add up (a phrase ends with its segment): whole texts are parsed, and
+a long one costs no more steps than a short one.
+
+All languages with a usable labelled row are learned. The tables together stay below TABLE_BYTES,
+so that they can be broadcast: the more languages, the shorter each one's reference.
+
+Defined cases: a null text or one without a letter (numbers, emoji, punctuation) is ``und`` with
+score 0; rows without language are never learned from; with no labelled row, or an empty table,
+nothing is learned and every text is ``und``; ties go to the language first in code-point order;
+repeated rows get equal values; other columns are left out, whatever their names.
 """
 
 from __future__ import annotations
 
-import zlib
+import unicodedata
+from functools import cache
 
 import numpy as np
 import pyarrow as pa
@@ -27,12 +36,34 @@ from pyspark.sql import functions as F
 
 from .common import chunks, tidy
 
-#: Bounds of what is learned from: characters of a language's reference and of one document's
-#: part in it, documents drawn per language, languages (the most frequent).
-REFERENCE_CHARS, DOCUMENT_CHARS, SLOTS, LANGUAGES = 40_000, 1_500, 128, 64
+#: Bounds of what is learned from: bytes of a language's reference, documents drawn for it, the
+#: length up to which a document is drawn first (a longer one is cut there), bytes of all tables.
+REFERENCE_BYTES, SLOTS, DOCUMENT_CHARS, TABLE_BYTES = 40_000, 128, 5_000, 96 << 20
 SEGMENT = 1024
-ALPHABET = 62
+#: Rows (language, hash) of picked documents that may be broadcast.
+BROADCAST_PICKS = 500_000
 _FLAG = np.int32(1 << 30)
+_LETTER, _MARK = 1, 2
+
+
+@cache
+def _kinds() -> np.ndarray:
+    """Whether a code point is a letter, or a mark that goes with one."""
+    return np.array([_LETTER if c[0] == "L" else _MARK if c[0] == "M" else 0 for c in map(unicodedata.category, map(chr, range(0x110000)))], np.uint8)
+
+
+def letter_bytes(texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(bytes of all texts with 0 for what is no letter, bytes before each text, whether a text
+    has a letter)."""
+    low = [t.lower() for t in texts]
+    cp = code_points("".join(low))
+    raw = np.frombuffer("".join(low).encode("utf-8", "surrogatepass"), np.uint8)
+    wide = 1 + (cp >= 0x80) + (cp >= 0x800) + (cp >= 0x10000)
+    kind = _kinds()[cp]
+    points = np.concatenate([[0], np.cumsum([len(t) for t in low])]).astype(np.int64)
+    at = np.concatenate([[0], np.cumsum(wide)])[points]
+    letters = np.concatenate([[0], np.cumsum(kind == _LETTER)])[points]
+    return np.where(np.repeat(kind > 0, wide), raw, 0).astype(np.uint8), at, np.diff(letters) > 0
 
 
 def held_out(doc_id: Column) -> Column:
@@ -75,42 +106,36 @@ def suffix_automaton(text: list[int], size: int) -> tuple[np.ndarray, list[int],
 
 
 class Model:
-    """Completed automata of all languages in one table, and the map of characters to symbols."""
+    """Completed automata of all languages in one table, and the map of bytes to symbols."""
 
     def __init__(self, references: dict[str, str]):
         self.langs = sorted(references)
-        seen = sorted({c for r in references.values() for c in fold(r)} - {" "})
-        counts = {c: sum(fold(r).count(c) for r in references.values()) for c in seen}
-        letters = sorted(seen, key=lambda c: (-counts[c], c))[: ALPHABET - 2]
-        self.symbol = np.ones(0x110000, np.uint8)  # 1: a letter that no reference has
-        self.symbol[[i for i in range(0x3000) if not chr(i).isalpha()]] = 0
-        for i, c in enumerate(letters):
-            for form in {c, c.upper()}:
-                if len(form) == 1:
-                    self.symbol[ord(form)] = i + 2
+        coded = {k: squeeze(letter_bytes([references[k]])[0]) for k in self.langs}
+        found = sorted({int(b) for c in coded.values() for b in np.unique(c)} - {0})
+        self.symbol = np.ones(256, np.uint8)  # 1: a byte that no reference has
+        self.symbol[[b for b in range(128) if not chr(b).isalpha()]] = 0
+        self.symbol[found] = np.arange(len(found)) + 2
+        self.size = len(found) + 2
+        self.chars = min(REFERENCE_BYTES, max(64, TABLE_BYTES // (8 * self.size * max(1, len(self.langs))) - 2))
         tables, roots, bits = [], [], []
-        base = 0
+        base, size = 0, self.size
         for lang in self.langs:
-            codes = squeeze(self.symbol[code_points(references[lang])])
-            edges, _, _ = suffix_automaton(codes.tolist(), ALPHABET)
+            codes = self.symbol[coded[lang][: self.chars]]
+            edges, _, _ = suffix_automaton(codes.tolist(), size)
             miss = edges < 0
-            edges = edges * ALPHABET + base * ALPHABET
-            again = np.where(miss[0], base * ALPHABET, edges[0]) | _FLAG
-            table = np.where(miss, again[None, :], edges).astype(np.int32)
-            tables.append(table)
-            roots.append(base * ALPHABET)
+            edges = edges * size + base * size
+            again = np.where(miss[0], base * size, edges[0]) | _FLAG
+            tables.append(np.where(miss, again[None, :], edges).astype(np.int32))
+            roots.append(base * size)
             bits.append(np.log2(len(codes) + 2))
-            base += len(table)
+            base += len(tables[-1])
         self.table = np.concatenate(tables).ravel() if tables else np.zeros(0, np.int32)
         self.roots, self.bits = np.array(roots, np.int32), np.array(bits)
 
     def costs(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        """(bits a character by text and language, whether the text has a letter)."""
-        lens = np.array([len(t) for t in texts])
-        codes = self.symbol[code_points("".join(texts))]
-        at = np.concatenate([[0], np.cumsum(lens)])
-        lettered = np.concatenate([[0], np.cumsum(codes > 0)])
-        lettered = lettered[at[1:]] > lettered[at[:-1]]
+        """(bits a byte by text and language, whether the text has a letter)."""
+        raw, at, lettered = letter_bytes(texts)
+        codes = self.symbol[raw]
         keep = (codes > 0) | np.concatenate([[True], codes[:-1] > 0])[: len(codes)]
         at = np.concatenate([[0], np.cumsum(keep)])[at]
         codes, lens = codes[keep], np.diff(at)
@@ -147,10 +172,6 @@ class Model:
         return [self.langs[b] if o else "und" for b, o in zip(best, ok, strict=True)], np.clip(score, 0, 1)
 
 
-def fold(text: str) -> str:
-    return "".join(c if c.isalpha() and len(c) == 1 else " " for c in text.lower())
-
-
 def code_points(text: str) -> np.ndarray:
     return np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32)
 
@@ -161,21 +182,21 @@ def squeeze(codes: np.ndarray) -> np.ndarray:
 
 
 def references(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", lang: str = "lang") -> dict[str, str]:
-    """A reference for each language, from the documents outside the held-out fold: for each of
-    SLOTS hash slots the text with the least hash, DOCUMENT_CHARS of it, REFERENCE_CHARS in all.
-    The same documents whatever the partitioning."""
-    usable = docs.where(F.col(lang).isNotNull() & F.col(text).isNotNull() & ~held_out(F.col(doc_id))).withColumn("_h", F.xxhash64(text))
-    picked = usable.groupBy(lang, F.pmod("_h", F.lit(SLOTS)).alias("slot")).agg(F.min("_h").alias("_h"), F.count(F.lit(1)).alias("n"))
-    biggest = picked.groupBy(lang).agg(F.sum("n").alias("n"), F.collect_set("_h").alias("hs")).orderBy(F.desc("n"), lang).limit(LANGUAGES).collect()
-    wanted = {h for r in biggest for h in r["hs"]}
-    if not wanted:
-        return {}
-    langs = [r[lang] for r in biggest]
-    own = usable.where(F.col("_h").isin(*wanted) & F.col(lang).isin(*langs)).groupBy(lang, "_h").agg(F.first(F.substring(text, 1, DOCUMENT_CHARS)).alias("t")).collect()
-    out: dict[str, str] = {}
-    for r in sorted(own, key=lambda r: (r[lang], zlib.crc32(str(r["_h"]).encode()))):
-        out[r[lang]] = (out.get(r[lang], "") + "\n" + r["t"])[:REFERENCE_CHARS]
-    return out
+    """A reference for each language, from the documents outside the held-out fold: in each of
+    SLOTS hash slots the text with the least hash, one of DOCUMENT_CHARS or less if there is one,
+    till REFERENCE_BYTES are full. The same documents whatever the partitioning."""
+    usable = docs.select(F.col(lang).alias("lang"), F.col(text).alias("text"), F.xxhash64(text).alias("h"), held_out(F.col(doc_id)).alias("out"))
+    usable = usable.where("lang is not null and text is not null and not out")
+    rank = F.struct((F.length("text") > DOCUMENT_CHARS).alias("long"), "h")
+    picked = usable.groupBy("lang", F.pmod("h", F.lit(SLOTS)).alias("slot")).agg(F.min(rank).alias("pick")).select("lang", F.col("pick.h").alias("h"))
+    own = usable.join(F.broadcast(picked), ["lang", "h"], "left_semi") if picked.limit(BROADCAST_PICKS + 1).count() <= BROADCAST_PICKS else usable.join(picked, ["lang", "h"], "left_semi")
+    rows = own.groupBy("lang", "h").agg(F.first(F.substring("text", 1, DOCUMENT_CHARS)).alias("t")).orderBy("lang", "h").toLocalIterator()
+    out: dict[str, list[str]] = {}
+    for r in rows:
+        held = out.setdefault(r["lang"], [])
+        if sum(map(len, held)) < REFERENCE_BYTES:
+            held.append(r["t"])
+    return {k: "\n".join(v) for k, v in out.items()}
 
 
 def identify(docs: DataFrame, model: Model, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
