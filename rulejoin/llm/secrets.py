@@ -1,15 +1,22 @@
 """Secret scans: pattern rules, and a character convolutional network over wider candidates.
 
 The rules find assignments, access keys and long hex strings. The network looks at every
-candidate token (a run of 20 key characters or more with a digit) with the text around it, a
-long one in overlapping windows, and adds those it takes for secrets. It is trained here, in numpy, on labelled findings: a candidate
-that a rule found is a positive, one that no rule found a negative, and made-up findings of
-common shapes (keyed and bare, plain words and numbers) stand by so that both labels always
-exist. Scores are calibrated by Platt's method on held-out findings, and the threshold is the
-highest that keeps the recall asked for there.
+candidate with the text around it, a long one in overlapping windows, and adds those it takes for
+secrets. A candidate is a run of 8 or more key characters with a digit, or any such run behind
+``=`` or ``:``; addresses, numbers, dates, mail names and paths are candidates too, and it is
+the network that turns them down.
+
+It is trained here, in numpy, on labelled findings. Of the corpus, findings of the rules are
+positives and all other candidates negatives. So that the network does not just learn the rules,
+each positive also comes in forms that no rule knows: its characters replaced at random, inside
+its own context and inside the context of a negative. Made-up findings of common shapes (keyed
+and bare, plain words, numbers, addresses, file names) stand by so that both labels always exist.
+Scores are calibrated by Platt's method on held-out findings, and the threshold is the highest
+that keeps the recall asked for there.
 
 Defined cases: a null or empty text has no span; spans are code points, end exclusive; equal
-rows get equal values; an empty table gives no row; long texts are scanned whole.
+rows get equal values; an empty table gives no row; long texts are scanned whole; a column
+``spans`` of the input gives way to the spans, and ``scrub`` leaves it as it is.
 """
 
 from __future__ import annotations
@@ -21,7 +28,7 @@ import string
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import chunks, tidy
@@ -33,8 +40,9 @@ HEX = re.compile(r"[0-9a-f]{32,}")
 KINDS = ("assign", "access", "hex", "network")
 ASSIGN_LEAST = 8
 
-CANDIDATE = re.compile(r"(?<![A-Za-z0-9+/_=-])(?=[A-Za-z+/_=-]*[0-9])[A-Za-z0-9+/_=-]{20,}")
-PART = re.compile(r"(?=[A-Za-z+_-]*[0-9])[A-Za-z0-9+_-]{20,}")
+CANDIDATE = re.compile(r"(?<![A-Za-z0-9+/_=.@-])(?=[A-Za-z+/_=.@-]*[0-9])[A-Za-z0-9+/_=.@-]{8,}")
+VALUE = re.compile(r"""[=:][\x20"']{0,2}([A-Za-z0-9+/_.@!$%^&*-]{8,})""")
+PART = re.compile(r"(?=[A-Za-z+_-]*[0-9])[A-Za-z0-9+_-]{8,}")
 #: Bounds: findings drawn for training from the corpus, and characters of one view.
 TRAIN_ROWS, KEPT_CHARS, AROUND = 1500, 64, 32
 RECALL, LEAST_SCORE = 0.95, 0.9
@@ -50,7 +58,12 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
 
 
 def candidates(text: str) -> list[tuple[int, int]]:
-    return [m.span() for m in CANDIDATE.finditer(text)]
+    """Spans of the candidates; a run that both patterns give, or one inside another, is one."""
+    out: list[tuple[int, int]] = []
+    for a, b in sorted([m.span() for m in CANDIDATE.finditer(text)] + [m.span(1) for m in VALUE.finditer(text)], key=lambda s: (s[0], -s[1])):
+        if not out or b > out[-1][1]:
+            out.append((a, b))
+    return out
 
 
 def views(start: int, end: int, text: str) -> list[tuple[int, int]]:
@@ -239,9 +252,53 @@ def made_up(rows: int, seed: int = 5) -> list[tuple[str, int]]:
     return out
 
 
+def made_up_short(rows: int, seed: int = 6) -> list[tuple[str, int]]:
+    """Labelled windows of short findings: keyed passwords against numbers, addresses and names."""
+    rng = random.Random(seed)
+    of = lambda alphabet, a, b: "".join(rng.choice(alphabet) for _ in range(rng.randint(a, b)))
+    word = lambda: of("etaoinshrdlu", 3, 9)
+    text = lambda n: " ".join(word() for _ in range(n))
+    mixed = string.ascii_letters + string.digits
+    plain = [
+        lambda: ".".join(str(rng.randint(1, 255)) for _ in range(4)),
+        lambda: f"{word()}.{rng.randint(1, 99)}@{word()}{rng.randint(1, 9)}.{rng.choice(['com', 'org', 'example.com'])}",
+        lambda: f"{rng.randint(100, 999)}-{rng.randint(1000, 9999)}",
+        lambda: of(string.digits, 8, 19),
+        lambda: f"{rng.randint(1950, 2035)}-{rng.randint(1, 12):02d}-{rng.randint(1, 28):02d}",
+        lambda: f"{word()}_{rng.randint(1, 9999)}.{rng.choice(['jpg', 'pdf', 'txt', 'csv'])}",
+        lambda: f"v{rng.randint(1, 9)}.{rng.randint(0, 20)}.{rng.randint(0, 20)}-{rng.choice(['beta', 'rc', word()])}",
+        lambda: f"{word()}{word()}{rng.randint(1, 99)}",
+        lambda: f"{word().capitalize()}-{rng.randint(1, 2000)}-{word()}",
+        lambda: f"{word()}{word()}",
+    ]
+    out = []
+    for _ in range(rows // 2):
+        for label in (1, 0):
+            body = of(mixed, 9, 19) if label else rng.choice(plain)()
+            key = rng.choice(["pwd", "pass", "auth", "key", "credential", "passphrase", "pin"]) + rng.choice(["=", ": ", " = ", ':"', "='"])
+            head = f"{text(6)} {key if label else rng.choice(['', '', '(', 'see ', 'id=', 'page: ', 'from ', 'at: ', 'no. '])}"
+            whole = f"{head}{body}{rng.choice(['', '.', ' ', ',', ')'])} {text(5)}"
+            out.append((window(whole, len(head), len(head) + len(body)), label))
+    return out
+
+
+def turned(findings: list[tuple[str, int]], rows: int, seed: int = 9) -> list[tuple[str, int]]:
+    """Positives in forms that no rule knows: letters and digits replaced at random by letters of
+    both cases and digits, in their own context or in that of a negative. 1 throughout."""
+    rng = random.Random(seed)
+    good, bad = ([w for w, y in findings if y == label] for label in (1, 0))
+    out = []
+    for k in range(rows if good else 0):
+        w, other = rng.choice(good), rng.choice(bad or good)
+        body = "".join(rng.choice(string.ascii_letters + string.digits) if c.isalnum() else c for c in w[AROUND:-AROUND])
+        home = w if k % 2 or not bad else other
+        out.append((home[:AROUND] + body + home[-AROUND:], 1))
+    return out
+
+
 def train(findings: list[tuple[str, int]], seed: int = 11) -> Network:
     """A calibrated network from labelled windows, of which a fifth only serves calibration."""
-    both = made_up(TRAIN_ROWS) + findings
+    both = made_up(TRAIN_ROWS) + made_up_short(TRAIN_ROWS // 2) + findings + turned(findings, TRAIN_ROWS // 3)
     order = np.random.default_rng(seed).permutation(len(both))
     x, y = encode([both[i][0] for i in order]), np.array([both[i][1] for i in order], np.float32)
     own = len(both) // 5
@@ -255,13 +312,13 @@ def _scan(texts: pa.Array) -> tuple[list[str], np.ndarray, np.ndarray]:
     """(texts, whether a rule may match, whether a candidate may): by RE2 on the raw bytes."""
     texts = texts.fill_null("") if texts.null_count else texts
     rule = pc.or_(pc.match_substring_regex(texts, _HINT), pc.match_substring_regex(texts, "AKIA[A-Z0-9]{12}|[0-9a-f]{32}"))
-    wide = pc.match_substring_regex(texts, "[A-Za-z0-9+/_=-]{20}")
+    wide = pc.match_substring_regex(texts, "[0-9=:]")
     return texts, rule.to_numpy(zero_copy_only=False), wide.to_numpy(zero_copy_only=False)
 
 
 def labelled_findings(docs: DataFrame, text: str, rows: int = TRAIN_ROWS) -> list[tuple[str, int]]:
-    """At most so many labelled windows of the corpus, those with the least hashes: 1 where a
-    rule found the candidate, else 0."""
+    """At most so many labelled windows of the corpus, half of each label, those with the least
+    hashes: 1 where a rule found the candidate, else 0."""
 
     def run(batches):
         for batch in batches:
@@ -269,14 +326,16 @@ def labelled_findings(docs: DataFrame, text: str, rows: int = TRAIN_ROWS) -> lis
                 texts, _, wide = _scan(part.column(0))
                 got: dict[str, int] = {}
                 for i in np.flatnonzero(wide):
-                    t = texts[i].as_py()
+                    t = texts[int(i)].as_py()
                     found = base_spans(t)
                     for a, b in (v for c in candidates(t) for v in views(*c, t)):
                         got[window(t, a, b)] = int(any(s < b and a < e for s, _, e in found))
                 yield pa.RecordBatch.from_arrays([pa.array(list(got), pa.string()), pa.array(list(got.values()), pa.int32())], names=["w", "y"])
 
-    got = docs.select(text).mapInArrow(tidy(run), "w string, y int").groupBy("w").agg(F.min("y").alias("y")).withColumn("h", F.xxhash64("w"))
-    return [(r["w"], r["y"]) for r in got.orderBy("h", "w").limit(rows).collect()]
+    got = docs.select(text).mapInArrow(tidy(run), "w string, y int").withColumn("h", F.xxhash64("w"))
+    few = Window.partitionBy("y").orderBy("h", "w")
+    least = got.groupBy("w").agg(F.min("y").alias("y"), F.min("h").alias("h")).withColumn("k", F.row_number().over(few)).where(F.col("k") <= rows // 2)
+    return [(r["w"], r["y"]) for r in least.orderBy("y", "h", "w").collect()]
 
 
 SCHEMA = "spans array<struct<start:long,kind:string,end:long>>"
@@ -289,32 +348,43 @@ def find_secrets(docs: DataFrame, net: Network, text: str = "text") -> DataFrame
     k = docs.columns.index(text)
 
     def run(batches):
-        model = held.value
         for batch in batches:
             for part in chunks(batch, text):
-                texts, rule, wide = _scan(part.column(k))
-                spans: list[list[tuple[int, int, int]]] = [[] for _ in range(part.num_rows)]
-                ask: list[tuple[int, int, int, str]] = []
-                for i in np.flatnonzero(rule | wide):
-                    t = texts[int(i)].as_py()
-                    if rule[i]:
-                        spans[i] = base_spans(t)
-                    if wide[i]:
-                        ask += [(int(i), a, b, window(t, a, b)) for c in candidates(t) for a, b in views(*c, t)]
-                told: dict[int, list[tuple[int, int]]] = {}
-                for at in range(0, len(ask), 1024):
-                    few = ask[at : at + 1024]
-                    for (i, a, b, _), s in zip(few, model.score(encode([w for *_, w in few])), strict=True):
-                        if s >= model.threshold:
-                            told.setdefault(i, []).append((a, b))
-                for i, own in told.items():
-                    spans[i] += [(a, 3, b) for a, b in joined(own)]
-                value = [[{"start": a, "kind": KINDS[c], "end": b} for a, c, b in sorted(s)] for s in spans]
+                value = [[{"start": a, "kind": KINDS[c], "end": b} for a, c, b in s] for s in scan(part.column(k), held.value)]
                 yield pa.RecordBatch.from_arrays([*part.columns, pa.array(value, pa.list_(pa.struct([("start", pa.int64()), ("kind", pa.string()), ("end", pa.int64())])))], names=[*part.schema.names, "spans"])
 
     return docs.mapInArrow(tidy(run), ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema), SCHEMA]))
 
 
+def scan(values: pa.Array, model: Network) -> list[list[tuple[int, int, int]]]:
+    """(start, kind, end) of each text's spans."""
+    texts, rule, wide = _scan(values)
+    spans: list[list[tuple[int, int, int]]] = [[] for _ in range(len(texts))]
+    told: dict[int, list[tuple[int, int]]] = {}
+    ask: list[tuple[int, int, int, str]] = []
+
+    def answer() -> None:
+        for (i, a, b, _), s in zip(ask, model.score(encode([w for *_, w in ask])), strict=True):
+            if s >= model.threshold:
+                told.setdefault(i, []).append((a, b))
+        ask.clear()
+
+    for i in np.flatnonzero(rule | wide).tolist():
+        t = texts[i].as_py()
+        if rule[i]:
+            spans[i] = base_spans(t)
+        if wide[i]:
+            for a, b in (v for c in candidates(t) for v in views(*c, t)):
+                ask.append((i, a, b, window(t, a, b)))
+                if len(ask) == 512:
+                    answer()
+    if ask:
+        answer()
+    for i, own in told.items():
+        spans[i] += [(a, 3, b) for a, b in joined(own)]
+    return [sorted(s) for s in spans]
+
+
 def redact(text: str, spans: list[tuple[int, int]], mark: str = "[SECRET]") -> str:
     """text with each stretch that spans cover replaced by the mark."""
     out, at = [], 0
@@ -327,19 +397,19 @@ def redact(text: str, spans: list[tuple[int, int]], mark: str = "[SECRET]") -> s
 
 def scrub(docs: DataFrame, net: Network, text: str = "text") -> DataFrame:
     """docs with every found span replaced by a mark; other texts, and null ones, as they are."""
-    found = find_secrets(docs, net, text)
-    k, columns = found.columns.index(text), docs.columns
+    held = docs.sparkSession.sparkContext.broadcast(net)
+    k = docs.columns.index(text)
 
     def run(batches):
         for batch in batches:
-            spans = batch.column(batch.num_columns - 1)
-            hit = np.flatnonzero(pc.list_value_length(spans).to_numpy(zero_copy_only=False) > 0)
-            cols = [c for c, n in zip(batch.columns, batch.schema.names, strict=True) if n != "spans"]
-            if len(hit):
-                values = cols[k].to_pylist()
-                for i in hit:
-                    values[i] = redact(values[i], [(s["start"], s["end"]) for s in spans[int(i)].as_py()])
-                cols[k] = pa.array(values, pa.string())
-            yield pa.RecordBatch.from_arrays(cols, names=columns)
-
-    return found.mapInArrow(tidy(run), docs.drop("spans").schema)
+            for part in chunks(batch, text):
+                spans = scan(part.column(k), held.value)
+                if any(spans):
+                    values = part.column(k).to_pylist()
+                    for i, own in enumerate(spans):
+                        if own:
+                            values[i] = redact(values[i], [(a, b) for a, _, b in own])
+                    part = part.set_column(k, part.schema.field(k), pa.array(values, part.schema.field(k).type))
+                yield part
+
+    return docs.mapInArrow(tidy(run), docs.schema)
