@@ -1,13 +1,18 @@
 """Quality rules as a short-circuit cascade.
 
-A rule has a numpy measure over a block of texts and a verdict on it. On a sample the cascade
-takes each rule's time per text and the share it rejects, then runs the rules in the order of
-rejections per second; a text that one rule rejects is not measured by those behind it. The
-verdict does not depend on the order, which only decides the work.
-
-Defined cases: a null text counts as empty; an empty text has no word and fails the base rule;
-equal rows get equal values; an empty table gives no row; a column of the input with the name
-of an output column gives way to it.
+A rule has a numpy measure over a block of texts and a verdict on it. On the first texts of its
+partition (SAMPLE_BYTES of them, whole) each task takes every rule's time per text and the share
+it rejects, then runs the rules on all others in the order of rejections per second; a text that
+one rule rejects is not measured by those behind it. The two base rules of the contract, a short
+one and the dear one that counts repeated windows, are part of the cascade. The verdict does
+not depend on the order, which only decides the work, and no column tells the order.
+
+``keep`` runs the cascade alone and gives the documents it keeps; ``quality`` gives the measures
+of every document too, so that there only the method's own rules are saved.
+
+Defined cases: a null text counts as empty and has no word, which the base rule rejects; a text
+of any length is measured whole, in a block of its own; equal rows get equal values; an empty
+table gives no row; a column of the input with the name of an output column gives way to it.
 """
 
 from __future__ import annotations
@@ -22,7 +27,6 @@ import numpy as np
 import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
 
 from .common import chunks, split_words, tidy, utf8
 
@@ -30,6 +34,9 @@ from .common import chunks, split_words, tidy, utf8
 SYMBOLS = "#*$%&|<>"
 LEAST_WORDS = 50
 MOST_REPEATED = 0.5
+#: Bytes of whole texts on which a task estimates costs and rejections, and rules' share of rejected
+#: texts beyond which the rest is gathered into a block of its own.
+SAMPLE_BYTES, GATHER = 1 << 18, 0.3
 
 _SYMBOL = np.zeros(256, bool)
 _SYMBOL[[ord(c) for c in SYMBOLS]] = True
@@ -192,9 +199,17 @@ def base_failed(n_words: np.ndarray, n_repeat: np.ndarray) -> np.ndarray:
     return (n_words < LEAST_WORDS) | (100 * n_repeat > round(100 * MOST_REPEATED) * n_words)
 
 
-def estimate(rules: list[Rule], texts: list[str | None]) -> list[dict]:
+def base_rules() -> list[Rule]:
+    """The contract's rules, apart, as one of them is cheap."""
+    return [
+        Rule("few words", lambda b: b.n_words < LEAST_WORDS),
+        Rule("repeated words", lambda b: base_failed(np.maximum(b.n_words, LEAST_WORDS), b.n_repeat_words()) & (b.n_words >= LEAST_WORDS)),
+    ]
+
+
+def estimate(rules: list[Rule], texts: pa.Array) -> list[dict]:
     """Seconds per text and rejected share of each rule on a sample, measured alone."""
-    block = Block(pa.array(texts, pa.string()))
+    block = Block(texts)
     out = []
     for r in rules:
         began = time.perf_counter()
@@ -210,48 +225,74 @@ def order_rules(rules: list[Rule], found: list[dict]) -> list[Rule]:
 
 
 def cascade(block: Block, rules: list[Rule], alive: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
-    """(kept, number of the rule that rejected it or -1) of each text."""
+    """(kept, number of the rule that rejected it or -1) of each text. Once more than GATHER of
+    a block is rejected, what is left goes on in a block of its own."""
     kept = np.ones(block.n, bool) if alive is None else alive.copy()
     by = np.full(block.n, -1)
-    at = np.flatnonzero(kept)
-    rest = block.take(kept)
+    at = np.arange(block.n)
+    rest = block
     for k, r in enumerate(rules):
-        if not len(at):
+        left = kept[at]
+        if not left.any():
             break
-        no = np.asarray(r.rejects(rest), bool)
+        if left.mean() < 1 - GATHER:
+            rest, at = rest.take(left), at[left]
+            left = kept[at]
+        no = np.asarray(r.rejects(rest), bool) & left
         by[at[no]] = k
         kept[at[no]] = False
-        at = at[~no]
-        rest = rest.take(~no)
     return kept, by
 
 
-SCHEMA = "n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, base_failed boolean, rejected_by string, kept boolean"
+class Cascade:
+    """The rules as one task runs them: in the order given until enough texts were seen to
+    estimate, then by worth."""
 
+    def __init__(self, rules: list[Rule]):
+        self.rules, self.seen, self.texts = rules, 0, []
+        self.ordered: list[Rule] | None = None
 
-def sample_texts(docs: DataFrame, text: str, rows: int) -> list[str | None]:
-    """A bounded sample for the estimates alone; which rows it takes changes no verdict."""
-    return [r[0] for r in docs.select(F.substring(text, 1, 20_000)).limit(rows).collect()]
+    def judge(self, block: Block, alive: np.ndarray | None = None) -> np.ndarray:
+        if self.ordered is None:
+            self.seen += len(block.raw)
+            self.texts.append(block.texts)
+            if self.seen >= SAMPLE_BYTES:
+                sample = pa.concat_arrays(self.texts)
+                self.ordered, self.texts = order_rules(self.rules, estimate(self.rules, sample)), []
+        return cascade(block, self.ordered or self.rules, alive)[0]
 
 
-def quality(docs: DataFrame, text: str = "text", rules: list[Rule] | None = None, sample_rows: int = 200) -> DataFrame:
-    """docs with the columns of SCHEMA. sample_rows bounds the sample of the estimates."""
+SCHEMA = "n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, base_failed boolean, kept boolean"
+
+
+def quality(docs: DataFrame, text: str = "text", rules: list[Rule] | None = None) -> DataFrame:
+    """docs with the columns of SCHEMA."""
     rules = default_rules() if rules is None else rules
-    ordered = order_rules(rules, estimate(rules, sample_texts(docs, text, sample_rows)))
     names = [x.split()[0] for x in SCHEMA.split(", ")]
     docs = docs.drop(*[c for c in docs.columns if c in names])
 
     def run(batches):
+        own = Cascade(rules)
         for batch in batches:
             for part in chunks(batch, text, 1 << 20):
                 b = Block(part.column(part.schema.get_field_index(text)))
                 repeat = b.n_repeat_words()
                 failed = base_failed(b.n_words, repeat)
-                kept, by = cascade(b, ordered, ~failed)
-                why = [("base" if f else ordered[k].name if k >= 0 else None) for f, k in zip(failed, by, strict=True)]
-                yield pa.RecordBatch.from_arrays(
-                    [*part.columns, *map(pa.array, (b.n_words, b.word_chars(), b.n_symbols(), b.n_dup_lines().astype(np.int64), repeat.astype(np.int64), failed)), pa.array(why, pa.string()), pa.array(kept)],
-                    names=[*part.schema.names, *names],
-                )
+                kept = own.judge(b, ~failed)
+                values = (b.n_words, b.word_chars(), b.n_symbols(), b.n_dup_lines(), repeat)
+                yield pa.RecordBatch.from_arrays([*part.columns, *(pa.array(v.astype(np.int64)) for v in values), pa.array(failed), pa.array(kept)], names=[*part.schema.names, *names])
 
     return docs.mapInArrow(tidy(run), ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema), SCHEMA]))
+
+
+def keep(docs: DataFrame, text: str = "text", rules: list[Rule] | None = None) -> DataFrame:
+    """The documents that neither a base rule nor one of the method's rejects."""
+    rules = [*base_rules(), *(default_rules() if rules is None else rules)]
+
+    def run(batches):
+        own = Cascade(rules)
+        for batch in batches:
+            for part in chunks(batch, text, 1 << 20):
+                yield part.filter(pa.array(own.judge(Block(part.column(part.schema.get_field_index(text))))))
+
+    return docs.mapInArrow(tidy(run), docs.schema)
