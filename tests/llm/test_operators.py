@@ -599,3 +599,158 @@ def test_words_split_as_the_pattern():
     start, end, before = split_words(raw, offs)
     got = [[bytes(raw[s:e]).decode() for s, e in zip(start[a:b], end[a:b], strict=True)] for a, b in zip(before[:-1], before[1:], strict=True)]
     assert got == [WORD.findall(t or "") for t in texts]
+
+
+def test_languages_of_other_scripts(spark):
+    words = {"ru": "мир труд май дом река", "el": "και το είναι για από", "zh": "天地玄黃宇宙洪荒日月", "ja": "あいうえおかきくけこ日本", "ko": "가나다 라마바 사아자", "hi": "किताब जीवन पानी", "en": "the and of river house"}
+    rng = random.Random(2)
+    text = lambda k: " ".join(rng.choice(words[k].split()) if " " in words[k] else "".join(rng.sample(words[k], 4)) for _ in range(40))
+    rows = [(i, text(k), k) for i, k in enumerate([*words] * 30)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    model = language.Model(language.references(docs))
+    out = {r["doc_id"]: r for r in language.identify(docs, model).collect()}
+    assert all(out[i]["lang_pred"] == k for i, _, k in rows if out[i]["held_out"])
+    assert model.predict(["😀😀", "。、！", "१२", "", "1.5"])[0] == ["und"] * 5
+    assert len(model.table) * 4 <= language.TABLE_BYTES
+
+
+def test_many_languages_are_all_learned():
+    model = language.Model({f"l{k:03d}": f"{chr(0x4E00 + k)}{chr(0x5E00 + k)} " * 400 for k in range(150)})
+    assert len(model.table) * 4 <= language.TABLE_BYTES
+    assert model.predict([f"{chr(0x4E00 + k)}{chr(0x5E00 + k)} " * 20 for k in (0, 77, 149)])[0] == ["l000", "l077", "l149"]
+
+
+def test_network_finds_what_no_rule_does(spark):
+    """Secrets of shapes without a rule, planted in real documents; the corpus gives real negatives."""
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    found = secrets.labelled_findings(docs, "text")
+    assert {y for _, y in found} == {0, 1}
+    assert all(not any(s <= secrets.AROUND < e for s, _, e in secrets.base_spans(w)) for w, y in found if not y)
+    net = secrets.train(found)
+    rng = random.Random(3)
+    mixed = "ABCDEFGHJKLMNPQRSTUVWXYZabcdefghijkmnpqrstuvwxyz23456789"
+    shapes = [lambda: "ghp_" + "".join(rng.choice(mixed) for _ in range(36)), lambda: "pwd=" + "".join(rng.choice(mixed) for _ in range(12)), lambda: "".join(rng.choice("0123456789ABCDEF") for _ in range(32))]
+    texts = [r["text"] for r in docs.collect() if r["text"] and " " in r["text"][200:]]
+    clean = [t for t in texts if not secrets.base_spans(t)][:90]
+    assert sum(map(len, secrets.scan(pa.array(clean), net))) <= 2
+    hits = 0
+    for k, t in enumerate(clean):
+        key, at = shapes[k % 3](), t.index(" ", 200)
+        spans = secrets.scan(pa.array([f"{t[:at]} {key}{t[at:]}"]), net)[0]
+        hits += any(a < at + 1 + len(key) and at + 1 < b and c == 3 for a, c, b in spans)
+    assert hits >= 84
+
+
+def test_registered_secret_query_against_the_patterns(spark, sf):
+    """n_*, base_sha256 and spans of the query, from an own run of the base patterns."""
+    texts = {r["doc_id"]: r["text"] or "" for r in spark.read.parquet(f"{sf}/documents.parquet").collect()}
+    rows = queries.op7_secret_network(spark, sf).collect()
+    assert len(rows) == len(texts)
+    for r in rows:
+        t = texts[r["doc_id"]]
+        own = [(m.start(), 0, m.end()) for m in re.finditer(r"""(?ia)(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", t) if len(m[2]) >= 8]
+        own += [(m.start(), 1, m.end()) for m in re.finditer("AKIA[A-Z0-9]+", t) if m.end() - m.start() >= 16]
+        own += [(m.start(), 2, m.end()) for m in re.finditer("[0-9a-f]+", t) if m.end() - m.start() >= 32]
+        told = [f"{('assign', 'access', 'hex')[k]}:{a}:{b}" for a, k, b in sorted(own)]
+        assert r["base_sha256"] == hashlib.sha256(",".join(told).encode()).hexdigest()
+        assert [r["n_assign"], r["n_access"], r["n_hex"]] == [sum(k == n for _, k, _ in own) for n in range(3)]
+        assert [s for s in r["spans"].split(",") if s and not s.startswith("network")] == told
+
+
+def test_scrub_leaves_clashing_columns(spark):
+    net = secrets.train([])
+    rows = spark.createDataFrame([(1, "the key ghp_" + "a1B2c3D4e5F6g7H8i9J0k1L2m3N4 goes here", "mine")], "doc_id long, text string, spans string")
+    got = secrets.scrub(rows, net).first()
+    assert got["text"] == "the key [SECRET] goes here" and got["spans"] == "mine"
+
+
+def test_registered_quality_query(spark, sf):
+    texts = {r["doc_id"]: r["text"] for r in spark.read.parquet(f"{sf}/documents.parquet").collect()}
+    rows = queries.op8_quality_cascade(spark, sf).collect()
+    rules = quality.default_rules()
+    assert len(rows) == len(texts)
+    for r in rows:
+        t = texts[r["doc_id"]]
+        n = plain_quality(t)
+        assert [r[c] for c in ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")] == n
+        block = quality.Block(pa.array([t], pa.string()))
+        assert r["kept"] == (n[0] >= 50 and n[4] * 2 <= n[0] and not any(rule.rejects(block)[0] for rule in rules))
+
+
+def test_keep_is_the_query_verdict_and_saves_work(spark, docs, odd, empty):
+    for df in (docs, odd):
+        kept = sorted((r["doc_id"] or -1, r["text"] or "") for r in quality.keep(df).select("doc_id", "text").collect())
+        assert kept == sorted((r["doc_id"] or -1, r["text"] or "") for r in quality.quality(df).where("kept").select("doc_id", "text").collect())
+    assert quality.keep(empty).count() == 0
+    seen = Counter()
+    count = lambda name, f: quality.Rule(name, lambda b: (seen.update({name: b.n}), f(b))[1])
+    own = quality.Cascade([count("dear", lambda b: sum(i * i for i in range(200_000)) * np.zeros(b.n) > 0), count("cheap", lambda b: b.n_words < 50)])
+    block = quality.Block(pa.array(["one two " * 2] * 900 + ["word " * 200] * 300, pa.string()))
+    for _ in range(5):
+        assert own.judge(block).sum() == 300
+    assert [r.name for r in own.ordered] == ["cheap", "dear"] and seen["dear"] < seen["cheap"]
+
+
+def test_weighted_signatures():
+    """Agreement of signatures of weighted sets against their weighted Jaccard similarity."""
+    from rulejoin.llm.dartminhash import weighted_cells
+
+    rng = np.random.default_rng(5)
+    agree, truth = [], []
+    for _ in range(30):
+        item = rng.integers(1, 1 << 62, 60).astype(np.uint64)
+        a, b = rng.uniform(0.2, 3, 60), rng.uniform(0.2, 3, 60)
+        b = np.where(rng.random(60) < 0.7, a, b)
+        el, owner, part = weighted_cells(np.concatenate([item, item]), np.repeat([0, 1], 60), np.concatenate([a, b]))
+        sig = signatures(el, owner, 2, weight=part)
+        agree.append((sig[0] == sig[1]).mean())
+        truth.append(np.minimum(a, b).sum() / np.maximum(a, b).sum())
+    assert abs(np.mean(agree) - np.mean(truth)) < 0.03
+
+
+def test_duplicates_with_clashing_columns(spark):
+    rows = [(k, "one two three four five six seven " * 3, "x", "y", "z", "s") for k in range(3)] + [(9, None, "x", "y", "z", "s")]
+    df = spark.createDataFrame(rows, "doc_id long, text string, _tid string, _d string, _t string, spans string")
+    got = sorted(map(tuple, deduplicate(df).collect()))
+    assert got == [rows[0], rows[3]] and deduplicate(df).columns == df.columns
+
+
+def test_hub_of_near_copies_is_dealt_out(spark, monkeypatch):
+    from rulejoin.llm import dartminhash
+
+    monkeypatch.setattr(dartminhash, "HUB", 4)
+    base = [f"w{k}" for k in range(60)]
+    rows = [(k, " ".join(base + [f"own{k}"])) for k in range(30)] + [(99, " ".join(f"z{k}" for k in range(60)))]
+    out = {r["doc_id"]: r["class_id"] for r in near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert out == {**{k: 0 for k in range(30)}, 99: 99}
+
+
+def test_shards_with_a_third_in_one_text(spark):
+    rng = random.Random(1)
+    rows = [(i, "hot " * 40) for i in range(700)] + [(1000 + i, "t" * rng.randint(1, 400) + str(i)) for i in range(1400)]
+    out = sharding.shard(spark.createDataFrame(rows, "doc_id long, text string")).toPandas()
+    sizes = out.groupby("shard")["size"].sum()
+    assert sizes.max() == 700 * 161 and len(out) == 2100
+    others = sizes[sizes < 700 * 161]
+    assert len(others) == 15 and others.max() <= 1.5 * others.min()
+
+
+def test_mix_takes_a_crossing_document_where_that_is_nearer(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    out = mixing.mix_table(docs).toPandas().groupby("source", dropna=False).agg(target=("target", "first"), taken=("taken", "sum"))
+    miss = out["taken"] - out["target"]
+    assert (miss > 0).any() and (miss < 0).any() and miss.abs().max() <= 60
+
+
+def test_a_piece_memory_is_bounded_and_forgotten(path, monkeypatch):
+    from rulejoin.llm import tokens
+
+    monkeypatch.setattr(tokens, "REMEMBER", 50)
+    code, rng = Coder(path), random.Random(4)
+    for _ in range(10):
+        texts = [" ".join(str(rng.randint(0, 10**6)) for _ in range(30))]
+        ids, _ = code.encode(pa.array(texts))
+        assert ids.tolist() == code.tok.encode(texts[0], add_special_tokens=False).ids
+        assert sum(len(t[0]) for t in code.tables) <= 50
+    code.forget()
+    assert not len(code.ids)
