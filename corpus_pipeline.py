@@ -15,7 +15,7 @@ from rulejoin.llm.common import new_path
 from rulejoin.llm.dartminhash import deduplicate
 from rulejoin.llm.mixing import mixed_documents
 from rulejoin.llm.packing import pack_documents
-from rulejoin.llm.quality import quality
+from rulejoin.llm.quality import keep
 from rulejoin.llm.queries import tokenizer_path
 from rulejoin.llm.secrets import labelled_findings, scrub, train
 
@@ -24,7 +24,7 @@ COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 
 def keep_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the quality rules keep."""
-    return quality(docs).where("kept").select(*COLUMNS)
+    return keep(docs.select(*COLUMNS))
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
