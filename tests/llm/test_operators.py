@@ -739,7 +739,7 @@ def test_mix_takes_a_crossing_document_where_that_is_nearer(spark):
     docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
     out = mixing.mix_table(docs).toPandas().groupby("source", dropna=False).agg(target=("target", "first"), taken=("taken", "sum"))
     miss = out["taken"] - out["target"]
-    assert (miss > 0).any() and (miss < 0).any() and miss.abs().max() <= 60
+    assert (miss > 0).any() and (miss < 0).any() and (miss.abs() <= 0.005 * out["target"] + 1).all()
 
 
 def test_a_piece_memory_is_bounded_and_forgotten(path, monkeypatch):
