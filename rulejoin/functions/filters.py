@@ -115,6 +115,10 @@ def sketch(elements: Column, words: int = SKETCH_WORDS) -> Column:
     return F.array(*(flip(k) for k in range(words)))
 
 
+def sketch_words(w: Column, words: int = SKETCH_WORDS) -> list[Column]:
+    return [w[k] for k in range(words)]
+
+
 def sketch_ok(p: Predicate, nx: Column, ny: Column, x: list[Column], y: list[Column]) -> Column:
     """Whether two sets' sketches allow the overlap that p needs: an element of one set alone flips
     one bit, so the sketches differ in no more bits than the sets do in elements."""

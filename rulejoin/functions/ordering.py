@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-#: Elements that the scalable order knows to be frequent.
-HEAVY = 512
+#: Buckets of the frequency sketch (a byte each), and levels of frequency for each doubling.
+BUCKETS, LEVELS = 8192, 4
 
 
 def document_frequency(df: DataFrame, elements: str) -> DataFrame:
@@ -23,16 +25,21 @@ def order_exact(df: DataFrame, elements: str, out: str, id_col: str = "id") -> D
     return joined.withColumn(out, F.coalesce(F.col(out), F.filter(F.col(elements), lambda _: F.lit(False))))
 
 
-def heavy_elements(df: DataFrame, elements: str, most: int = HEAVY) -> list:
-    """At most so many elements, the most frequent, by ascending frequency."""
-    top = document_frequency(df, elements).orderBy(F.desc("df"), "element").limit(most).collect()
-    return [r["element"] for r in reversed(top)]
+def frequency_sketch(df: DataFrame, elements: str) -> bytes:
+    """How common elements are, by buckets of their hash: one byte each, a level that grows with
+    the logarithm of the bucket's count. Its size is fixed, whatever the number of elements."""
+    bucket = F.pmod(F.xxhash64("element"), F.lit(BUCKETS)).alias("bucket")
+    rows = df.select(F.explode(elements).alias("element")).groupBy(bucket).agg(F.count(F.lit(1)).alias("n")).collect()
+    out = bytearray([1]) * BUCKETS
+    for r in rows:
+        out[r["bucket"]] = min(127, 1 + int(LEVELS * math.log2(1 + r["n"])))
+    return bytes(out)
 
 
-def order_heavy(elements: Column, heavy: list) -> Column:
-    """Rare elements first in their own order, then the heavy ones from rarest to commonest:
-    no shuffle and no look-up, as the heavy list is a literal of bounded size."""
-    if not heavy:
+def order_sketched(elements: Column, sketch: bytes | None) -> Column:
+    """Elements by ascending level, ties by element: no shuffle, and one byte looked up for each."""
+    if not sketch:
         return F.array_sort(elements)
-    known = F.array(*(F.lit(h) for h in heavy))
-    return F.concat(F.array_sort(F.array_except(elements, known)), F.array_intersect(known, elements))
+    level = lambda x: F.ascii(F.substring(F.lit(sketch), (F.pmod(F.xxhash64(x), F.lit(BUCKETS)) + 1).cast("int"), F.lit(1)).cast("string"))
+    ranked = F.array_sort(F.transform(elements, lambda x: F.struct(level(x).alias("level"), x.alias("element"))))
+    return F.transform(ranked, lambda s: s["element"])

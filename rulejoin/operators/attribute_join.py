@@ -3,18 +3,20 @@
 A join gives candidate pairs (id_l, id_r), id_l < id_r within one input. A pair that shares
 several prefix elements is met several times: ``dedup='canonical'`` keeps it only at its first
 shared element (no shuffle), ``'late'`` drops repeats afterwards, as the baseline does, and
-``'none'`` leaves them."""
+``'none'`` leaves them. Filters: length, position, and 'sketch' (parity sketches travel with the
+index rows). Within one input and with a symmetric measure, the index side keeps the shorter
+prefix that the smaller record of a pair needs."""
 
 from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.filters import length_ok, min_overlap, position_ok
+from ..functions.filters import length_ok, min_overlap, position_ok, sketch_ok, sketch_words
 from ..functions.measures import holds, set_similarity
 from ..plans.rules import SET_MEASURES, Predicate, Rule
 from ..storage import maybe_broadcast, settle
-from .prepare import Prepared, index_rows, l_, prepare, r_, short_rows, sided
+from .prepare import SIZED, Prepared, heavy_lists, index_rows, l_, prepare, r_, short_rows, sided
 
 #: Rows under one key beyond which the shuffled join splits the key into a grid of chunks.
 HOT_KEY = 2000
@@ -27,6 +29,8 @@ def meets(p: Predicate, dedup: str, filters: frozenset[str]) -> Column:
     ok = F.lit(True)
     if "length" in filters:
         ok = ok & length_ok(p, l_("n"), r_("n"))
+    if "sketch" in filters and p.measure in SET_MEASURES:
+        ok = ok & sketch_ok(p, l_("n"), r_("n"), sketch_words(l_("w")), sketch_words(r_("w")))
     if dedup == "canonical":
         ok = ok & (F.element_at(F.array_intersect(l_("prefix"), r_("prefix")), 1) == l_("key"))
     if "position" in filters and p.measure in SET_MEASURES and p.measure != "overlap_coefficient":
@@ -38,13 +42,15 @@ def meets(p: Predicate, dedup: str, filters: frozenset[str]) -> Column:
     return ok
 
 
-def salted(index_l: DataFrame, index_r: DataFrame, most: int = HOT_KEY) -> tuple[DataFrame, DataFrame]:
+def salted(index_l: DataFrame, index_r: DataFrame, most: int = HOT_KEY, within: bool = False) -> tuple[DataFrame, DataFrame]:
     """Both sides with columns cell_l, cell_r: a key of many rows on either side becomes a grid in
     which each pair of chunks meets once, in a task of its own. Other keys have the one cell
-    (0, 0). The hot keys are one settled table, so both sides see the same ones."""
+    (0, 0). The hot keys are one settled table, so both sides see the same ones. within: the right
+    side's rows are among the left's, so counting those is enough."""
     grid = lambda c: F.greatest(F.ceil(F.col(c) / most), F.lit(1)).cast("int")
-    sizes = index_l.select("key", F.lit(1).alias("a"), F.lit(0).alias("b"))
-    sizes = sizes.unionByName(index_r.select("key", F.lit(0).alias("a"), F.lit(1).alias("b"))).groupBy("key").agg(F.sum("a").alias("a"), F.sum("b").alias("b"))
+    sizes = index_l.select("key", F.lit(1).alias("a"), F.lit(int(within)).alias("b"))
+    sizes = sizes if within else sizes.unionByName(index_r.select("key", F.lit(0).alias("a"), F.lit(1).alias("b")))
+    sizes = sizes.groupBy("key").agg(F.sum("a").alias("a"), F.sum("b").alias("b"))
     sizes = sizes.where((F.greatest("a", "b") > most) & (F.least("a", "b") > 0)).select("key", grid("a").alias("grid_l"), grid("b").alias("grid_r"))
     hot = maybe_broadcast(settle(sizes, "hot-keys"), HOT_KEYS)
     out = []
@@ -55,54 +61,104 @@ def salted(index_l: DataFrame, index_r: DataFrame, most: int = HOT_KEY) -> tuple
     return out[0], out[1]
 
 
-def index_join(index_l: DataFrame, index_r: DataFrame, p: Predicate, strategy: str, dedup: str, selfjoin: bool, filters: frozenset[str]) -> DataFrame:
+def sided_join(left: DataFrame, right: DataFrame, strategy: str, condition: Column, within: bool = False) -> DataFrame:
+    """Rows with key (and id) of both sides that meet the condition, by strategy."""
     keys = ["key"]
     if strategy == "shuffle":
-        index_l, index_r = salted(index_l, index_r)
+        left, right = salted(left, right, within=within)
         keys = ["key", "cell_l", "cell_r"]
-    left, right = sided(index_l, "l"), sided(index_r, "r")
+    left, right = sided(left, "l"), sided(right, "r")
     if strategy == "broadcast":
         right = F.broadcast(right)
     elif strategy == "shuffle":
         right = right.hint("merge")
-    on = F.lit(True)
+    on = condition
     for k in keys:
-        on = on & (l_(k) == r_(k))
-    on = on & (l_("id") < r_("id")) if selfjoin else on
-    return left.join(right, on & meets(p, dedup, filters)).select(l_("id").alias("id_l"), r_("id").alias("id_r"))
-
-
-def short_join(left: DataFrame, right: DataFrame, p: Predicate, selfjoin: bool) -> DataFrame:
-    """Pairs within the length bound of which at least one text is too short for grams. The short
-    text probes the lengths around its own; a pair of two short ones comes from its left."""
+        on = (l_(k) == r_(k)) & on
+    return left.join(right, on)
+
+
+def index_join(index_l: DataFrame, index_r: DataFrame, p: Predicate, strategy: str, dedup: str, selfjoin: bool, filters: frozenset[str], small: bool = False) -> DataFrame:
+    """small: index_r holds the prefixes of smaller records, so a pair's larger one comes from the
+    left."""
+    on = meets(p, dedup, filters)
+    if "value" in index_l.columns:
+        on = on & holds(p, l_("value"), r_("value"))
+    if small:
+        on = ((l_("n") > r_("n")) | ((l_("n") == r_("n")) & (l_("id") < r_("id")))) & on
+    elif selfjoin:
+        on = (l_("id") < r_("id")) & on
+    pairs = sided_join(index_l, index_r, strategy, on, selfjoin and p.measure != "containment").select(l_("id").alias("id_l"), r_("id").alias("id_r"))
+    return pairs.select(F.least("id_l", "id_r").alias("id_l"), F.greatest("id_l", "id_r").alias("id_r")) if small else pairs
+
+
+def short_join(left: DataFrame, right: DataFrame, p: Predicate, selfjoin: bool, strategy: str = "shuffle") -> DataFrame:
+    """Pairs that meet the predicate, of which at least one text is too short for grams. The short
+    text probes the lengths around its own; a pair of two short ones comes from its left. The
+    values are compared in the join, whose keys (length, equal values) are split where hot."""
     span = F.explode(F.sequence(F.greatest(F.col("n") - p.bound, F.lit(0)), F.col("n") + p.bound))
 
     def probe(a: DataFrame, b: DataFrame, both: bool) -> DataFrame:
-        x = sided(a.where("short").withColumn("want", span), "l")
-        y = sided(b if both else b.where("not short"), "r")
-        return x.join(y, l_("want") == r_("n")).select(l_("id").alias("a"), r_("id").alias("b"))
+        x = a.where("short").withColumn("want", span).select(F.xxhash64("want", "same").alias("key"), "id", "value")
+        y = (b if both else b.where("not short")).select(F.xxhash64("n", "same").alias("key"), "id", "value")
+        return sided_join(x, y, "shuffle" if strategy == "shuffle" else "plain", holds(p, l_("value"), r_("value"))).select(l_("id").alias("a"), r_("id").alias("b"))
 
     one = probe(left, right, True).select(F.col("a").alias("id_l"), F.col("b").alias("id_r"))
-    two = probe(right, left, False).select(F.col("b").alias("id_l"), F.col("a").alias("id_r"))
     if selfjoin:
-        one = one.where("id_l <> id_r").select(F.least("id_l", "id_r").alias("id_l"), F.greatest("id_l", "id_r").alias("id_r")).distinct()
-        return one
-    return one.unionByName(two)
+        return one.where("id_l <> id_r").select(F.least("id_l", "id_r").alias("id_l"), F.greatest("id_l", "id_r").alias("id_r")).distinct()
+    return one.unionByName(probe(right, left, False).select(F.col("b").alias("id_l"), F.col("a").alias("id_r")))
 
 
 ALL_FILTERS = frozenset({"length", "position"})
 
 
-def candidate_pairs(left: Prepared, right: Prepared | None, p: Predicate, strategy: str = "shuffle", dedup: str = "canonical", filters: frozenset[str] = ALL_FILTERS) -> DataFrame:
-    """Candidates of one indexable predicate."""
+#: Longest text that index rows of an edit predicate carry, so that the join itself compares.
+CARRIED_CHARS = 64
+
+
+def short_values(prepared: Prepared, p: Predicate) -> bool:
+    """Whether all values of an edit predicate are short enough to travel with the index."""
+    return (prepared.df.agg(F.max(f"n{prepared.number(p)}")).first()[0] or 0) <= CARRIED_CHARS
+
+
+def candidate_pairs(
+    left: Prepared,
+    right: Prepared | None,
+    p: Predicate,
+    strategy: str = "shuffle",
+    dedup: str = "canonical",
+    filters: frozenset[str] = ALL_FILTERS,
+    equal: tuple[Predicate, ...] = (),
+    carry: bool = False,
+) -> DataFrame:
+    """Candidates of one indexable predicate; with equal, of it and those equalities. carry: an
+    edit predicate's values travel with the index and are compared there."""
     own = right or left
-    pairs = index_join(index_rows(left, p), index_rows(own, p, "right" if right else "both"), p, strategy, dedup, right is None, filters)
+    small = right is None and p.measure in SIZED and dedup == "canonical"
+    more = carry and p.measure == "edit" or "sketch" in filters and p.measure in SET_MEASURES
+    rows = [index_rows(left, p, equal=equal, carry=more), index_rows(own, p, "small" if small else "right", equal=equal, carry=more)]
+    pairs = index_join(*rows, p, strategy, dedup, right is None, filters, small)
     pairs = pairs.dropDuplicates(["id_l", "id_r"]) if dedup == "late" else pairs
     if p.measure == "edit":
-        pairs = pairs.unionByName(short_join(short_rows(left, p), short_rows(own, p), p, right is None))
+        pairs = pairs.unionByName(short_join(short_rows(left, p, equal), short_rows(own, p, equal), p, right is None, strategy))
     return pairs
 
 
+def all_pairs(left: Prepared, right: Prepared | None, most_rows: int = 20_000) -> DataFrame:
+    """Every pair, for a clause that no index can look up; refuses larger inputs."""
+    for side in (left, right or left):
+        if side.df.limit(most_rows + 1).count() > most_rows:
+            raise ValueError(f"a clause without an indexable predicate is limited to {most_rows} records a side")
+    pairs = left.df.select(F.col("id").alias("id_l")).crossJoin((right or left).df.select(F.col("id").alias("id_r")))
+    return pairs.where("id_l < id_r") if right is None else pairs
+
+
+def both_prepared(df: DataFrame, rule: Rule, right: DataFrame | None) -> tuple[Prepared, Prepared | None]:
+    """Both inputs with their elements in one order."""
+    heavy = heavy_lists(df, rule)
+    return prepare(df, rule, heavy=heavy), None if right is None else prepare(right, rule, heavy=heavy)
+
+
 def set_prefix_join(df: DataFrame, p: Predicate, right: DataFrame | None = None, **options) -> DataFrame:
     """Candidates of a set-similarity predicate on one attribute."""
     if p.measure not in SET_MEASURES:
@@ -118,16 +174,14 @@ def edit_prefix_join(df: DataFrame, p: Predicate, right: DataFrame | None = None
 
 
 def _join(df: DataFrame, p: Predicate, right: DataFrame | None, **options) -> DataFrame:
-    rule = Rule.single(p)
-    return candidate_pairs(prepare(df, rule, order="none"), None if right is None else prepare(right, rule, order="none"), p, **options)
+    return candidate_pairs(*both_prepared(df, Rule.single(p), right), p, **options)
 
 
 def attribute_join(df: DataFrame, p: Predicate, right: DataFrame | None = None, strategy: str = "shuffle", dedup: str = "canonical") -> DataFrame:
     """(id_l, id_r, similarity) of the pairs that meet the predicate; edit gives the distance."""
-    rule = Rule.single(p)
-    left = prepare(df, rule, order="none")
-    other = None if right is None else prepare(right, rule, order="none")
-    pairs = fetch(candidate_pairs(left, other, p, strategy, dedup), left, other, [p])
+    left, other = both_prepared(df, Rule.single(p), right)
+    filters = ALL_FILTERS | {"sketch"} if dedup == "canonical" else ALL_FILTERS
+    pairs = fetch(candidate_pairs(left, other, p, strategy, dedup, filters), left, other, [p])
     j = left.number(p)
     if p.measure in SET_MEASURES:
         pairs = pairs.withColumn("o", F.size(F.array_intersect(l_(f"s{j}"), r_(f"s{j}"))))
@@ -138,16 +192,30 @@ def attribute_join(df: DataFrame, p: Predicate, right: DataFrame | None = None,
     return pairs.select("id_l", "id_r", value.alias("similarity"))
 
 
-def fetch(pairs: DataFrame, left: Prepared, right: Prepared | None, predicates: list[Predicate], broadcast: bool = False) -> DataFrame:
-    """pairs with the prepared columns of both sides that the predicates need."""
+def fetch(pairs: DataFrame, left: Prepared, right: Prepared | None, predicates: list[Predicate], broadcast: bool = False, narrow: bool = False) -> DataFrame:
+    """pairs with the prepared columns of both sides that the predicates need; narrow: those that
+    their lossless filters need."""
     own = right or left
-    need = list(dict.fromkeys(c for p in predicates for c in left.columns(p)))
+    need = list(dict.fromkeys(c for p in predicates for c in (left.narrow(p) if narrow else left.columns(p))))
     hint = F.broadcast if broadcast else (lambda x: x)
     a = hint(left.df.select(F.col("id").alias("id_l"), *(F.col(c).alias(f"l_{c}") for c in need)))
     b = hint(own.df.select(F.col("id").alias("id_r"), *(F.col(c).alias(f"r_{c}") for c in need)))
     return pairs.join(a, "id_l").join(b, "id_r")
 
 
+def pruned(pairs: DataFrame, left: Prepared, right: Prepared | None, predicates: list[Predicate]) -> DataFrame:
+    """The pairs that the sizes and sketches of set predicates allow, before their elements move."""
+    own = [p for p in predicates if p.measure in SET_MEASURES and not p.negate]
+    if not own:
+        return pairs
+    ok = F.lit(True)
+    for p in own:
+        j = left.number(p)
+        n = l_(f"n{j}"), r_(f"n{j}")
+        ok = ok & length_ok(p, *n) & sketch_ok(p, *n, sketch_words(l_(f"w{j}")), sketch_words(r_(f"w{j}")))
+    return fetch(pairs, left, right, own, narrow=True).where(ok).select("id_l", "id_r")
+
+
 def entry_join(prepared: Prepared, p: Predicate, largest: int = 5000) -> DataFrame:
     """The index-entry form: each entry's members are gathered and its pairs flat-mapped. Entries
     of more rows than largest go through the salted index join; the results are united."""

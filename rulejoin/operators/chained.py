@@ -8,7 +8,7 @@ from functools import reduce
 from pyspark.sql import DataFrame
 
 from ..plans.rules import Rule
-from .attribute_join import candidate_pairs
+from .attribute_join import all_pairs, candidate_pairs
 from .prepare import Prepared
 from .verify import verify
 
@@ -21,7 +21,7 @@ def chained_candidates(left: Prepared, rule: Rule, right: Prepared | None = None
     for c in rule.clauses:
         sets = [candidate_pairs(left, right, p, strategy, dedup) for p in c.predicates if p.indexable]
         join = (lambda a, b: a.join(b, ["id_l", "id_r"], "left_semi")) if semi else (lambda a, b: a.intersect(b))
-        out.append(reduce(join, sets))
+        out.append(reduce(join, sets) if sets else all_pairs(left, right))
     return reduce(lambda a, b: a.union(b), out).distinct()
 
 

@@ -3,7 +3,12 @@
 Each clause is entered through one predicate's index (its anchor). A pair is met once, at the
 first element that both prefixes share; the clause's other predicates run on it in order and
 stop at the first that fails; and a clause gives only pairs that no earlier clause accepts.
-So nothing is intersected or de-duplicated across joins, and every match is given once."""
+So nothing is intersected or de-duplicated across joins, and every match is given once.
+
+Work that repeated values would cause is done once: records with one and the same set are one
+group, the anchor's join and test run over groups, and only accepted pairs of groups become
+pairs of records. Equalities of a clause are part of its index keys. Sizes and sketches of
+the other predicates are looked at before any elements move."""
 
 from __future__ import annotations
 
@@ -12,10 +17,12 @@ from functools import reduce
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..plans.rules import Clause, Rule
-from .attribute_join import ALL_FILTERS, candidate_pairs, fetch
-from .prepare import Prepared, anchor
-from .verify import clause_column, rule_column
+from ..functions.measures import set_similarity
+from ..plans.rules import SET_MEASURES, Clause, Predicate, Rule
+from ..storage import settle
+from .attribute_join import ALL_FILTERS, all_pairs, candidate_pairs, fetch, pruned, short_values
+from .prepare import Prepared, anchor, best_anchor
+from .verify import clause_column, predicate_column, rule_column
 
 
 def fused_rule_join(
@@ -27,23 +34,83 @@ def fused_rule_join(
     prune_and: bool = True,
     filters: frozenset[str] = ALL_FILTERS,
     broadcast_values: bool = False,
+    collapse: bool = True,
+    anchors: str | dict[Clause, Predicate | None] = "best",
 ) -> DataFrame:
     """(id_l, id_r) of the matches. strategy: 'broadcast' sends the index of the right side to
-    every worker, 'shuffle' joins by key. broadcast_values sends the prepared values too."""
+    every worker, 'shuffle' joins by key, 'plain' leaves the choice to Spark (streams: no counts and
+    no groups). broadcast_values sends the prepared values too. anchors: 'best' by counted pairs of
+    a sample (``plan_anchors`` does it ahead), or 'first' of each clause."""
+    quiet = strategy == "plain"
     out = []
     for k, c in enumerate(rule.clauses):
         ahead = rule.clauses[:k] if prune_or else ()
-        pairs = fetch(candidate_pairs(left, right, anchor(c), strategy, "canonical", filters), left, right, _needed(c, ahead), broadcast_values)
-        accepted = clause_column(c, left, prune_and)
-        for d in ahead:
-            accepted = accepted & ~clause_column(d, left)
-        out.append(pairs.where(accepted).select("id_l", "id_r"))
+        p = anchors[c] if isinstance(anchors, dict) else anchor(c) if quiet or anchors == "first" else best_anchor(left, c)
+        pairs, known = _entered(left, right, c, p, strategy, filters, collapse and not quiet)
+        rest = tuple(q for q in c.predicates if q not in known)
+        if rest and prune_and and not quiet and not broadcast_values:
+            pairs = pruned(pairs, left, right, list(rest))
+        needed = [*rest, *(q for d in ahead for q in d.predicates)]
+        if needed:
+            pairs = fetch(pairs, left, right, needed, broadcast_values)
+            accepted = clause_column(Clause(rest), left, prune_and) if rest else F.lit(True)
+            for d in ahead:
+                accepted = accepted & ~clause_column(d, left)
+            pairs = pairs.where(accepted)
+        out.append(pairs.select("id_l", "id_r"))
     pairs = reduce(lambda a, b: a.unionByName(b), out)
     return pairs if prune_or else pairs.distinct()
 
 
-def _needed(c: Clause, ahead: tuple[Clause, ...]) -> list:
-    return [p for d in (c, *ahead) for p in d.predicates]
+def plan_anchors(left: Prepared, rule: Rule) -> dict[Clause, Predicate | None]:
+    """Each clause's anchor, for ``fused_rule_join(anchors=...)``."""
+    return {c: best_anchor(left, c) for c in rule.clauses}
+
+
+def _entered(left: Prepared, right: Prepared | None, c: Clause, p: Predicate | None, strategy: str, filters: frozenset[str], collapse: bool) -> tuple[DataFrame, tuple[Predicate, ...]]:
+    """Pairs that a clause's anchor gives, and the predicates that are known to hold for them."""
+    if p is None:
+        return all_pairs(left, right), ()
+    equal = tuple(q for q in c.predicates if q.measure == "exact" and q.indexable and q != p)
+    directed = p.measure == "containment" and right is None  # ids, not groups, say which record is contained
+    if p.measure in SET_MEASURES and collapse and not equal and not directed:
+        return grouped_pairs(left, right, p, strategy, filters), (p,)
+    carry = p.measure == "edit" and strategy != "plain" and short_values(left, p)
+    pairs = candidate_pairs(left, right, p, strategy, "canonical", filters, equal, carry)
+    return pairs, (p,) if carry else ()
+
+
+def grouped_pairs(left: Prepared, right: Prepared | None, p: Predicate, strategy: str, filters: frozenset[str] = ALL_FILTERS) -> DataFrame:
+    """(id_l, id_r) of the pairs that meet a set predicate, joined and tested over groups of records
+    with equal sets (told by two 64-bit hashes and the size)."""
+    j = left.number(p)
+    filters = filters | {"sketch"} if filters else filters
+
+    def groups(side: Prepared) -> tuple[DataFrame, Prepared]:
+        """(id, gid, n, many) of each record, written once, and the first record of each group."""
+        same = [F.col(f"n{j}").alias("n"), F.xxhash64(f"s{j}").alias("h1"), F.xxhash64(F.lit(1), f"s{j}").alias("h2")]
+        own = side.df.where(F.col(f"n{j}") > 0).select("id", *same)
+        held = own.groupBy("n", "h1", "h2").agg(F.min("id").alias("gid"), F.count(F.lit(1)).alias("many"))
+        members = settle(own.join(held, ["n", "h1", "h2"]).select("id", "gid", "n", "many"), "groups")
+        firsts = side.df.select("id", f"s{j}", f"n{j}", f"w{j}").join(members.where("id = gid").select("id"), "id", "left_semi")
+        return members, Prepared(firsts, side.slots)
+
+    members, firsts = groups(left)
+    other_members, others = (members, None) if right is None else groups(right)
+    found = fetch(candidate_pairs(firsts, others, p, strategy, "canonical", filters), firsts, others, [p])
+    found = found.where(predicate_column(p, left)).select("id_l", "id_r")
+    if right is None:
+        n = F.col("n")
+        whole = set_similarity(p.measure, n, n, n)
+        alike = members.where((F.col("id") == F.col("gid")) & (F.col("many") > 1)).where(whole > p.threshold if p.strict else whole >= p.threshold)
+        found = found.unionByName(alike.select(F.col("gid").alias("id_l"), F.col("gid").alias("id_r")))
+    pairs = found.select(F.col("id_l").alias("g_l"), F.col("id_r").alias("g_r"))
+    pairs = pairs.join(members.select(F.col("id").alias("id_l"), F.col("gid").alias("g_l")), "g_l")
+    pairs = pairs.join(other_members.select(F.col("id").alias("id_r"), F.col("gid").alias("g_r")), "g_r")
+    if right is not None:
+        return pairs.select("id_l", "id_r")
+    pairs = pairs.where((F.col("g_l") != F.col("g_r")) | (F.col("id_l") < F.col("id_r")))
+    return pairs.select(F.least("id_l", "id_r").alias("id_l"), F.greatest("id_l", "id_r").alias("id_r"))
 
 
 def candidate_graph(pairs: DataFrame) -> DataFrame:
@@ -52,4 +119,4 @@ def candidate_graph(pairs: DataFrame) -> DataFrame:
     return both.groupBy(F.col("id_l").alias("id")).agg(F.array_sort(F.collect_set("id_r")).alias("neighbours"))
 
 
-__all__ = ["candidate_graph", "fused_rule_join", "rule_column"]
+__all__ = ["candidate_graph", "fused_rule_join", "grouped_pairs", "plan_anchors", "rule_column"]

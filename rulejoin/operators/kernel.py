@@ -28,8 +28,8 @@ KERNEL_BYTES = 512 << 20
 
 @dataclass
 class FlatIndex:
-    """One predicate: for each record its size and the numbers of its prefix elements (CSR), and
-    for each element the records that have it (CSR)."""
+    """One predicate on one side: for each record its size and the numbers of its prefix elements
+    (CSR), and for each element the records that have it (CSR). Both sides number alike."""
 
     size: np.ndarray
     grams: np.ndarray
@@ -41,54 +41,62 @@ class FlatIndex:
     def prefix(self, i: int) -> np.ndarray:
         return self.element[self.at[i] : self.at[i + 1]]
 
-    def partners(self, i: int) -> np.ndarray:
-        got = [self.record[self.entry_at[e] : self.entry_at[e + 1]] for e in self.prefix(i)]
+    def holders(self, elements: np.ndarray) -> np.ndarray:
+        got = [self.record[self.entry_at[e] : self.entry_at[e + 1]] for e in elements]
         return np.unique(np.concatenate(got)) if got else np.zeros(0, np.int64)
 
 
-def flat_index(prepared: Prepared, p: Predicate, ids: np.ndarray) -> FlatIndex:
-    j = prepared.number(p)
+def flat_indexes(left: Prepared, right: Prepared | None, p: Predicate) -> tuple[FlatIndex, FlatIndex]:
+    """The probing and the indexed side of a predicate; within one input they are one, but for a
+    containment, whose indexed side is indexed whole."""
+    j = left.number(p)
     n = F.size(f"s{j}").cast("long")
-    part = F.transform(F.slice(f"s{j}", 1, prefix_len(p, n).cast("int")), lambda x: F.xxhash64(x))
-    rows = prepared.df.select("id", F.coalesce(f"n{j}", F.lit(0)).alias("n"), n.alias("g"), F.when(n > 0, part).otherwise(F.array().cast("array<bigint>")).alias("p")).toArrow()
-    order = np.argsort(rows["id"].to_numpy())
-    lists = rows["p"].combine_chunks().take(pa.array(order))
-    lens = np.diff(lists.offsets.to_numpy())
-    flat, numbers = lists.flatten().to_numpy(), None
-    _, numbers = np.unique(flat, return_inverse=True)
-    at = np.concatenate([[0], np.cumsum(lens)])
-    owner = np.repeat(np.arange(len(ids)), lens)
-    by = np.argsort(numbers, kind="stable")
-    entries = np.concatenate([[0], np.cumsum(np.bincount(numbers, minlength=numbers.max(initial=-1) + 1))])
-    return FlatIndex(rows["n"].to_numpy()[order].astype(np.int64), rows["g"].to_numpy()[order], at, numbers, entries, owner[by])
-
-
-def passes(p: Predicate, ix: FlatIndex, i: int, j: int) -> bool:
+
+    def lists(side: Prepared, contained: bool):
+        part = F.transform(F.slice(f"s{j}", 1, prefix_len(p, n, contained=contained).cast("int")), lambda x: F.xxhash64(x))
+        part = F.when(n > 0, part).otherwise(F.array().cast("array<bigint>"))
+        rows = side.df.select("id", F.coalesce(f"n{j}", F.lit(0)).alias("n"), n.alias("g"), part.alias("p")).toArrow()
+        order = np.argsort(rows["id"].to_numpy())
+        prefixes = rows["p"].combine_chunks().take(pa.array(order))
+        return rows["n"].to_numpy()[order].astype(np.int64), rows["g"].to_numpy()[order], np.diff(prefixes.offsets.to_numpy()), prefixes.flatten().to_numpy()
+
+    one = right is None and p.measure != "containment"
+    sides = [lists(left, True)] if one else [lists(left, True), lists(right or left, False)]
+    values, numbers = np.unique(np.concatenate([x[3] for x in sides]), return_inverse=True)
+    out = []
+    for x, own in zip(sides, np.split(numbers, np.cumsum([len(x[3]) for x in sides])[:-1]), strict=True):
+        owner = np.repeat(np.arange(len(x[0])), x[2])
+        entries = np.concatenate([[0], np.cumsum(np.bincount(own, minlength=len(values)))])
+        out.append(FlatIndex(x[0], x[1], np.concatenate([[0], np.cumsum(x[2])]), own, entries, owner[np.argsort(own, kind="stable")]))
+    return out[0], out[-1]
+
+
+def passes(p: Predicate, probe: FlatIndex, ix: FlatIndex, i: int, j: int) -> bool:
     """The filters of one predicate on a pair that shares a prefix element."""
-    if not length_ok(p, int(ix.size[i]), int(ix.size[j])):
+    if not length_ok(p, int(probe.size[i]), int(ix.size[j])):
         return False
     if p.measure == "edit":
         return True
-    a, b = ix.prefix(i), ix.prefix(j)
+    a, b = probe.prefix(i), ix.prefix(j)
     shared = np.flatnonzero(np.isin(a, b))
     if not len(shared):
         return False
     first = int(shared[0])
-    return bool(position_ok(p, int(ix.size[i]), int(ix.size[j]), first, int(np.flatnonzero(b == a[first])[0])))
+    return bool(position_ok(p, int(probe.size[i]), int(ix.size[j]), first, int(np.flatnonzero(b == a[first])[0])))
 
 
-def walk(rule: Rule, indexes: dict[Predicate, FlatIndex], i: int, prune_or: bool = True, prune_and: bool = True, empty_restart: bool = False) -> tuple[set[int], dict[str, int]]:
-    """(accepted candidates j > i, counts) of record i."""
+def walk(rule: Rule, indexes: dict[Predicate, tuple[FlatIndex, FlatIndex]], i: int, prune_or: bool = True, prune_and: bool = True, empty_restart: bool = False, least: int = 0) -> tuple[set[int], dict[str, int]]:
+    """(accepted candidates from number least on, counts) of record i."""
     accepted: set[int] = set()
     count = {"probes": 0, "pruned_or": 0, "pruned_and": 0}
     for c in rule.clauses:
         alive: set[int] | None = None
         for p in (q for q in c.predicates if q.indexable):
-            ix = indexes[p]
-            found = ix.partners(i)
-            hits = set(found[found > i].tolist())
+            probe, ix = indexes[p]
+            found = ix.holders(probe.prefix(i))
+            hits = set(found[found >= least].tolist())
             if p.measure == "edit":
-                hits |= _short_partners(p, ix, i)
+                hits |= _short_partners(p, probe, ix, i, least)
             if prune_or:
                 count["pruned_or"] += len(hits & accepted)
                 hits -= accepted
@@ -97,49 +105,64 @@ def walk(rule: Rule, indexes: dict[Predicate, FlatIndex], i: int, prune_or: bool
                 count["pruned_and"] += len(hits) - len(kept)
                 hits = kept if prune_and else hits
             count["probes"] += len(hits)
-            good = {j for j in hits if passes(p, ix, i, j)}
+            good = {j for j in hits if passes(p, probe, ix, i, j)}
             alive = good if alive is None or prune_and else good & alive
         accepted |= alive or set()
     return accepted, count
 
 
-def _short_partners(p: Predicate, ix: FlatIndex, i: int) -> set[int]:
-    near = np.abs(ix.size[i + 1 :] - ix.size[i]) <= p.bound
-    if not is_short(p, ix.grams[i]):
-        near &= is_short(p, ix.grams[i + 1 :])
-    return set((np.flatnonzero(near) + i + 1).tolist())
-
-
-def kernel_candidates(prepared: Prepared, rule: Rule, prune_or: bool = True, prune_and: bool = True, empty_restart: bool = False, most_bytes: int = KERNEL_BYTES) -> DataFrame:
-    """(id_l, id_r, probes, pruned_or, pruned_and): candidates after filters; a record's counts
-    stand on one row of their own, with null ids. Refuses indexes beyond most_bytes."""
+def _short_partners(p: Predicate, probe: FlatIndex, ix: FlatIndex, i: int, least: int) -> set[int]:
+    near = np.abs(ix.size[least:] - probe.size[i]) <= p.bound
+    if not is_short(p, probe.grams[i]):
+        near &= is_short(p, ix.grams[least:])
+    return set((np.flatnonzero(near) + least).tolist())
+
+
+def kernel_candidates(
+    prepared: Prepared,
+    rule: Rule,
+    right: Prepared | None = None,
+    prune_or: bool = True,
+    prune_and: bool = True,
+    empty_restart: bool = False,
+    most_bytes: int = KERNEL_BYTES,
+) -> DataFrame:
+    """(id_l, id_r, probes, pruned_or, pruned_and): candidates after filters, within one input or
+    against right; a record's counts stand on one row of their own, with null ids. Refuses indexes
+    beyond most_bytes."""
     spark = prepared.df.sparkSession
-    wanted = list(dict.fromkeys(p for p in rule.predicates if p.indexable and p.measure != "exact"))
     if any(p.measure == "exact" for p in rule.predicates):
         raise ValueError("the kernel indexes sets and edit distances; use the DataFrame forms with exact predicates")
-    sizes = [F.sum(F.least(F.size(f"s{prepared.number(p)}").cast("long"), prefix_len(p, F.size(f"s{prepared.number(p)}").cast("long"))) * 24 + 64) for p in wanted]
-    size = sum(v or 0 for v in prepared.df.agg(*(x.alias(str(k)) for k, x in enumerate(sizes))).first())
+    if any(not any(p.indexable for p in c.predicates) for c in rule.clauses):
+        raise ValueError("the kernel needs an indexable predicate in each clause")
+    wanted = list(dict.fromkeys(p for p in rule.predicates if p.indexable))
+    size = 0
+    for side in (prepared, *([right] if right else [])):
+        sizes = [F.sum(F.least(F.size(f"s{prepared.number(p)}").cast("long"), prefix_len(p, F.size(f"s{prepared.number(p)}").cast("long"), contained=False)) * 24 + 64) for p in wanted]
+        size += sum(v or 0 for v in side.df.agg(*(x.alias(str(k)) for k, x in enumerate(sizes))).first())
     if size > most_bytes:
         raise ValueError(f"indexes of {size} bytes are too large to broadcast; use strategy 'shuffle'")
     ids = np.sort(prepared.df.select("id").toArrow()["id"].to_numpy())
-    held = spark.sparkContext.broadcast((ids, rule, {p: flat_index(prepared, p, ids) for p in wanted}))
+    other = ids if right is None else np.sort(right.df.select("id").toArrow()["id"].to_numpy())
+    held = spark.sparkContext.broadcast((ids, other, rule, {p: flat_indexes(prepared, right, p) for p in wanted}))
+    selfjoin = right is None
 
     def run(batches):
-        ids, rule, indexes = held.value
+        ids, other, rule, indexes = held.value
         for batch in batches:
-            left, right, counts = [], [], {"probes": 0, "pruned_or": 0, "pruned_and": 0}
+            found, second, counts = [], [], {"probes": 0, "pruned_or": 0, "pruned_and": 0}
             for i in np.searchsorted(ids, batch.column(0).to_numpy()):
-                got, own = walk(rule, indexes, int(i), prune_or, prune_and, empty_restart)
-                left += [int(ids[i])] * len(got)
-                right += [int(ids[j]) for j in got]
+                got, own = walk(rule, indexes, int(i), prune_or, prune_and, empty_restart, int(i) + 1 if selfjoin else 0)
+                found += [int(ids[i])] * len(got)
+                second += [int(other[j]) for j in got]
                 counts = {k: v + own[k] for k, v in counts.items()}
-            n = len(left)
-            cols = [pa.array([*left, None], pa.int64()), pa.array([*right, None], pa.int64()), *(pa.array([0] * n + [v], pa.int64()) for v in counts.values())]
+            n = len(found)
+            cols = [pa.array([*found, None], pa.int64()), pa.array([*second, None], pa.int64()), *(pa.array([0] * n + [v], pa.int64()) for v in counts.values())]
             yield pa.RecordBatch.from_arrays(cols, names=["id_l", "id_r", *counts])
 
     return prepared.df.select("id").repartition(spark.sparkContext.defaultParallelism).mapInArrow(run, "id_l long, id_r long, probes long, pruned_or long, pruned_and long")
 
 
-def kernel_rule_join(prepared: Prepared, rule: Rule, **options) -> DataFrame:
-    pairs = kernel_candidates(prepared, rule, **options).where("id_l is not null").select("id_l", "id_r")
-    return verify(pairs, prepared, rule)
+def kernel_rule_join(prepared: Prepared, rule: Rule, right: Prepared | None = None, **options) -> DataFrame:
+    pairs = kernel_candidates(prepared, rule, right, **options).where("id_l is not null").select("id_l", "id_r")
+    return verify(pairs, prepared, rule, right)

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from ..operators.chained import chained_rule_join
 from ..operators.fused import fused_rule_join
 from ..operators.kernel import kernel_rule_join
-from ..operators.prepare import Prepared, anchor, heavy_lists, index_rows, index_stats, prepare
+from ..operators.prepare import Prepared, anchor, heavy_lists, index_rows, index_stats, prepare, settled
 from ..operators.verify import predicate_column
 from .rules import Clause, Rule, simplify
 
@@ -29,7 +29,7 @@ def broadcast_limit(df: DataFrame) -> int:
 def choose_strategy(left: Prepared, rule: Rule) -> str:
     """'broadcast' if every anchor's index is counted to fit, else 'shuffle'."""
     limit = broadcast_limit(left.df)
-    total = sum(index_stats(index_rows(left, anchor(c))).first()["bytes"] or 0 for c in rule.clauses)
+    total = sum(index_stats(index_rows(left, p)).first()["bytes"] or 0 for p in map(anchor, rule.clauses) if p)
     return "broadcast" if total <= limit else "shuffle"
 
 
@@ -52,7 +52,7 @@ def choose_order(left: Prepared, rule: Rule, sample_rows: int = 2000) -> Rule:
         passed = 1.0
         for p in c.predicates:
             passed *= rate[p]
-        return cost.get(anchor(c), 1) / max(passed, 1e-9)
+        return cost.get(anchor(c), 1e18) / max(passed, 1e-9)
 
     return Rule(tuple(sorted(clauses, key=clause_worth)))
 
@@ -72,15 +72,16 @@ def match(
     """(id_l, id_r) of the pairs that satisfy the rule, within df or between df and right.
 
     method: 'fused', 'kernel' (fused, record by record on broadcast indexes) or 'chained' (the
-    baseline). strategy: 'broadcast', 'shuffle' or 'auto'. order: 'given' or 'cost'."""
+    baseline). strategy: 'broadcast', 'shuffle' or 'auto'. order: 'given' or 'cost'. The prepared
+    records are written once to the shared folder, as every step after reads some columns of them."""
     rule = simplify(rule).bind(df.schema, right.schema if right is not None else None, mapping, allow_cartesian)
     heavy = heavy_lists(df, rule, id_col)
-    left = prepare(df, rule, id_col, heavy=heavy)
-    other = None if right is None else prepare(right, rule, id_col, mapping=mapping, heavy=heavy)
+    left = settled(prepare(df, rule, id_col, heavy=heavy))
+    other = None if right is None else settled(prepare(right, rule, id_col, mapping=mapping, heavy=heavy))
     if order == "cost":
         rule = choose_order(left, rule)
     if method == "kernel":
-        return kernel_rule_join(left, rule, **options)
+        return kernel_rule_join(left, rule, other, **options)
     if strategy == "auto":
         strategy = choose_strategy(other or left, rule)
     if method == "chained":

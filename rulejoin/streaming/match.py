@@ -9,7 +9,6 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ..functions.ordering import HEAVY
 from ..operators.fused import fused_rule_join
 from ..operators.prepare import heavy_lists, prepare
 from ..plans.rules import Rule
@@ -71,4 +70,4 @@ def stream_match(stream: DataFrame, records: DataFrame, rule: Rule, id_col: str
     return fused_rule_join(new, rule, prepare(records, rule, id_col, heavy=heavy), strategy="plain")
 
 
-__all__ = ["HEAVY", "GrowingIndex", "incremental_match", "stream_match"]
+__all__ = ["GrowingIndex", "incremental_match", "stream_match"]
