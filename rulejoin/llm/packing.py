@@ -1,27 +1,30 @@
-"""Best-fit packing, planned in the driver by sequential rounds over runs of lengths.
-
-Documents are pieces of 1 to ``capacity`` tokens, so the sorted documents are runs of equal
-length and the sorted gaps are runs of sequences with equal room; both lists have at most
-``capacity`` kinds however many rows there are. A round takes the longest unplaced run, sweeps
-to the least gap that holds it (its successor), matches documents to sequences by rank (two
-documents never claim one gap, as ranks differ), and puts the matched sequences back with what
-room is left. What finds no gap opens new sequences. The outcome is that of best-fit decreasing
-over all documents, and its plan is a table of (length, ranks, sequences, offset) whose size
-depends on the capacity alone.
-
-The rows themselves are only counted by length, ranked inside their length in many small runs
-(so a length that a third of all pieces share is spread over tasks), and joined to the plan.
-
-Defined cases: a null text counts as empty and is one piece of its end id; repeated rows are
-packed each; an empty table gives no row; columns other than the id and the text are left out.
+"""Best-fit packing in bulk-synchronous rounds over runs of equal lengths and equal gaps.
+
+Documents are pieces of 1 to ``capacity`` tokens. Spark counts them by length; sorted, they are
+runs of equal length, and the sequences' gaps are runs of equal room, some thousands of both
+however many rows there are. A round takes all unplaced pieces of the greatest length at once:
+
+* successor sweep: the gaps from the least one that holds the length on, in ascending order, take
+  as many pieces as fit into each (a piece's best gap is the one just filled while it holds
+  another), by one prefix sum over the runs;
+* conflicts by rank: the sums deal out ranks, so no two pieces claim one place;
+* update: what room is left goes back among the sorted gaps; pieces without a gap open sequences.
+
+Rounds of one length keep the outcome that of best-fit decreasing piece by piece, which rounds of
+several lengths would not. So the rounds run over runs, in the driver: their state and the plan,
+(length, ranks, sequences, offset), are bounded by the capacity. What grows with the input, the rows,
+is only counted, ranked inside its length in many small runs (so a length that a third of all
+pieces share is spread over tasks) and matched to the plan, in Spark.
+
+Defined cases: a null text counts as empty and is one piece of its end id; a text of any length is
+cut into pieces; repeated rows are packed each; an empty table gives no row; columns other than
+the id and the text are left out.
 """
 
 from __future__ import annotations
 
-import heapq
 import zlib
-from bisect import bisect_left, insort
-from collections import defaultdict
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -64,43 +67,58 @@ def piece_table(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, end_i
     return rows.mapInArrow(tidy(run, forget_pieces), f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, piece int, start long, length long, ids_crc32 long")
 
 
+@dataclass
+class Gaps:
+    """Runs of sequences with equal room: the first one's number and how many, by room."""
+
+    room: np.ndarray
+    first: np.ndarray
+    many: np.ndarray
+
+    @staticmethod
+    def of(rows: list[tuple[int, int, int]]) -> Gaps:
+        return Gaps(*(np.array([r[k] for r in rows if r[0] and r[2]], np.int64) for k in range(3)))
+
+    def sweep(self, length: int, wanted: int) -> tuple[np.ndarray, np.ndarray]:
+        """(runs, pieces that each takes): from the successor of length on, until all wanted
+        pieces have a place or the gaps end."""
+        k = int(np.searchsorted(self.room, length))
+        slots = self.room[k:] // length * self.many[k:]
+        given = np.clip(wanted - (np.cumsum(slots) - slots), 0, slots)
+        used = np.flatnonzero(given)
+        return used + k, given[used]
+
+    def updated(self, gone: np.ndarray, new: Gaps) -> Gaps:
+        keep = np.ones(len(self.room), bool)
+        keep[gone] = False
+        both = [np.concatenate([old[keep], more]) for old, more in ((self.room, new.room), (self.first, new.first), (self.many, new.many))]
+        order = np.lexsort((both[1], both[0]))
+        return Gaps(*(x[order] for x in both))
+
+
 def best_fit_plan(counts: dict[int, int], capacity: int = CAPACITY) -> tuple[list[tuple[int, int, int, int, int]], int]:
     """([(length, first rank, how many, first sequence, offset)], sequences) for so many pieces
-    of each length."""
-    runs: dict[int, list[tuple[int, int]]] = defaultdict(list)  # room: [(first sequence, how many)]
-    rooms: list[int] = []
-    opened, plan = 0, []
-
-    def give(room: int, first: int, many: int) -> None:
-        if room:
-            if not runs[room]:
-                insort(rooms, room)
-            heapq.heappush(runs[room], (first, many))
-
-    for length in sorted(counts, reverse=True):
-        rank, left = 0, counts[length]
-        while left:
-            k = bisect_left(rooms, length)
-            if k == len(rooms):  # no successor: as many new sequences as it takes
-                room, first, many = capacity, opened, -(-left // (capacity // length))
-                opened += many
-            else:
-                room = rooms[k]
-                first, many = heapq.heappop(runs[room])
-                if not runs[room]:
-                    rooms.pop(k)
+    of each length, a round for each length."""
+    gaps, opened, plan = Gaps.of([]), 0, []
+    for length in sorted((k for k, n in counts.items() if n), reverse=True):
+        runs, given = gaps.sweep(length, counts[length])
+        rows = [(int(gaps.room[r]), int(gaps.first[r]), int(gaps.many[r]), int(g)) for r, g in zip(runs, given, strict=True)]
+        left = counts[length] - int(given.sum())
+        if left:
+            many = -(-left // (capacity // length))
+            rows.append((capacity, opened, many, left))
+            opened += many
+        rank, rest = 0, []
+        for room, first, many, taken in rows:
             each = room // length
-            full = min(many, left // each)
+            full, odd = divmod(taken, each)
             if full:
                 plan += [(length, rank + j * full, full, first, capacity - room + j * length) for j in range(each)]
-                give(room - each * length, first, full)
-                rank, left = rank + full * each, left - full * each
-            if full < many:  # fewer than one sequence's worth is left
-                plan += [(length, rank + j, 1, first + full, capacity - room + j * length) for j in range(left)]
-                give(room - left * length, first + full, 1)
-                if many > full + 1:
-                    give(room, first + full + 1, many - full - 1)
-                left = 0
+            plan += [(length, rank + full * each + j, 1, first + full, capacity - room + j * length) for j in range(odd)]
+            at = first + full + bool(odd)
+            rest += [(room - each * length, first, full), (room - odd * length, first + full, int(odd > 0)), (room, at, first + many - at)]
+            rank += taken
+        gaps = gaps.updated(runs, Gaps.of(rest))
     return plan, opened
 
 
@@ -132,7 +150,7 @@ def pack(pieces: DataFrame, capacity: int = CAPACITY) -> DataFrame:
             yield pa.RecordBatch.from_arrays([*batch.columns[:-1], pa.array(seq), pa.array(rows[at, 4])], names=[*batch.schema.names[:-1], "sequence_id", "offset"])
 
     kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in pieces.schema)
-    return ranked.mapInArrow(run, f"{kinds}, sequence_id long, offset long")
+    return ranked.mapInArrow(tidy(run), f"{kinds}, sequence_id long, offset long")
 
 
 def pack_documents(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, end_id: int = END_ID) -> DataFrame:
