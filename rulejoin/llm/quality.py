@@ -36,7 +36,7 @@ LEAST_WORDS = 50
 MOST_REPEATED = 0.5
 #: Bytes of whole texts on which a task estimates costs and rejections, and rules' share of rejected
 #: texts beyond which the rest is gathered into a block of its own.
-SAMPLE_BYTES, GATHER = 1 << 18, 0.3
+SAMPLE_BYTES, GATHER = 1 << 17, 0.3
 
 _SYMBOL = np.zeros(256, bool)
 _SYMBOL[[ord(c) for c in SYMBOLS]] = True
@@ -258,6 +258,8 @@ class Cascade:
             self.texts.append(block.texts)
             if self.seen >= SAMPLE_BYTES:
                 sample = pa.concat_arrays(self.texts)
+                many = int(np.searchsorted(utf8(sample)[1], SAMPLE_BYTES)) + 1
+                sample = pa.array(sample.slice(0, many).to_pylist(), pa.string())
                 self.ordered, self.texts = order_rules(self.rules, estimate(self.rules, sample)), []
         return cascade(block, self.ordered or self.rules, alive)[0]
 
