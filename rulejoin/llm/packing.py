@@ -32,7 +32,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import chunks, settle, tidy
-from .tokens import coder, forget_pieces
+from .tokens import coder
 
 CAPACITY, END_ID = 2048, 0
 #: Rows of one length that one run of the numbering orders in one task, about, and the runs
@@ -64,7 +64,7 @@ def piece_table(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, end_i
                 yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "piece", "start", "length", "ids_crc32"])
 
     rows = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text"))
-    return rows.mapInArrow(tidy(run, forget_pieces), f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, piece int, start long, length long, ids_crc32 long")
+    return rows.mapInArrow(tidy(run), f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, piece int, start long, length long, ids_crc32 long")
 
 
 @dataclass

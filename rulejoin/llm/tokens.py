@@ -9,6 +9,7 @@ the ids laid one after another. Cuts are only made where the piece ends for cert
 from __future__ import annotations
 
 import os
+from itertools import chain
 
 import numpy as np
 import pandas as pd
@@ -19,8 +20,11 @@ from pyspark.sql import functions as F
 from .common import chunks, span_hash, tidy, utf8
 
 _UNSURE, _WS, _SPACE, _LETTER, _PUNCT, _APOSTROPHE = range(6)
-#: Pieces that a task remembers (about 30 bytes each); past that it starts anew.
-REMEMBER = 300_000
+#: Words that go through the library in one row.
+ROW = 400
+#: Pieces that a Python worker remembers, over its tasks (about 32 bytes each, 48 MB in all); when
+#: they are full, half of them, by a bit of their hashes, make room.
+REMEMBER = 1_500_000
 
 
 def _classes() -> np.ndarray:
@@ -71,31 +75,37 @@ class Coder:
     def forget(self) -> None:
         self.tables = [(np.zeros(0, np.uint64), np.zeros(0, np.int64), np.zeros(0, np.int64))] * 2
         self.ids = np.zeros(0, self.kind)
+        self.turn = 0
 
-    def _encode_all(self, texts: list[str]) -> list[np.ndarray]:
-        out: list[np.ndarray] = []
+    def _encode_all(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """(ids of all texts one after another, how many of each)."""
+        out, many = [np.zeros(0, self.kind)], [np.zeros(0, np.int64)]
         for k in range(0, len(texts), 5000):
-            out += [np.array(e.ids, self.ids.dtype) for e in self.tok.encode_batch(texts[k : k + 5000], add_special_tokens=False)]
-        return out
-
-    def _encode_pieces(self, pieces: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-        """(ids, counts). Pieces of one word behind one blank go through in long rows, as
-        only the first id of such a word has the blank; the rest go one by one."""
+            own = [e.ids for e in self.tok.encode_batch(texts[k : k + 5000], add_special_tokens=False)]
+            out.append(np.fromiter(chain.from_iterable(own), self.kind))
+            many.append(np.fromiter(map(len, own), np.int64, len(own)))
+        return np.concatenate(out), np.concatenate(many)
+
+    def _encode_pieces(self, pieces: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(ids, begin and size of each piece in them). Pieces of one word behind one blank go
+        through in long rows, as only the first id of such a word has the blank; the rest go
+        one by one, and so do the pieces of a row whose ids do not tell as many words."""
         simple = np.array([p[:1] == b" " and len(p) > 1 and p.isascii() and p[1:].isalnum() for p in pieces], bool)
-        got: list[np.ndarray] = [np.zeros(0, self.ids.dtype)] * len(pieces)
+        begin, size = np.zeros(len(pieces), np.int64), np.zeros(len(pieces), np.int64)
         at = np.flatnonzero(simple)
-        rows = [at[k : k + 400] for k in range(0, len(at), 400)]
-        odd = list(np.flatnonzero(~simple))
-        for own, ids in zip(rows, self._encode_all([b"".join(pieces[i] for i in r).decode() for r in rows]), strict=True):
-            starts = np.flatnonzero(self.spaced[ids])
-            if len(starts) != len(own):
-                odd += list(own)
-                continue
-            for i, x in zip(own, np.split(ids, starts[1:]), strict=True):
-                got[i] = x
-        for i, ids in zip(odd, self._encode_all([pieces[i].decode("utf-8", "replace") for i in odd]), strict=True):
-            got[i] = ids
-        return np.concatenate([*got, self.ids[:0]]), np.array([len(x) for x in got], np.int64)
+        ids, many = self._encode_all([b"".join(pieces[i] for i in at[k : k + ROW]).decode() for k in range(0, len(at), ROW)])
+        starts = np.flatnonzero(self.spaced[ids])
+        ends = np.cumsum(many)
+        told = np.searchsorted(starts, ends) - np.searchsorted(starts, ends - many)
+        fine = told == np.minimum(ROW, len(at) - np.arange(len(many)) * ROW)
+        good = np.repeat(fine, ROW)[: len(at)]
+        row = np.searchsorted(ends, starts, side="right")
+        spans = np.append(starts[1:], len(ids)) - starts
+        begin[at[good]], size[at[good]] = starts[fine[row]], spans[fine[row]]
+        odd = np.concatenate([np.flatnonzero(~simple), at[~good]])
+        more, sizes = self._encode_all([pieces[i].decode("utf-8", "replace") for i in odd])
+        begin[odd], size[odd] = len(ids) + np.cumsum(sizes) - sizes, sizes
+        return np.concatenate([ids, more]), begin, size
 
     def _find(self, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """(known, begin, size) of pieces by hash. What is remembered is two sorted tables, the
@@ -120,6 +130,17 @@ class Coder:
             order = np.argsort(joined[0], kind="stable")
             self.tables = [tuple(x[order] for x in joined), tuple(x[:0] for x in joined)]
 
+    def _halve(self) -> None:
+        """Forget about half of the pieces, another half each time."""
+        keys, begin, size = (np.concatenate(x) for x in zip(*self.tables, strict=True))
+        keep = (keys >> np.uint64(self.turn % 64)) & np.uint64(1) == 0
+        self.turn += 1
+        keys, begin, size = keys[keep], begin[keep], size[keep]
+        at = np.cumsum(size) - size
+        self.ids = self.ids[np.repeat(begin - at, size) + np.arange(int(size.sum()))]
+        order = np.argsort(keys)
+        self.tables = [(keys[order], at[order], size[order]), (keys[:0], at[:0], size[:0])]
+
     def _pieces(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
         """(pool of ids, distinct pieces' begin and size in it, the distinct piece of each piece,
         pieces before each text)."""
@@ -134,14 +155,14 @@ class Coder:
             first = np.full(len(keys), -1)
             first[which[::-1]] = np.arange(len(which))[::-1]
             blob = raw.tobytes()
-            ids, counts = self._encode_pieces([blob[start[i] : end[i]] for i in first[new]])
-            begin[new], size[new] = len(pool) + np.cumsum(counts) - counts, counts
+            ids, at, counts = self._encode_pieces([blob[start[i] : end[i]] for i in first[new]])
+            begin[new], size[new] = len(pool) + at, counts
             pool = np.concatenate([pool, ids])
-            if sum(len(t[0]) for t in self.tables) + len(new) > REMEMBER:
-                self.forget()
-            else:
+            if len(new) <= REMEMBER:
                 self._remember(keys[new], begin[new], size[new])
                 self.ids = pool
+                while sum(len(t[0]) for t in self.tables) > REMEMBER:
+                    self._halve()
         return pool, begin, size, which, np.searchsorted(start, offs)
 
     def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -213,12 +234,6 @@ def coder(path: str) -> Coder:
     return _coders[path]
 
 
-def forget_pieces() -> None:
-    """For a task's end: the vocabularies stay, what texts left does not."""
-    for c in _coders.values():
-        c.forget()
-
-
 def id_table(docs: DataFrame, tokenizer: str, end_id: int, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """(doc_id, ids): every document's ids and end id, as little-endian numbers of ``id_type``."""
     kind = id_type(tokenizer, end_id)
@@ -234,7 +249,7 @@ def id_table(docs: DataFrame, tokenizer: str, end_id: int, doc_id: str = "doc_id
                 yield pa.RecordBatch.from_arrays([part.column(0), wide.cast(pa.binary())], names=["doc_id", "ids"])
 
     rows = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text"))
-    return rows.mapInArrow(tidy(run, forget_pieces), f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, ids binary")
+    return rows.mapInArrow(tidy(run), f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, ids binary")
 
 
 def id_type(tokenizer: str, end_id: int) -> str:
