@@ -128,7 +128,7 @@ def _index(p: Predicate, name: str) -> str:
         many, keep = f"least(n, {q * p.bound + 1})", f"WHERE n > {q * p.bound}"
     else:
         e, many, keep = _elements(p, c), f"n - ceil(n * {p.threshold!r} - 1e-9)::BIGINT + 1", ""
-    return f"""SELECT id, el FROM (SELECT id, el, n, row_number() OVER (PARTITION BY id ORDER BY df, el) AS r FROM (
+    return f"""SELECT id, el, n FROM (SELECT id, el, n, row_number() OVER (PARTITION BY id ORDER BY df, el) AS r FROM (
  SELECT id, el, n, count(*) OVER (PARTITION BY el) AS df FROM (SELECT doc_id AS id, unnest(e) AS el, len(e) AS n FROM (SELECT doc_id, {e} AS e FROM documents))) {keep}) WHERE r <= {many}"""
 
 
@@ -140,6 +140,13 @@ def _enumerations() -> str:
     return " UNION ALL ".join(out)
 
 
+def _duplicates(p: Predicate) -> str:
+    """Pairs that the exact-order index of a Jaccard predicate emits under the length filter."""
+    return f"""WITH i AS ({_index(p, "")}), j AS (SELECT a.id AS x, b.id AS y FROM i a JOIN i b ON a.el = b.el AND a.id < b.id
+ AND least(a.n, b.n) >= ceil(greatest(a.n, b.n) * {p.threshold!r} - 1e-9))
+ SELECT emitted::BIGINT AS emitted, pairs::BIGINT AS pairs, (emitted - pairs)::BIGINT AS duplicates FROM (SELECT count(*) AS emitted, count(DISTINCT (x, y)) AS pairs FROM j)"""
+
+
 _W5 = _rule("w5_single")
 
 
@@ -166,6 +173,7 @@ ORACLES |= {
     "i_prefix_len": " UNION ALL ".join(f"SELECT id, '{m}' AS measure, n, greatest(n - ceil({b} - 1e-9)::BIGINT + 1, 0) AS prefix_len FROM (SELECT doc_id::BIGINT AS id, len({_WORDS.format(c='text')})::BIGINT AS n FROM documents)" for m, b in _PREFIX.items()),
     "i_entry_histogram": f"SELECT b, count(*)::BIGINT AS entries FROM (SELECT count(*)::BIGINT AS b FROM ({_index(Predicate('headline', 'jaccard', 0.9), '')}) GROUP BY el) GROUP BY 1",
     "c_enumerations": _enumerations(),
+    "c_duplicates": _duplicates(_H8),
     "c_matches": " UNION ALL ".join(f"SELECT count(*)::BIGINT AS matches, '{n}' AS workload FROM ({_rule(n)})" for n in ("w1_and", "w2_or", "w3_mixed", "w4_edit")),
     "a_set_prefix_join": _attribute(_H8, "documents"),
     "a_set_prefix_join_late": _attribute(_H8, "documents"),

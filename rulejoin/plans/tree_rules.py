@@ -90,12 +90,10 @@ def train_tree(spark: SparkSession, sf_dir: str, depth: int = 3):
 
 
 def learnt_rule_join(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Matches of all documents under the rule learnt from the labelled ones; clauses without
-    an indexable predicate cannot be run at scale and are left out."""
+    """Matches of all documents under the whole rule learnt from the labelled ones. A clause
+    without an indexable predicate compares all pairs, and is refused beyond a bounded table."""
     from ..sources.tables import doc_attrs, load
     from .planner import match
 
     model, _ = train_tree(spark, sf_dir)
-    learnt = rule_from_tree(model, FEATURES)
-    usable = tuple(c for c in learnt.clauses if any(p.indexable for p in c.predicates))
-    return match(doc_attrs(load(spark, sf_dir, "documents")), Rule(usable))
+    return match(doc_attrs(load(spark, sf_dir, "documents")), rule_from_tree(model, FEATURES), allow_cartesian=True)

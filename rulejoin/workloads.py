@@ -220,7 +220,7 @@ QUERIES |= {
     "c_enumerations": by_workload(lambda s, d, n: enumerations(_prepared(s, d, RULES[n][3], "exact"), RULES[n][3])),
     "c_candidates": by_workload(_counts),
     "c_matches": by_workload(lambda s, d, n: run_rule(n)(s, d).agg(F.count(F.lit(1)).alias("matches"))),
-    "c_duplicates": lambda s, d: duplicates(_prepared(s, d, Rule.single(Predicate("headline", "jaccard", 0.8))), Predicate("headline", "jaccard", 0.8)),
+    "c_duplicates": lambda s, d: duplicates(_prepared(s, d, Rule.single(Predicate("headline", "jaccard", 0.8)), "exact"), Predicate("headline", "jaccard", 0.8)),
     "a_set_prefix_join": a_join(Predicate("headline", "jaccard", 0.8), "documents"),
     "a_set_prefix_join_late": a_join(Predicate("headline", "jaccard", 0.8), "documents", dedup="late"),
     "a_dice_join": a_join(Predicate("headline", "dice", 0.8), "documents"),

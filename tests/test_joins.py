@@ -3,7 +3,7 @@
 import pytest
 from pyspark.sql import functions as F
 
-from rulejoin.operators.attribute_join import attribute_join, candidate_pairs, entry_join
+from rulejoin.operators.attribute_join import all_pairs, attribute_join, candidate_pairs, entry_join, set_prefix_join
 from rulejoin.operators.chained import chained_candidates
 from rulejoin.operators.clusters import canonical_record, clusters
 from rulejoin.operators.counters import StageTimer, assert_same_pairs, candidate_precision, duplicates, enumerations, force, fused_counts, io_profile, pair_quality, speedup
@@ -11,9 +11,9 @@ from rulejoin.operators.explain import explain_pairs
 from rulejoin.operators.fused import candidate_graph, fused_rule_join
 from rulejoin.operators.kernel import kernel_candidates
 from rulejoin.operators.prepare import Prepared, heavy_lists, index_rows, index_stats, prefix_indexes, prepare, slot_numbers
-from rulejoin.operators.verify import cross_rule_join
+from rulejoin.operators.verify import cross_rule_join, verify
 from rulejoin.plans.planner import all_orders, choose_order, match, rule_join
-from rulejoin.plans.rules import Predicate, Rule, parse_rule
+from rulejoin.plans.rules import Predicate, Rule, RuleError, parse_rule
 from rulejoin.sources import tables as S
 from rulejoin.workloads import ATTRS, RULES, attrs
 
@@ -247,3 +247,77 @@ def test_entry_form_takes_large_entries(docs):
     left = prepare(docs, Rule.single(p), order="exact")
     want = pairs(candidate_pairs(left, None, p, dedup="late", filters=frozenset({"length"})))
     assert pairs(entry_join(left, p, largest=1)) == want == pairs(entry_join(left, p, largest=3))
+
+
+def test_word_order_loses_no_pair(spark):
+    """Equal sets in another order, for each attribute join, in one input and between two."""
+    words = "one two three four five six seven eight nine ten".split()
+    rows = [(1, " ".join(words)), (2, " ".join(reversed(words))), (3, " ".join(words[5:] + words[:5])), (4, "quite something else")]
+    df = spark.createDataFrame(rows, "id long, t string")
+    want = [(1, 2), (1, 3), (2, 3)]
+    for measure in ("jaccard", "dice", "cosine", "containment", "overlap_coefficient"):
+        p = Predicate("t", measure, 0.9)
+        for dedup in ("canonical", "late"):
+            assert pairs(attribute_join(df, p, dedup=dedup)) == want, measure
+            assert pairs(set_prefix_join(df, p, dedup=dedup).distinct()) == want, measure
+        both = pairs(attribute_join(df, p, df))
+        assert [x for x in both if x[0] < x[1]] == want and (2, 1) in both
+        assert pairs(match(df, Rule.single(p))) == want and pairs(match(df, Rule.single(p), method="kernel")) == want
+
+
+def test_random_sets_against_brute_force(spark):
+    import random
+
+    rng = random.Random(12)
+    rows = [(i, " ".join(rng.sample("abcdefghijkl", rng.randint(1, 9))), rng.choice("xyz")) for i in range(90)]
+    df = spark.createDataFrame(rows, "id long, t string, s string")
+    other = df.where("id % 3 = 0")
+    for text in ("jaccard(t) >= 0.6", "containment(t) >= 0.8", "dice(t) >= 0.7 and exact(s)", "overlap(t) >= 4", "edit(t) <= 3 and exact(s)", "jaccard(t) >= 0.8 and containment(t) >= 0.9 or cosine(t) >= 0.85"):
+        rule = parse_rule(text)
+        truth = pairs(cross_rule_join(df, rule))
+        assert pairs(match(df, rule)) == truth, text
+        assert pairs(match(df, rule, collapse=False, anchors="first")) == truth, text
+        assert pairs(match(df, rule, other)) == pairs(cross_rule_join(df, rule, other)), text
+        if "exact" not in text:
+            assert pairs(match(df, rule, method="kernel")) == truth, text
+            assert pairs(match(df, rule, other, method="kernel")) == pairs(cross_rule_join(df, rule, other)), text
+
+
+def test_residual_only_clauses(spark):
+    df = spark.createDataFrame([(1, 1.0), (2, 1.4), (3, 9.0)], "id long, x double")
+    for method in ("fused", "chained"):
+        assert pairs(match(df, parse_rule("absdiff(x) <= 0.5"), allow_cartesian=True, method=method)) == [(1, 2)]
+    with pytest.raises(RuleError):
+        match(df, parse_rule("absdiff(x) <= 0.5"))
+    with pytest.raises(ValueError):
+        all_pairs(prepare(df, parse_rule("absdiff(x) <= 0.5")), None, most_rows=2)
+
+
+def test_key_hot_on_one_side(spark):
+    import rulejoin.operators.attribute_join as J
+
+    left = spark.range(200).select(F.lit(7).cast("long").alias("key"), F.col("id"))
+    right = spark.createDataFrame([(7, 1000), (8, 1001)], "key long, id long")
+    for a, b, hot in ((left, right, 0), (right, left, 1)):
+        a, b = J.salted(a, b, most=10)
+        assert (a, b)[hot].groupBy("key", "cell_l", "cell_r").count().agg(F.max("count")).first()[0] < 40
+        assert a.join(b.withColumnRenamed("id", "other"), ["key", "cell_l", "cell_r"]).count() == 200
+
+
+def test_sketches_never_drop_a_match(docs):
+    p = Predicate("body", "jaccard", 0.6)
+    left = prepare(docs, Rule.single(p))
+    plain = candidate_pairs(left, None, p)
+    fewer = candidate_pairs(left, None, p, filters=frozenset({"length", "position", "sketch"}))
+    assert pairs(verify(plain, left, Rule.single(p))) == pairs(verify(fewer, left, Rule.single(p)))
+    assert fewer.count() <= plain.count()
+
+
+def test_settled_tables_go(spark):
+    from rulejoin.storage import discard, settle
+
+    table = settle(spark.range(5), "five")
+    assert table.count() == 5
+    discard(table)
+    with pytest.raises(Exception):
+        spark.read.parquet(table._settled_at)
