@@ -72,8 +72,8 @@ PAIRS = {
         "SELECT lang, quantile_cont(n_chars, 0.5) AS p50, quantile_cont(n_chars, 0.9) AS p90, arg_max(doc_id, (n_chars, doc_id)) AS longest FROM documents GROUP BY lang",
     ),
     "q_fn_array": (
-        "SELECT doc_id, size(array_union(a, b)) AS u, size(array_intersect(a, b)) AS i, size(array_except(a, b)) AS x, arrays_overlap(a, b) AS o, element_at(array_sort(a), 1) AS f, array_position(a, 'the') AS p, aggregate(a, 0, (s, y) -> s + length(y)) AS n, exists(a, y -> y = 'of') AS e FROM (SELECT doc_id, slice(split(lower(text), ' '), 1, 8) AS a, array('the', 'of', 'and') AS b FROM documents)",
-        "SELECT doc_id, len(list_distinct(list_concat(a, b)))::INTEGER AS u, len(list_intersect(list_distinct(a), b))::INTEGER AS i, len(list_filter(list_distinct(a), lambda y: NOT list_contains(b, y)))::INTEGER AS x, list_has_any(a, b) AS o, list_sort(a)[1] AS f, coalesce(list_position(a, 'the'), 0)::BIGINT AS p, list_sum(list_transform(a, lambda y: length(y)))::INTEGER AS n, list_contains(a, 'of') AS e FROM (SELECT doc_id, string_split(lower(text), ' ')[1:8] AS a, ['the', 'of', 'and'] AS b FROM documents)",
+        "SELECT doc_id, size(array_union(a, b)) AS u, size(array_intersect(a, b)) AS i, size(array_except(a, b)) AS x, arrays_overlap(a, b) AS o, element_at(array_sort(a), 1) AS f, array_position(a, 'the') AS p, aggregate(a, 0, (s, y) -> s + length(y)) AS n, exists(a, y -> y = 'of') AS e FROM (SELECT doc_id, split(lower(text), ' ') AS a, array('the', 'of', 'and') AS b FROM documents)",
+        "SELECT doc_id, len(list_distinct(list_concat(a, b)))::INTEGER AS u, len(list_intersect(list_distinct(a), b))::INTEGER AS i, len(list_filter(list_distinct(a), lambda y: NOT list_contains(b, y)))::INTEGER AS x, list_has_any(a, b) AS o, list_sort(a)[1] AS f, coalesce(list_position(a, 'the'), 0)::BIGINT AS p, list_sum(list_transform(a, lambda y: length(y)))::INTEGER AS n, list_contains(a, 'of') AS e FROM (SELECT doc_id, string_split(lower(text), ' ') AS a, ['the', 'of', 'and'] AS b FROM documents)",
     ),
     "q_fn_json": ("SELECT event_id, CAST(get_json_object(props, '$.k') AS INT) AS k, from_json(props, 'k INT').k AS j, size(map_keys(from_json(props, 'map<string,int>'))) AS n FROM events", "SELECT event_id, (props->>'$.k')::INTEGER AS k, (props->>'$.k')::INTEGER AS j, len(json_keys(props))::INTEGER AS n FROM events"),
     "q_fn_date": (
