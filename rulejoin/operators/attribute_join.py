@@ -42,7 +42,7 @@ def meets(p: Predicate, dedup: str, filters: frozenset[str]) -> Column:
     return ok
 
 
-def salted(index_l: DataFrame, index_r: DataFrame, most: int = HOT_KEY, within: bool = False) -> tuple[DataFrame, DataFrame]:
+def salted(index_l: DataFrame, index_r: DataFrame, most: int = HOT_KEY, *, within: bool = False) -> tuple[DataFrame, DataFrame]:
     """Both sides with columns cell_l, cell_r: a key of many rows on either side becomes a grid in
     which each pair of chunks meets once, in a task of its own. Other keys have the one cell
     (0, 0). The hot keys are one settled table, so both sides see the same ones. within: the right
