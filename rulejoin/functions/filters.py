@@ -8,6 +8,7 @@ from __future__ import annotations
 
 import math
 
+import numpy as np
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -126,3 +127,60 @@ def sketch_ok(p: Predicate, nx: Column, ny: Column, x: list[Column], y: list[Col
     for a, b in zip(x, y, strict=True):
         differ = differ + F.bit_count(a.bitwiseXOR(b))
     return differ <= nx + ny - 2 * min_overlap(p, nx, ny)
+
+
+#: Bins of a text's character counts, and the most that one counts (four bits each of a 64-bit word).
+CHAR_BINS, CHAR_MOST = 15, 15
+
+
+def char_counts(c: Column) -> Column:
+    """How many characters of a text fall into each bin, as one 64-bit word."""
+    place = lambda x: (F.pmod(F.xxhash64(x), F.lit(CHAR_BINS)) * 4).cast("int")
+    shift = lambda way, a, x: F.call_function(way, a, place(x))
+    full = lambda acc, x: shift("shiftrightunsigned", acc, x).bitwiseAND(F.lit(CHAR_MOST).cast("long")) == CHAR_MOST
+    one = F.lit(1).cast("long")
+    return F.aggregate(F.split(c, ""), F.lit(0).cast("long"), lambda acc, x: F.when((x == "") | full(acc, x), acc).otherwise(acc + shift("shiftleft", one, x)))
+
+
+def chars_ok(p: Predicate, x: Column, y: Column) -> Column:
+    """Whether the character counts of two texts allow the edit distance: an edit takes away one
+    character and adds one at most, and bins or ceilings only bring counts nearer."""
+    differ = F.lit(0).cast("long")
+    for k in range(CHAR_BINS):
+        a, b = (F.shiftrightunsigned(w, 4 * k).bitwiseAND(F.lit(CHAR_MOST).cast("long")) for w in (x, y))
+        differ = differ + F.abs(a - b)
+    return differ <= 2 * p.bound
+
+
+def edits_to_destroy(starts: Column, q: int) -> Column:
+    """The fewest edits that touch a gram at each of the ascending starts: an edit at a gram's last
+    character also touches the grams that start up to there."""
+    none = F.struct(F.lit(0).alias("edits"), F.lit(0).alias("reach"))
+    hit = lambda at, x: F.struct((at["edits"] + 1).alias("edits"), (x + (q - 1)).cast("int").alias("reach"))
+    return F.aggregate(starts, none, lambda at, x: F.when(x > at["reach"], hit(at, x)).otherwise(at), lambda at: at["edits"])
+
+
+def tight_prefix_len(p: Predicate, grams: Column, text: Column) -> Column:
+    """The edit predicate's prefix, no longer than needed: the first grams in order that no bound
+    edits can all destroy. Of two matching texts the one whose prefix ends earlier in the order keeps a
+    gram of it, which the other's prefix then has as well."""
+    most = p.q * p.bound + 1
+    starts = F.transform(F.slice(grams, 1, most), lambda g: F.call_function("instr", text, g))
+    enough = lambda k: edits_to_destroy(F.array_sort(F.slice(starts, 1, k)), p.q) > p.bound
+    return F.coalesce(F.get(F.filter(F.sequence(F.lit(p.bound + 1), F.lit(most)), enough), F.lit(0)), F.lit(most)).cast("long")
+
+
+def hamming_floor(x, y, depth: int) -> int:
+    """A lower bound on how many elements two ascending number arrays do not share: both are
+    split at y's middle element, as far as depth goes, and the parts' sizes compared."""
+    if depth == 0 or not len(x) or not len(y):
+        return abs(len(x) - len(y))
+    m = len(y) // 2
+    a = int(np.searchsorted(x, y[m]))
+    held = a < len(x) and x[a] == y[m]
+    return hamming_floor(x[:a], y[:m], depth - 1) + (0 if held else 1) + hamming_floor(x[a + held :], y[m + 1 :], depth - 1)
+
+
+def suffix_ok(p: Predicate, x, y, depth: int) -> bool:
+    """Whether the split sets x and y can share what p needs (numbers in any one order)."""
+    return hamming_floor(x, y, depth) <= len(x) + len(y) - 2 * min_overlap(p, len(x), len(y))

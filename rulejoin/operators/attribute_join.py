@@ -3,8 +3,8 @@
 A join gives candidate pairs (id_l, id_r), id_l < id_r within one input. A pair that shares
 several prefix elements is met several times: ``dedup='canonical'`` keeps it only at its first
 shared element (no shuffle), ``'late'`` drops repeats afterwards, as the baseline does, and
-``'none'`` leaves them. Filters: length, position, and 'sketch' (parity sketches travel with the
-index rows). Within one input and with a symmetric measure, the index side keeps the shorter
+``'none'`` leaves them. Filters: length, position, 'sketch' (parity sketches travel with the index
+rows), and for edit distances 'chars' (character counts do) and 'mismatch' (shorter prefixes). Within one input and with a symmetric measure, the index side keeps the shorter
 prefix that the smaller record of a pair needs."""
 
 from __future__ import annotations
@@ -12,7 +12,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.filters import length_ok, min_overlap, position_ok, sketch_ok, sketch_words
+from ..functions.filters import chars_ok, length_ok, min_overlap, position_ok, sketch_ok, sketch_words
 from ..functions.measures import holds, set_similarity
 from ..plans.rules import SET_MEASURES, Predicate, Rule
 from ..storage import maybe_broadcast, settle
@@ -31,6 +31,8 @@ def meets(p: Predicate, dedup: str, filters: frozenset[str]) -> Column:
         ok = ok & length_ok(p, l_("n"), r_("n"))
     if "sketch" in filters and p.measure in SET_MEASURES:
         ok = ok & sketch_ok(p, l_("n"), r_("n"), sketch_words(l_("w")), sketch_words(r_("w")))
+    if "chars" in filters and p.measure == "edit":
+        ok = ok & chars_ok(p, l_("w"), r_("w"))
     if dedup == "canonical":
         ok = ok & (F.element_at(F.array_intersect(l_("prefix"), r_("prefix")), 1) == l_("key"))
     if "position" in filters and p.measure in SET_MEASURES and p.measure != "overlap_coefficient":
@@ -135,8 +137,9 @@ def candidate_pairs(
     edit predicate's values travel with the index and are compared there."""
     own = right or left
     small = right is None and p.measure in SIZED and dedup == "canonical"
-    more = carry and p.measure == "edit" or "sketch" in filters and p.measure in SET_MEASURES
-    rows = [index_rows(left, p, equal=equal, carry=more), index_rows(own, p, "small" if small else "right", equal=equal, carry=more)]
+    edits = p.measure == "edit"
+    more = (*(("w",) if p.measure != "exact" and ("chars" if edits else "sketch") in filters else ()), *(("value",) if carry and edits else ()))
+    rows = [index_rows(side, p, which, equal, more, "mismatch" in filters) for side, which in ((left, "both"), (own, "small" if small else "right"))]
     pairs = index_join(*rows, p, strategy, dedup, right is None, filters, small)
     pairs = pairs.dropDuplicates(["id_l", "id_r"]) if dedup == "late" else pairs
     if p.measure == "edit":
@@ -204,15 +207,17 @@ def fetch(pairs: DataFrame, left: Prepared, right: Prepared | None, predicates:
 
 
 def pruned(pairs: DataFrame, left: Prepared, right: Prepared | None, predicates: list[Predicate]) -> DataFrame:
-    """The pairs that the sizes and sketches of set predicates allow, before their elements move."""
-    own = [p for p in predicates if p.measure in SET_MEASURES and not p.negate]
+    """The pairs that the sizes, sketches and character counts of set and edit predicates allow,
+    before their elements move."""
+    own = [p for p in predicates if p.measure in (*SET_MEASURES, "edit") and not p.negate]
     if not own:
         return pairs
     ok = F.lit(True)
     for p in own:
         j = left.number(p)
         n = l_(f"n{j}"), r_(f"n{j}")
-        ok = ok & length_ok(p, *n) & sketch_ok(p, *n, sketch_words(l_(f"w{j}")), sketch_words(r_(f"w{j}")))
+        w = l_(f"w{j}"), r_(f"w{j}")
+        ok = ok & length_ok(p, *n) & (chars_ok(p, *w) if p.measure == "edit" else sketch_ok(p, *n, *map(sketch_words, w)))
     return fetch(pairs, left, right, own, narrow=True).where(ok).select("id_l", "id_r")
 
 

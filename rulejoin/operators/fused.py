@@ -76,6 +76,8 @@ def _entered(left: Prepared, right: Prepared | None, c: Clause, p: Predicate | N
     if p.measure in SET_MEASURES and collapse and not equal and not directed:
         return grouped_pairs(left, right, p, strategy, filters), (p,)
     carry = p.measure == "edit" and strategy != "plain" and short_values(left, p)
+    if filters and p.measure == "edit":
+        filters = filters | {"mismatch"} | (frozenset() if carry else {"chars"})
     pairs = candidate_pairs(left, right, p, strategy, "canonical", filters, equal, carry)
     return pairs, (p,) if carry else ()
 

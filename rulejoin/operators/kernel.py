@@ -17,8 +17,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..functions.filters import is_short, length_ok, position_ok, prefix_len
-from ..plans.rules import Predicate, Rule
+from ..functions.filters import is_short, length_ok, position_ok, prefix_len, suffix_ok
+from ..plans.rules import SET_MEASURES, Predicate, Rule
 from .prepare import Prepared
 from .verify import verify
 
@@ -29,7 +29,8 @@ KERNEL_BYTES = 512 << 20
 @dataclass
 class FlatIndex:
     """One predicate on one side: for each record its size and the numbers of its prefix elements
-    (CSR), and for each element the records that have it (CSR). Both sides number alike."""
+    (CSR), and for each element the records that have it (CSR). Both sides number alike. whole: all
+    elements' hashes of each record, ascending (CSR), where the suffix filter is asked for."""
 
     size: np.ndarray
     grams: np.ndarray
@@ -37,6 +38,11 @@ class FlatIndex:
     element: np.ndarray
     entry_at: np.ndarray
     record: np.ndarray
+    whole: tuple[np.ndarray, np.ndarray] | None = None
+
+    def elements(self, i: int) -> np.ndarray:
+        values, at = self.whole
+        return values[at[i] : at[i + 1]]
 
     def prefix(self, i: int) -> np.ndarray:
         return self.element[self.at[i] : self.at[i + 1]]
@@ -46,9 +52,17 @@ class FlatIndex:
         return np.unique(np.concatenate(got)) if got else np.zeros(0, np.int64)
 
 
-def flat_indexes(left: Prepared, right: Prepared | None, p: Predicate) -> tuple[FlatIndex, FlatIndex]:
+def _whole(side: Prepared, p: Predicate) -> tuple[np.ndarray, np.ndarray]:
+    """All elements' hashes of each record, ascending, and where each record's start."""
+    hashes = F.array_sort(F.transform(f"s{side.number(p)}", lambda x: F.xxhash64(x)))
+    rows = side.df.select("id", F.coalesce(hashes, F.array().cast("array<bigint>")).alias("e")).toArrow()
+    lists = rows["e"].combine_chunks().take(pa.array(np.argsort(rows["id"].to_numpy())))
+    return lists.flatten().to_numpy(), np.concatenate([[0], np.cumsum(np.diff(lists.offsets.to_numpy()))])
+
+
+def flat_indexes(left: Prepared, right: Prepared | None, p: Predicate, suffix: bool = False) -> tuple[FlatIndex, FlatIndex]:
     """The probing and the indexed side of a predicate; within one input they are one, but for a
-    containment, whose indexed side is indexed whole."""
+    containment, whose indexed side is indexed whole. suffix: with all elements of set records."""
     j = left.number(p)
     n = F.size(f"s{j}").cast("long")
 
@@ -64,15 +78,17 @@ def flat_indexes(left: Prepared, right: Prepared | None, p: Predicate) -> tuple[
     sides = [lists(left, True)] if one else [lists(left, True), lists(right or left, False)]
     values, numbers = np.unique(np.concatenate([x[3] for x in sides]), return_inverse=True)
     out = []
-    for x, own in zip(sides, np.split(numbers, np.cumsum([len(x[3]) for x in sides])[:-1]), strict=True):
+    whole = [_whole(side, p) if suffix and p.measure in SET_MEASURES else None for side in ([left] if one else [left, right or left])]
+    for x, own, every in zip(sides, np.split(numbers, np.cumsum([len(x[3]) for x in sides])[:-1]), whole, strict=True):
         owner = np.repeat(np.arange(len(x[0])), x[2])
         entries = np.concatenate([[0], np.cumsum(np.bincount(own, minlength=len(values)))])
-        out.append(FlatIndex(x[0], x[1], np.concatenate([[0], np.cumsum(x[2])]), own, entries, owner[np.argsort(own, kind="stable")]))
+        out.append(FlatIndex(x[0], x[1], np.concatenate([[0], np.cumsum(x[2])]), own, entries, owner[np.argsort(own, kind="stable")], every))
     return out[0], out[-1]
 
 
-def passes(p: Predicate, probe: FlatIndex, ix: FlatIndex, i: int, j: int) -> bool:
-    """The filters of one predicate on a pair that shares a prefix element."""
+def passes(p: Predicate, probe: FlatIndex, ix: FlatIndex, i: int, j: int, suffix: int = 0) -> bool:
+    """The filters of one predicate on a pair that shares a prefix element; suffix: how deep the
+    suffix filter splits the sets (0: not at all)."""
     if not length_ok(p, int(probe.size[i]), int(ix.size[j])):
         return False
     if p.measure == "edit":
@@ -82,10 +98,12 @@ def passes(p: Predicate, probe: FlatIndex, ix: FlatIndex, i: int, j: int) -> boo
     if not len(shared):
         return False
     first = int(shared[0])
-    return bool(position_ok(p, int(probe.size[i]), int(ix.size[j]), first, int(np.flatnonzero(b == a[first])[0])))
+    if not position_ok(p, int(probe.size[i]), int(ix.size[j]), first, int(np.flatnonzero(b == a[first])[0])):
+        return False
+    return not suffix or suffix_ok(p, probe.elements(i), ix.elements(j), suffix)
 
 
-def walk(rule: Rule, indexes: dict[Predicate, tuple[FlatIndex, FlatIndex]], i: int, prune_or: bool = True, prune_and: bool = True, empty_restart: bool = False, least: int = 0) -> tuple[set[int], dict[str, int]]:
+def walk(rule: Rule, indexes: dict[Predicate, tuple[FlatIndex, FlatIndex]], i: int, prune_or: bool = True, prune_and: bool = True, empty_restart: bool = False, least: int = 0, suffix: int = 0) -> tuple[set[int], dict[str, int]]:
     """(accepted candidates from number least on, counts) of record i."""
     accepted: set[int] = set()
     count = {"probes": 0, "pruned_or": 0, "pruned_and": 0}
@@ -105,7 +123,7 @@ def walk(rule: Rule, indexes: dict[Predicate, tuple[FlatIndex, FlatIndex]], i: i
                 count["pruned_and"] += len(hits) - len(kept)
                 hits = kept if prune_and else hits
             count["probes"] += len(hits)
-            good = {j for j in hits if passes(p, probe, ix, i, j)}
+            good = {j for j in hits if passes(p, probe, ix, i, j, suffix)}
             alive = good if alive is None or prune_and else good & alive
         accepted |= alive or set()
     return accepted, count
@@ -126,10 +144,11 @@ def kernel_candidates(
     prune_and: bool = True,
     empty_restart: bool = False,
     most_bytes: int = KERNEL_BYTES,
+    suffix: int = 0,
 ) -> DataFrame:
     """(id_l, id_r, probes, pruned_or, pruned_and): candidates after filters, within one input or
     against right; a record's counts stand on one row of their own, with null ids. Refuses indexes
-    beyond most_bytes."""
+    beyond most_bytes. suffix: the depth of the suffix filter on sets, for which all their elements are sent."""
     spark = prepared.df.sparkSession
     if any(p.measure == "exact" for p in rule.predicates):
         raise ValueError("the kernel indexes sets and edit distances; use the DataFrame forms with exact predicates")
@@ -139,12 +158,14 @@ def kernel_candidates(
     size = 0
     for side in (prepared, *([right] if right else [])):
         sizes = [F.sum(F.least(F.size(f"s{prepared.number(p)}").cast("long"), prefix_len(p, F.size(f"s{prepared.number(p)}").cast("long"), contained=False)) * 24 + 64) for p in wanted]
+        if suffix:
+            sizes += [F.sum(F.size(f"s{prepared.number(p)}").cast("long") * 8) for p in wanted if p.measure in SET_MEASURES]
         size += sum(v or 0 for v in side.df.agg(*(x.alias(str(k)) for k, x in enumerate(sizes))).first())
     if size > most_bytes:
         raise ValueError(f"indexes of {size} bytes are too large to broadcast; use strategy 'shuffle'")
     ids = np.sort(prepared.df.select("id").toArrow()["id"].to_numpy())
     other = ids if right is None else np.sort(right.df.select("id").toArrow()["id"].to_numpy())
-    held = spark.sparkContext.broadcast((ids, other, rule, {p: flat_indexes(prepared, right, p) for p in wanted}))
+    held = spark.sparkContext.broadcast((ids, other, rule, {p: flat_indexes(prepared, right, p, suffix > 0) for p in wanted}))
     selfjoin = right is None
 
     def run(batches):
@@ -152,7 +173,7 @@ def kernel_candidates(
         for batch in batches:
             found, second, counts = [], [], {"probes": 0, "pruned_or": 0, "pruned_and": 0}
             for i in np.searchsorted(ids, batch.column(0).to_numpy()):
-                got, own = walk(rule, indexes, int(i), prune_or, prune_and, empty_restart, int(i) + 1 if selfjoin else 0)
+                got, own = walk(rule, indexes, int(i), prune_or, prune_and, empty_restart, int(i) + 1 if selfjoin else 0, suffix)
                 found += [int(ids[i])] * len(got)
                 second += [int(other[j]) for j in got]
                 counts = {k: v + own[k] for k, v in counts.items()}

@@ -10,7 +10,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.elements import extract
-from ..functions.filters import is_short, min_overlap, prefix_len, sketch
+from ..functions.filters import char_counts, is_short, min_overlap, prefix_len, sketch, tight_prefix_len
 from ..functions.ordering import frequency_sketch, order_exact, order_sketched
 from ..plans.rules import SET_MEASURES, Clause, Predicate, Rule
 from ..storage import settle
@@ -19,8 +19,8 @@ from ..storage import settle
 @dataclass
 class Prepared:
     """df has id and, for slot number j, s{j} (elements in one global order), n{j} (their number, or
-    a text's length for edit), w{j} (the parity sketch, for sets) and v{j} (the value, for edit and
-    plain slots)."""
+    a text's length for edit), w{j} (the parity sketch, or a text's character counts for edit) and
+    v{j} (the value, for edit and plain slots)."""
 
     df: DataFrame
     slots: dict[tuple, int]
@@ -35,7 +35,7 @@ class Prepared:
         return [f"v{j}"]
 
     def narrow(self, p: Predicate) -> list[str]:
-        """What the lossless filters of a set predicate read."""
+        """What the lossless filters of a set or edit predicate read."""
         j = self.number(p)
         return [f"n{j}", f"w{j}"]
 
@@ -64,7 +64,7 @@ def prepare(df: DataFrame, rule: Rule, id_col: str = "id", order: str = "heavy",
         else:
             out = out.withColumn(f"s{j}", order_sketched(F.col(f"s{j}"), heavy[j] if heavy is not None and order == "heavy" else None))
         if p.measure == "edit":
-            out = out.withColumn(f"n{j}", F.length(f"v{j}"))
+            out = out.withColumn(f"n{j}", F.length(f"v{j}")).withColumn(f"w{j}", char_counts(F.col(f"v{j}")))
         else:
             out = out.withColumn(f"n{j}", F.size(f"s{j}")).withColumn(f"w{j}", sketch(F.col(f"s{j}")))
             drop.append(f"v{j}")
@@ -87,12 +87,13 @@ def heavy_lists(df: DataFrame, rule: Rule, id_col: str = "id", mapping: dict[str
 SIZED = ("jaccard", "dice", "cosine")
 
 
-def index_rows(prepared: Prepared, p: Predicate, side: str = "both", equal: tuple[Predicate, ...] = (), carry: bool = False) -> DataFrame:
+def index_rows(prepared: Prepared, p: Predicate, side: str = "both", equal: tuple[Predicate, ...] = (), carry: tuple[str, ...] = (), tight: bool = False) -> DataFrame:
     """(key, id, n, pos, prefix): the record under each element of its prefix; keys are 64-bit
     hashes, which can add candidates but never change a result. Texts too short for grams are
     left out (see ``short_rows``). side: 'right' for the containing side of a containment,
     'small' for the smaller record of a pair under one of SIZED. equal: exact predicates of the
-    same clause, whose values become part of the keys. carry: with w (set) or value (edit)."""
+    same clause, whose values become part of the keys. carry: 'w' (sketch or counts) and 'value'
+    (of an edit predicate) to travel with each row. tight: an edit predicate's shorter prefix."""
     j = prepared.number(p)
     same = [F.col(f"v{prepared.number(e)}") for e in equal]
     rows = prepared.df
@@ -106,8 +107,10 @@ def index_rows(prepared: Prepared, p: Predicate, side: str = "both", equal: tupl
     if p.measure == "edit":
         rows = rows.where(~is_short(p, n))
     many = n - min_overlap(p, n, n) + 1 if side == "small" else prefix_len(p, n, contained=side != "right")
+    if tight and p.measure == "edit":
+        many = tight_prefix_len(p, F.col(f"s{j}"), F.col(f"v{j}"))
     prefix = F.transform(F.slice(f"s{j}", 1, F.greatest(many, F.lit(0)).cast("int")), lambda x: F.xxhash64(x, *same))
-    more = [] if not carry else [F.col(f"v{j}").alias("value") if p.measure == "edit" else F.col(f"w{j}").alias("w")]
+    more = [F.col(f"{'v' if c == 'value' else c}{j}").alias(c) for c in carry]
     rows = rows.select("id", F.col(f"n{j}").alias("n"), *more, prefix.alias("prefix"))
     names = [c for c in rows.columns if c != "prefix"]
     return rows.select(F.posexplode("prefix").alias("pos", "key"), *names, "prefix").select("key", "id", "n", "pos", "prefix", *names[2:])

@@ -321,3 +321,22 @@ def test_settled_tables_go(spark):
     discard(table)
     with pytest.raises(Exception):
         spark.read.parquet(table._settled_at)
+
+
+def test_extra_filters_change_no_match(spark, sf, docs):
+    p = Predicate("key", "edit", 2)
+    left = prepare(docs, Rule.single(p), heavy=heavy_lists(docs, Rule.single(p)))
+    plain = candidate_pairs(left, None, p)
+    want = pairs(verify(plain, left, Rule.single(p)))
+    for more in ({"mismatch"}, {"chars"}, {"mismatch", "chars"}):
+        fewer = candidate_pairs(left, None, p, filters=frozenset({"length", "position", *more}))
+        assert pairs(verify(fewer, left, Rule.single(p))) == want
+        assert fewer.count() <= plain.count()
+    count = lambda **o: index_rows(left, p, **o).count()
+    assert count(tight=True) < count()
+    rule = RULES["w2_or"][3]
+    own = prepare(docs, rule, heavy=heavy_lists(docs, rule))
+    found = lambda depth: {(r["id_l"], r["id_r"]) for r in kernel_candidates(own, rule, suffix=depth).where("id_l is not null").collect()}
+    loose, tight = found(0), found(4)
+    assert tight <= loose and len(tight) >= EXPECTED["w2_or"]
+    assert pairs(match(docs, rule, method="kernel", suffix=4)) == pairs(match(docs, rule))
