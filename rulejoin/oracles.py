@@ -147,6 +147,49 @@ def _duplicates(p: Predicate) -> str:
  SELECT emitted::BIGINT AS emitted, pairs::BIGINT AS pairs, (emitted - pairs)::BIGINT AS duplicates FROM (SELECT count(*) AS emitted, count(DISTINCT (x, y)) AS pairs FROM j)"""
 
 
+def _sharers(p: Predicate) -> str:
+    """(x, y, good): the pairs that one exact-order index proposes, and whether they pass its filters."""
+    if p.measure == "edit":
+        text = f"coalesce({_DOC[p.attr]}, '')"
+        grams = f"CASE WHEN length({text}) >= {p.q} THEN len(list_distinct(list_transform(range(1, length({text}) - {p.q} + 2), lambda i: substring({text}, i, {p.q})))) ELSE 0 END"
+        size = f"(SELECT doc_id AS id, length({text}) AS n, ({grams}) <= {p.q * p.bound} AS short FROM documents)"
+        near = f"abs(a.n - b.n) <= {p.bound}"
+        index = _index(p, "").replace(f"WHERE n > {p.q * p.bound}", "")  # the kernel's index holds short texts too
+        return f"""SELECT x, y, bool_or(good) AS good FROM (SELECT a.id AS x, b.id AS y, {near} AS good FROM ({index}) i JOIN ({index}) k ON i.el = k.el AND i.id < k.id
+ JOIN {size} a ON a.id = i.id JOIN {size} b ON b.id = k.id UNION ALL SELECT a.id, b.id, true FROM {size} a JOIN {size} b ON a.id < b.id AND {near} AND (a.short OR b.short)) GROUP BY 1, 2"""
+    t = p.threshold
+    ranked = f"(SELECT id, el, n, row_number() OVER (PARTITION BY id ORDER BY r) - 1 AS pos FROM ({_index(p, '').replace('SELECT id, el, n FROM (', 'SELECT id, el, n, r FROM (', 1)}))"
+    sizes = f"least(nx, ny) >= ceil(greatest(nx, ny) * {t!r} - 1e-9)"
+    places = f"least(nx - i - 1, ny - j - 1) + 1 >= ceil((nx + ny) * ({t!r} / (1 + {t!r})) - 1e-9)"
+    return f"SELECT x, y, {sizes} AND {places} AS good FROM (SELECT a.id AS x, b.id AS y, any_value(a.n) AS nx, any_value(b.n) AS ny, min(a.pos) AS i, min(b.pos) AS j FROM {ranked} a JOIN {ranked} b ON a.el = b.el AND a.id < b.id GROUP BY 1, 2)"
+
+
+def _candidates(name: str) -> str:
+    """The record kernel's counters as sets of pairs: what each index proposes, less the pairs that an
+    earlier clause accepted, of those that the clause's earlier predicates left."""
+    rule = RULES[name][3]
+    steps, probes, by_or, by_and, accepted = [], [], [], [], []
+    for c, clause in enumerate(rule.clauses):
+        taken = " UNION ".join(f"SELECT x, y FROM {a}" for a in accepted) or "SELECT 0 AS x, 0 AS y WHERE false"
+        steps.append(f"t{c} AS MATERIALIZED ({taken})")
+        alive = ""
+        for k, p in enumerate(clause.predicates):
+            n = f"{c}_{k}"
+            steps.append(f"s{n} AS MATERIALIZED ({_sharers(p)})")
+            steps.append(f"f{n} AS MATERIALIZED (SELECT * FROM s{n} ANTI JOIN t{c} USING (x, y))")
+            steps.append(f"h{n} AS MATERIALIZED (SELECT * FROM f{n}" + (f" SEMI JOIN {alive} USING (x, y))" if alive else ")"))
+            steps.append(f"g{n} AS MATERIALIZED (SELECT x, y FROM h{n} WHERE good)")
+            size = lambda t: f"(SELECT count(*) FROM {t})"
+            probes.append(size(f"h{n}"))
+            by_or.append(f"{size(f's{n}')} - {size(f'f{n}')}")
+            by_and.append(f"{size(f'f{n}')} - {size(f'h{n}')}")
+            alive = f"g{n}"
+        accepted.append(alive)
+    every = " UNION ".join(f"SELECT x, y FROM {a}" for a in accepted)
+    cols = [(probes, "probes"), ([f"(SELECT count(*) FROM ({every}))"], "candidates"), (by_or, "pruned_or"), (by_and, "pruned_and")]
+    return f"WITH {', '.join(steps)} SELECT {', '.join(f'({" + ".join(v)})::BIGINT AS {n}' for v, n in cols)}, '{name}' AS workload"
+
+
 _W5 = _rule("w5_single")
 
 
@@ -173,6 +216,7 @@ ORACLES |= {
     "i_prefix_len": " UNION ALL ".join(f"SELECT id, '{m}' AS measure, n, greatest(n - ceil({b} - 1e-9)::BIGINT + 1, 0) AS prefix_len FROM (SELECT doc_id::BIGINT AS id, len({_WORDS.format(c='text')})::BIGINT AS n FROM documents)" for m, b in _PREFIX.items()),
     "i_entry_histogram": f"SELECT b, count(*)::BIGINT AS entries FROM (SELECT count(*)::BIGINT AS b FROM ({_index(Predicate('headline', 'jaccard', 0.9), '')}) GROUP BY el) GROUP BY 1",
     "c_enumerations": _enumerations(),
+    "c_candidates": " UNION ALL ".join(f"SELECT * FROM ({_candidates(n)})" for n in ("w1_and", "w2_or", "w3_mixed", "w4_edit")),
     "c_duplicates": _duplicates(_H8),
     "c_matches": " UNION ALL ".join(f"SELECT count(*)::BIGINT AS matches, '{n}' AS workload FROM ({_rule(n)})" for n in ("w1_and", "w2_or", "w3_mixed", "w4_edit")),
     "a_set_prefix_join": _attribute(_H8, "documents"),
@@ -196,6 +240,7 @@ ORACLES |= {
     "s_tumbling": "SELECT date_trunc('day', ts)::TIMESTAMP AS start, (date_trunc('day', ts) + INTERVAL 1 DAY)::TIMESTAMP AS \"end\", event_type, count(*)::BIGINT AS n, round(sum(value), 4) AS total FROM events GROUP BY 1, 2, 3",
     "s_sliding": "SELECT d::TIMESTAMP AS start, (d + INTERVAL 2 DAY)::TIMESTAMP AS \"end\", event_type, count(*)::BIGINT AS n, round(sum(value), 4) AS total FROM (SELECT event_type, value, unnest([date_trunc('day', ts), date_trunc('day', ts) - INTERVAL 1 DAY]) AS d FROM events) GROUP BY 1, 2, 3",
     "s_session": "SELECT min(ts)::TIMESTAMP AS start, (max(ts) + INTERVAL 30 MINUTE)::TIMESTAMP AS \"end\", event_type, count(*)::BIGINT AS n, round(sum(value), 4) AS total FROM (SELECT event_type, ts, value, sum(fresh) OVER (PARTITION BY event_type ORDER BY ts ROWS UNBOUNDED PRECEDING) AS g FROM (SELECT event_type, ts, value, CASE WHEN ts >= lag(ts) OVER (PARTITION BY event_type ORDER BY ts) + INTERVAL 30 MINUTE THEN 1 ELSE 0 END AS fresh FROM events)) GROUP BY event_type, g",
+    "s_late": "SELECT start::TIMESTAMP AS start, count(*)::BIGINT AS n FROM (SELECT date_trunc('day', ts) AS start FROM events) WHERE start + INTERVAL 1 DAY <= (SELECT max(ts) FROM events) - INTERVAL 1 HOUR GROUP BY 1",
     "s_dedup": "SELECT DISTINCT user_id, event_type FROM events",
     "s_state": "SELECT user_id, count(*)::BIGINT AS n, round(sum(value), 4) AS total FROM events GROUP BY 1",
     "s_interval_join": "SELECT v.event_id AS view_id, b.event_id AS purchase_id FROM events v JOIN events b ON v.event_type = 'view' AND b.event_type = 'purchase' AND v.user_id = b.user_id AND b.ts BETWEEN v.ts AND v.ts + INTERVAL 1 HOUR",

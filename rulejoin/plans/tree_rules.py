@@ -7,6 +7,8 @@ from itertools import combinations, product
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..functions.elements import NO_WORD
+from ..functions.measures import similarity
 from .rules import Clause, Predicate, Rule, RuleError, simplify
 
 
@@ -62,7 +64,6 @@ def pair_features(df: DataFrame, pairs: DataFrame) -> DataFrame:
     """(id_l, id_r, features): headline and body Jaccard and the key's edit distance of pairs."""
     from pyspark.ml.functions import array_to_vector
 
-    from ..functions.measures import similarity
     from ..operators.attribute_join import fetch
     from ..operators.prepare import prepare
 
@@ -73,11 +74,21 @@ def pair_features(df: DataFrame, pairs: DataFrame) -> DataFrame:
     return rows.select("id_l", "id_r", array_to_vector(F.array(*sims, gap)).alias("features"))
 
 
+def alike_in_order(df: DataFrame, pairs: DataFrame, text: str = "body", run: int = 3, least: float = 0.7) -> DataFrame:
+    """pairs with label 1.0 where the texts' runs of so many words are alike (Jaccard), else 0.0. A
+    measure of word order, which none of FEATURES sees."""
+    w = F.filter(F.split(F.lower(text), NO_WORD), lambda x: x != "")
+    rows = df.select("id", w.alias("w"))
+    last = F.greatest(F.size("w") - (run - 1), F.lit(1))
+    rows = rows.select("id", F.array_distinct(F.transform(F.sequence(F.lit(1), last), lambda i: F.array_join(F.slice("w", i, run), " "))).alias("runs"))
+    both = pairs.join(rows.select(F.col("id").alias("id_l"), F.col("runs").alias("a")), "id_l", "left").join(rows.select(F.col("id").alias("id_r"), F.col("runs").alias("b")), "id_r", "left")
+    return both.withColumn("label", F.coalesce(similarity("jaccard", F.col("a"), F.col("b")) >= least, F.lit(False)).cast("double")).drop("a", "b")
+
+
 def train_tree(spark: SparkSession, sf_dir: str, depth: int = 3):
-    """A tree on pairs of labelled documents: candidates by a loose rule; the label is body
-    Jaccard >= 0.8, so the learnt rule should come near that predicate."""
+    """A tree on pairs of labelled documents: candidates by a loose rule, labels from the texts' word
+    order (``alike_in_order``), so that no feature gives the label away."""
     from pyspark.ml.classification import DecisionTreeClassifier
-    from pyspark.ml.functions import vector_to_array
 
     from ..sources.tables import doc_attrs, load
     from .planner import match
@@ -85,7 +96,7 @@ def train_tree(spark: SparkSession, sf_dir: str, depth: int = 3):
 
     docs = doc_attrs(load(spark, sf_dir, "documents")).join(load(spark, sf_dir, "labels").select(F.col("doc_id").alias("id")), "id", "left_semi")
     rows = pair_features(docs, match(docs, parse_rule("jaccard(headline) >= 0.3 or jaccard(body) >= 0.3")))
-    rows = rows.withColumn("label", (vector_to_array("features")[1] >= 0.8).cast("double"))
+    rows = alike_in_order(docs, rows)
     return DecisionTreeClassifier(maxDepth=depth, seed=3).fit(rows), rows
 
 

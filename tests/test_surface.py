@@ -6,6 +6,7 @@ from pyspark.sql import functions as F
 from rulejoin.functions import elements as E
 from rulejoin.functions.sql import register
 from rulejoin.functions.udf import register_probe, token_profile, weighted_edit
+from rulejoin.operators.counters import pair_quality
 from rulejoin.plans.planner import match
 from rulejoin.plans.rules import Predicate, parse_rule
 from rulejoin.plans.tree_rules import FEATURES, rule_from_forest, rule_from_tree, train_tree
@@ -47,6 +48,11 @@ def test_tree_rule_predicts_as_the_tree(spark, sf):
     model, rows = train_tree(spark, sf)
     rule = rule_from_tree(model, FEATURES)
     docs = S.doc_attrs(S.load(spark, sf, "documents")).join(S.load(spark, sf, "labels").select(F.col("doc_id").alias("id")), "id", "left_semi")
+    labels = rows.groupBy("label").count().collect()
+    assert {r["label"] for r in labels} == {0.0, 1.0}  # both, and not by a threshold on a feature
+    found = model.transform(rows)
+    quality = pair_quality(found.where("prediction = 1"), rows.where("label = 1")).first()
+    assert quality["recall"] >= 0.9 and quality["precision"] >= 0.7
     said = {(r["id_l"], r["id_r"]) for r in model.transform(rows).where("prediction = 1").collect()}
     got = {(r["id_l"], r["id_r"]) for r in match(docs, rule, allow_cartesian=False).collect()}
     assert said <= got and all(p in got for p in said)
