@@ -49,7 +49,8 @@ def fused_rule_join(
         pairs, known = _entered(left, right, c, p, strategy, filters, collapse and not quiet)
         rest = tuple(q for q in c.predicates if q not in known)
         if rest and prune_and and not quiet and not broadcast_values:
-            pairs = pruned(pairs, left, right, list(rest))
+            # a short text costs no more to move than its character counts
+            pairs = pruned(pairs, left, right, [q for q in rest if q.measure != "edit" or not short_values(left, q)])
         needed = [*rest, *(q for d in ahead for q in d.predicates)]
         if needed:
             pairs = fetch(pairs, left, right, needed, broadcast_values)
