@@ -10,7 +10,7 @@ import pyarrow as pa
 
 from ..storage import discard, discard_all, maybe_broadcast, new_path, settle, shared_dir
 
-__all__ = ["CHUNK_BYTES", "WORD", "chunks", "discard", "discard_all", "maybe_broadcast", "mix", "new_path", "settle", "shared_dir", "span_hash", "split_words", "tidy", "utf8"]
+__all__ = ["CHUNK_BYTES", "WORD", "chunks", "discard", "discard_all", "maybe_broadcast", "mix", "new_path", "release", "settle", "shared_dir", "span_hash", "split_words", "tidy", "utf8"]
 
 #: Bytes of text that the numpy kernels look at together.
 CHUNK_BYTES = 4 << 20
@@ -18,22 +18,34 @@ CHUNK_BYTES = 4 << 20
 WORD = r"[^\x20\x09-\x0D]+"
 
 
-def tidy(run: Callable[[Iterator], Iterator], *after: Callable[[], None]) -> Callable[[Iterator], Iterator]:
-    """run for mapInArrow, which at its task's end calls after and gives freed memory back, as
-    Spark keeps Python workers for later tasks."""
+#: What a Python worker holds beyond a task, by name: how it lets go of it.
+_held: dict[str, Callable[[], None]] = {}
+
+
+def release(*but: str) -> None:
+    """Let go of what is held, except what is named, and give freed memory back. It stands in the
+    module, as a function that Spark sends to a worker brings copies of the tables it names."""
+    _powers.clear()
+    for name, forget in _held.items():
+        if name not in but:
+            forget()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):  # not glibc
+        pass
+
+
+def tidy(run: Callable[[Iterator], Iterator], *holds: str) -> Callable[[Iterator], Iterator]:
+    """run for mapInArrow, before and after which the worker lets go of all it holds but what is
+    named, as Spark keeps Python workers for later tasks, of other operators too."""
 
     def kept(batches):
+        release(*holds)
         try:
             yield from run(batches)
         finally:
-            for f in after:
-                f()
-            _powers.clear()
-            pa.default_memory_pool().release_unused()
-            try:
-                ctypes.CDLL(None).malloc_trim(0)
-            except (OSError, AttributeError):  # not glibc
-                pass
+            release(*holds)
 
     return kept
 

@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import chunks, span_hash, tidy, utf8
+from .common import _held, chunks, span_hash, tidy, utf8
 
 _UNSURE, _WS, _SPACE, _LETTER, _PUNCT, _APOSTROPHE = range(6)
 #: Words that go through the library in one row.
@@ -226,6 +226,7 @@ def _cuts(raw: np.ndarray, offs: np.ndarray, special: list[str]) -> np.ndarray:
 
 
 _coders: dict[str, Coder] = {}
+_held["coders"] = _coders.clear
 
 
 def coder(path: str) -> Coder:
@@ -249,7 +250,7 @@ def id_table(docs: DataFrame, tokenizer: str, end_id: int, doc_id: str = "doc_id
                 yield pa.RecordBatch.from_arrays([part.column(0), wide.cast(pa.binary())], names=["doc_id", "ids"])
 
     rows = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text"))
-    return rows.mapInArrow(tidy(run), f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, ids binary")
+    return rows.mapInArrow(tidy(run, "coders"), f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, ids binary")
 
 
 def id_type(tokenizer: str, end_id: int) -> str:

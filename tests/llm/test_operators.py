@@ -11,7 +11,7 @@ import pyarrow as pa
 import pytest
 
 from rulejoin.llm import audio, language, mixing, packing, quality, queries, rans, secrets, sharding, warc
-from rulejoin.llm.common import split_words, utf8
+from rulejoin.llm.common import split_words, tidy, utf8
 from rulejoin.llm.dartminhash import deduplicate, elements, near_duplicates, signatures, weighted_jaccard
 from rulejoin.llm.tokens import Coder
 
@@ -754,3 +754,18 @@ def test_a_piece_memory_is_bounded_and_forgotten(path, monkeypatch):
         assert sum(len(t[0]) for t in code.tables) <= 50
     code.forget()
     assert not len(code.ids)
+
+
+def test_workers_let_go_of_what_other_tasks_held(spark, path):
+    rows = spark.range(64).selectExpr("id AS doc_id", "concat('some words ', id) AS text").repartition(8)
+
+    def held(batches):
+        from rulejoin.llm import common, tokens
+
+        for batch in batches:
+            yield pa.RecordBatch.from_arrays([pa.array([len(common._powers)]), pa.array([len(tokens._coders)])], names=["powers", "coders"])
+
+    probe = lambda: spark.range(0, 64, 1, 8).mapInArrow(held, "powers long, coders long").collect()
+    assert packing.piece_table(rows, path).count() == 64
+    assert not any(r["powers"] for r in probe())
+    assert spark.range(0, 64, 1, 8).mapInArrow(tidy(held), "powers long, coders long").agg({"coders": "max"}).first()[0] == 0
