@@ -9,8 +9,9 @@ from rulejoin.operators.clusters import canonical_record, clusters
 from rulejoin.operators.counters import StageTimer, assert_same_pairs, candidate_precision, duplicates, enumerations, force, fused_counts, io_profile, pair_quality, speedup
 from rulejoin.operators.explain import explain_pairs
 from rulejoin.operators.fused import candidate_graph, fused_rule_join
+from rulejoin.operators import kernel
 from rulejoin.operators.kernel import kernel_candidates
-from rulejoin.operators.prepare import Prepared, heavy_lists, index_rows, index_stats, prefix_indexes, prepare, slot_numbers
+from rulejoin.operators.prepare import Prepared, heavy_lists, index_rows, index_stats, prefix_indexes, prepare, settled, slot_numbers
 from rulejoin.operators.verify import cross_rule_join, verify
 from rulejoin.plans.planner import all_orders, choose_order, match, rule_join
 from rulejoin.plans.rules import Predicate, Rule, RuleError, parse_rule
@@ -340,3 +341,9 @@ def test_extra_filters_change_no_match(spark, sf, docs):
     loose, tight = found(0), found(4)
     assert tight <= loose and len(tight) >= EXPECTED["w2_or"]
     assert pairs(match(docs, rule, method="kernel", suffix=4)) == pairs(match(docs, rule))
+
+
+def test_graph_computes_its_pairs_once(docs):
+    found = match(docs, RULES["w1_and"][3])
+    reads = lambda df: df._jdf.queryExecution().optimizedPlan().toString().count("Relation [")
+    assert reads(candidate_graph(found)) == reads(found)
