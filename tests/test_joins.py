@@ -343,6 +343,14 @@ def test_extra_filters_change_no_match(spark, sf, docs):
     assert pairs(match(docs, rule, method="kernel", suffix=4)) == pairs(match(docs, rule))
 
 
+def test_exact_orders_of_many_attributes_share_one_table(docs):
+    rule = RULES["w3_mixed"][3]
+    left = prepare(docs, rule, order="exact")
+    files = left.df.inputFiles()
+    assert len({f.rsplit("/", 2)[-2] for f in files}) == 1 and "elements-" in files[0]
+    assert left.df._jdf.queryExecution().analyzed().toString().count("Relation [") <= 1 + 3 * len(left.slots)
+
+
 def test_graph_computes_its_pairs_once(docs):
     found = match(docs, RULES["w1_and"][3])
     reads = lambda df: df._jdf.queryExecution().optimizedPlan().toString().count("Relation [")
