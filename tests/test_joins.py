@@ -343,6 +343,17 @@ def test_extra_filters_change_no_match(spark, sf, docs):
     assert pairs(match(docs, rule, method="kernel", suffix=4)) == pairs(match(docs, rule))
 
 
+def test_kernel_in_ranges_gives_the_same(docs):
+    few = docs.where("id < 200").coalesce(1)
+    rule = parse_rule("jaccard(headline) >= 0.9 or containment(headline) >= 0.8")
+    left = settled(prepare(few, rule, order="none"))
+    total = lambda most: tuple(kernel_candidates(left, rule, most_bytes=most).agg(F.sum("probes"), F.sum("pruned_or"), F.sum("pruned_and"), F.count("id_l")).first())
+    size = kernel._index_bytes(left, list(dict.fromkeys(rule.predicates)), 0)
+    assert total(size) == total(size - 1) and total(size)[3] > 0
+    with pytest.raises(ValueError):
+        kernel_candidates(left, rule, most_bytes=1, empty_restart=True)
+
+
 def test_exact_orders_of_many_attributes_share_one_table(docs):
     rule = RULES["w3_mixed"][3]
     left = prepare(docs, rule, order="exact")
