@@ -4,6 +4,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from rulejoin.operators import groups as G
+from rulejoin.operators import attribute_join as A
 from rulejoin.operators.attribute_join import entry_join
 from rulejoin.operators.prepare import prepare
 from rulejoin.operators.verify import cross_rule_join
@@ -57,3 +58,17 @@ def test_stream_match_keeps_no_state(spark, shared, tmp_path):
     assert not any(p["stateOperators"] for p in query.recentProgress)
     truth = pairs(cross_rule_join(shared.where("id % 2 = 0"), rule, shared.where("id % 2 = 1")))
     assert truth and pairs(spark.read.parquet(str(tmp_path / "out")).select(F.col("id_l"), F.col("id_r"))) == truth
+
+
+def test_edit_pairs_of_copies_meet_once(spark, monkeypatch):
+    names = ["Customer#000000012", "Customer#000000013", "Customer#000000345", "ab", None, ""]
+    df = spark.createDataFrame([(i, names[i % 6]) for i in range(60)], "id long, k string")
+    p = Predicate("k", "edit", 1)
+    rows = lambda d: sorted(map(tuple, d.collect()))
+    seen = []
+    join = G.measured
+    monkeypatch.setattr(G, "measured", lambda left, *a: seen.append(left.df.count()) or join(left, *a))
+    assert rows(G.edit_pairs(df, p)) == rows(A.attribute_join(df, p))
+    assert seen == [5]  # one record of each text
+    few = df.where("id < 6")
+    assert rows(G.edit_pairs(few, p)) == rows(A.attribute_join(few, p))
