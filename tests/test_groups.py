@@ -8,6 +8,7 @@ from rulejoin.operators import attribute_join as A
 from rulejoin.operators.attribute_join import entry_join
 from rulejoin.operators.prepare import prepare
 from rulejoin.operators.verify import cross_rule_join
+from rulejoin.plans import planner
 from rulejoin.plans.planner import match
 from rulejoin.plans.rules import Predicate, Rule, parse_rule
 from rulejoin.streaming.match import stream_match
@@ -72,3 +73,24 @@ def test_edit_pairs_of_copies_meet_once(spark, monkeypatch):
     assert seen == [5]  # one record of each text
     few = df.where("id < 6")
     assert rows(G.edit_pairs(few, p)) == rows(A.attribute_join(few, p))
+
+
+def test_records_alike_are_joined_as_one(spark, monkeypatch):
+    names, brands, kinds = ["hot bolt", "bolt hot", "old ring", "", None], ["Brand#1", "Brand#12", "Brand#7", None], ["LARGE", "SMALL", None]
+    rows = [(i, names[i % 5], brands[i % 4], kinds[i % 3]) for i in range(60)]
+    df = spark.createDataFrame([(i + 60 * k, *r) for k in range(3) for i, *r in rows], "id long, n string, b string, t string")
+    seen = []
+    join = planner.fused_rule_join
+    monkeypatch.setattr(planner, "fused_rule_join", lambda left, *a, **o: seen.append(left.df.count()) or join(left, *a, **o))
+    rule = parse_rule("jaccard(n) >= 0.9 and edit(b) <= 1 and exact(t)")
+    assert pairs(match(df, rule)) == pairs(cross_rule_join(df, rule))
+    assert seen.pop() == 36  # of five names, both orders of the words are one set and two have none
+    rule = parse_rule("jaccard(n) >= 0.9 and not edit(b) <= 1 or exact(t) and edit(b) <= 1")
+    assert pairs(match(df, rule)) == pairs(cross_rule_join(df, rule))
+    assert seen.pop() == 36
+    few = df.where("id < 60")
+    assert pairs(match(few, rule)) == pairs(cross_rule_join(few, rule))
+    assert seen == [60]  # too few are alike
+    rule = parse_rule("containment(n) >= 0.5")
+    assert pairs(match(df, rule)) == pairs(cross_rule_join(df, rule))
+    assert seen == [60, 180]
