@@ -4,6 +4,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from rulejoin.functions import elements as E
+from rulejoin.functions.ordering import frequency_sketches
 from rulejoin.functions.sql import register
 from rulejoin.functions.udf import register_probe, token_profile, weighted_edit
 from rulejoin.operators.counters import pair_quality
@@ -87,3 +88,25 @@ def test_streams_run(spark, sf, name):
     import __spark_entry__ as entry
 
     assert entry.queries()[name](spark, sf).count() > 0
+
+
+def test_edge_words_and_keys_of_cut_texts_are_those_of_whole_ones(spark):
+    odd = [None, "", "   ", "a", "ΑΣ " * 300, "x'Σ " * 200, "word " * 29, "word " * 30, " ".join(f"w{i}" for i in range(1000)), "." * 479 + "a b", "-" * 1000, "-" * 1000 + "key word here"]
+    odd += ["Ab" + "-" * 1000 + "cd", "Kİİ" * 400, "𝒜b " * 400, "é" * 481, "a" * 10000, " " * 480 + "aaaa " * 100, "ab " * 7 + "-" * 470 + "tail end of key", "abc " * 6 + "-" * 600 + "zz"]
+    docs = spark.createDataFrame(list(enumerate(odd)), "doc_id long, text string")
+    ws = F.filter(F.split(F.lower("text"), E.NO_WORD), lambda x: x != "")
+    last = F.slice(ws, F.greatest(F.size(ws) - (S.EDGE_WORDS - 1), F.lit(1)), S.EDGE_WORDS)
+    plain = docs.select("doc_id", F.slice(ws, 1, S.EDGE_WORDS), last, F.substring(E.normalise(F.col("text"), ascii=True, trim=False), 1, S.KEY_CHARS))
+    rows = lambda df: sorted(map(tuple, df.collect()))
+    assert rows(S.doc_attrs(docs).select("id", "opening", "closing", "key")) == rows(plain)
+
+
+def test_what_grams_are_made_of_is_computed_once(spark):
+    """Not inside the lambda, for each gram."""
+    texts = spark.createDataFrame([("Some Text",)], "t string").select(E.normalise(F.col("t"), ascii=True).alias("k"))
+    for make in (E.ngrams, E.positional_grams):
+        # a filter on the grams goes below what they are made of, and so makes it anew: once, as the rows that stay do
+        plan = texts.select(make(F.col("k"), 2).alias("e")).where("size(e) > 0")._jdf.queryExecution().optimizedPlan().toString()
+        assert plan.count("regexp_replace") == 2, plan
+    found = frequency_sketches(texts.select(E.ngrams(F.col("k"), 2).alias("e"), E.words(F.col("k")).alias("w")), {0: F.col("e"), 3: F.col("w")})
+    assert sum(b > 1 for b in found[0]) == 8 and sum(b > 1 for b in found[3]) == 2
