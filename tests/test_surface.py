@@ -110,3 +110,10 @@ def test_what_grams_are_made_of_is_computed_once(spark):
         assert plan.count("regexp_replace") == 2, plan
     found = frequency_sketches(texts.select(E.ngrams(F.col("k"), 2).alias("e"), E.words(F.col("k")).alias("w")), {0: F.col("e"), 3: F.col("w")})
     assert sum(b > 1 for b in found[0]) == 8 and sum(b > 1 for b in found[3]) == 2
+
+
+def test_frequency_sketch_tells_rare_elements_apart(spark):
+    """Of 20,000 elements that are there once, most have a bucket of their own."""
+    once = spark.range(20_000).select(F.array(F.concat(F.lit("word"), "id")).alias("e"))
+    levels = frequency_sketches(once, {0: F.col("e")})[0]
+    assert sum(b == 5 for b in levels) > sum(b > 5 for b in levels)
