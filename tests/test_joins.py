@@ -3,6 +3,7 @@
 import pytest
 from pyspark.sql import functions as F
 
+from rulejoin.functions.measures import holds
 from rulejoin.operators.attribute_join import all_pairs, attribute_join, candidate_pairs, entry_join, set_prefix_join
 from rulejoin.operators.chained import chained_candidates
 from rulejoin.operators.clusters import canonical_record, clusters
@@ -366,3 +367,10 @@ def test_graph_computes_its_pairs_once(docs):
     found = match(docs, RULES["w1_and"][3])
     reads = lambda df: df._jdf.queryExecution().optimizedPlan().toString().count("Relation [")
     assert reads(candidate_graph(found)) == reads(found)
+
+
+def test_containment_hashes_the_contained_set(spark):
+    df = spark.createDataFrame([(["a", "b"], ["b", "a", "c", "d"]), (["a", "b", "c"], ["a"])], "x array<string>, y array<string>")
+    out = df.select(holds(Predicate("x", "containment", 0.8), F.col("x"), F.col("y")).alias("ok"))
+    assert [r["ok"] for r in out.collect()] == [True, False]
+    assert "array_intersect(y" in out._jdf.queryExecution().analyzed().toString()
