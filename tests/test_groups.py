@@ -5,6 +5,7 @@ from pyspark.sql import functions as F
 
 from rulejoin.operators import groups as G
 from rulejoin.operators import attribute_join as A
+from rulejoin.operators import cells as C
 from rulejoin.operators.attribute_join import entry_join
 from rulejoin.operators.prepare import prepare
 from rulejoin.operators.verify import cross_rule_join
@@ -94,3 +95,43 @@ def test_records_alike_are_joined_as_one(spark, monkeypatch):
     rule = parse_rule("containment(n) >= 0.5")
     assert pairs(match(df, rule)) == pairs(cross_rule_join(df, rule))
     assert seen == [60, 180]
+
+
+@pytest.mark.parametrize("text", ["jaccard(h) >= 0.9 or jaccard(b) >= 0.6", "jaccard(h) >= 0.9 and jaccard(b) >= 0.6", "jaccard(h) >= 0.9 and not jaccard(b) >= 0.6", "cosine(b) > 0.7 and edit(h) <= 3"])
+def test_sets_tested_in_cells(shared, monkeypatch, text):
+    rule = parse_rule(text)
+    truth = pairs(cross_rule_join(shared, rule))
+    monkeypatch.setattr(C, "FETCHED_ELEMENTS", 0)
+    monkeypatch.setattr(C, "BLOCK_ELEMENTS", 64)
+    seen = []
+    cells = C._counted
+    monkeypatch.setattr(C, "_counted", lambda *a: seen.append(1) or cells(*a))
+    for options in ({}, {"method": "chained", "dedup": "canonical", "semi": True}):
+        assert pairs(match(shared, rule, **options)) == truth, options
+    assert truth and seen
+
+
+def test_sets_of_a_hub_move_once_for_each_cell(spark, monkeypatch):
+    """200 long sets of which each two are candidates: fetching would send each of them 199 times."""
+    df = spark.createDataFrame([(i, " ".join(f"w{k}" for k in range(60)) + " " + " ".join(f"x{i % 50}y{k}" for k in range(3 + i % 2))) for i in range(200)], "id long, b string")
+    p = Predicate("b", "jaccard", 0.9)
+    left = prepare(df, Rule.single(p), order="none")
+    every = A.all_pairs(left, None)
+    monkeypatch.setattr(C, "FETCHED_ELEMENTS", 1000)
+    monkeypatch.setattr(C, "AT_ONCE", 500)
+    moved = []
+    join = C.maybe_broadcast
+    monkeypatch.setattr(C, "maybe_broadcast", lambda d, n: moved.append(d.count()) or join(d, n))
+    assert pairs(C.satisfying(every, left, None, [p])) == pairs(cross_rule_join(df, Rule.single(p)))
+    assert moved[-1] <= 200 * C.LEAST_BLOCKS  # records and cells
+
+
+def test_runs_of_shared_elements_are_met_once_and_keep_no_prefix(spark):
+    df = spark.createDataFrame([(i, " ".join(f"w{k:03}" for k in range(80) if k % 17 != i)) for i in range(6)], "id long, b string")
+    p = Predicate("b", "jaccard", 0.5)
+    left = prepare(df, Rule.single(p), order="none")
+    index = A.index_rows(left, p, previous=True)
+    assert "prefix" not in index.columns
+    met = {d: A.index_join(A.index_rows(left, p, previous=d == "runs"), A.index_rows(left, p, previous=d == "runs"), p, "shuffle", d, True, A.ALL_FILTERS).count() for d in ("none", "runs")}
+    assert met["runs"] < met["none"] / 4
+    assert pairs(A.candidate_pairs(left, None, p, dedup="runs")) == pairs(cross_rule_join(df, Rule.single(p)))
