@@ -135,3 +135,9 @@ def test_runs_of_shared_elements_are_met_once_and_keep_no_prefix(spark):
     met = {d: A.index_join(A.index_rows(left, p, previous=d == "runs"), A.index_rows(left, p, previous=d == "runs"), p, "shuffle", d, True, A.ALL_FILTERS).count() for d in ("none", "runs")}
     assert met["runs"] < met["none"] / 4
     assert pairs(A.candidate_pairs(left, None, p, dedup="runs")) == pairs(cross_rule_join(df, Rule.single(p)))
+
+
+def test_kernel_indexes_leave_the_driver_room():
+    from rulejoin.operators import kernel
+
+    assert kernel.KERNEL_BYTES * kernel.PEAK < 400 << 20  # of 750 MB beside the JVM's heap
